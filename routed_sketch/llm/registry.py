@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, langid, licenses, packing, quality, warc
+from . import decontam, langid, licenses, packing, partenum, quality, suffix_dedup, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +21,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_packing": lambda s, d: packing.pack_documents(t(s, d, "documents")),
         "op5_warc": lambda s, d: warc.archive(t(s, d, "pages")),
         "op7_licenses": lambda s, d: licenses.scan(t(s, d, "documents")),
+        "op8_suffix_dedup": lambda s, d: suffix_dedup.deduplicate(t(s, d, "documents")),
+        "op9_similar": lambda s, d: partenum.similar(t(s, d, "documents")),
         "op10_language": lambda s, d: langid.predict_languages(t(s, d, "documents")),
     }
 
@@ -30,6 +32,8 @@ def oracle_sql() -> dict[str, str]:
         "op3_decontamination": DECONTAMINATION_SQL,
         "op5_warc": warc.archive_sql(),
         "op7_licenses": licenses.scan_sql(),
+        "op8_suffix_dedup": SUFFIX_SQL,
+        "op9_similar": SIMILAR_SQL,
     }
 
 
@@ -48,3 +52,29 @@ f AS (SELECT rid, count(DISTINCT item_id) AS n_items, string_agg(DISTINCT item_i
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
   sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM d LEFT JOIN h USING (rid) LEFT JOIN f USING (rid)"""
+
+# documents are cut into hex digits, two a byte, so that places and lengths count bytes
+SUFFIX_SQL = """
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+w AS (SELECT rid, p, hash(substr(x, 2 * p + 1, 800)) AS k, md5(substr(x, 2 * p + 1, 800)) AS m
+  FROM (SELECT rid, x, unnest(range(0, length(x) // 2 - 399)) AS p FROM d WHERE length(x) >= 800)),
+r AS (SELECT rid, p FROM w SEMI JOIN (SELECT k, m FROM w GROUP BY k, m HAVING count(*) > 1) t ON w.k = t.k AND w.m = t.m),
+e AS (SELECT rid, p, CASE WHEN p > 400 + lag(p) OVER o THEN 1 WHEN lag(p) OVER o IS NULL THEN 1 ELSE 0 END AS fresh FROM r WINDOW o AS (PARTITION BY rid ORDER BY p)),
+g AS (SELECT rid, p, sum(fresh) OVER (PARTITION BY rid ORDER BY p) AS span FROM e),
+spans AS (SELECT rid, span, min(p) AS s, max(p) + 400 AS t FROM g GROUP BY rid, span),
+kept AS (SELECT rid, s, t, coalesce(lag(t) OVER o, 0) AS before, lead(s) OVER o AS nxt FROM spans WINDOW o AS (PARTITION BY rid ORDER BY s)),
+parts AS (SELECT kept.rid, string_agg(substr(x, 2 * before + 1, 2 * (s - before)), '' ORDER BY s) AS head, max(t) AS last, sum(t - s) AS gone, count(*) AS n
+  FROM kept JOIN d ON d.rid = kept.rid GROUP BY kept.rid)
+SELECT doc_id, CAST(length(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(n, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(CASE WHEN n IS NULL THEN x ELSE head || substr(x, 2 * last + 1) END)) AS kept_sha256
+FROM d LEFT JOIN parts ON d.rid = parts.rid"""
+
+SIMILAR_SQL = f"""
+WITH RECURSIVE d AS (SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all({_LOWER}, '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT rid, array_to_string(w[p:p + 4], ' ') AS g FROM (SELECT rid, w, unnest(range(1, greatest(len(w) - 3, 2))) AS p FROM d WHERE len(w) > 0)),
+n AS (SELECT rid, count(*) AS n FROM s GROUP BY rid),
+shared AS (SELECT a.rid AS x, b.rid AS y, count(*) AS i FROM s a JOIN s b ON a.g = b.g AND a.rid <> b.rid GROUP BY a.rid, b.rid),
+links AS (SELECT x, y FROM shared JOIN n a ON a.rid = x JOIN n b ON b.rid = y WHERE 100 * i >= 75 * (a.n + b.n - i)),
+reach(rid, other) AS (SELECT rid, rid FROM d UNION SELECT reach.rid, links.y FROM reach JOIN links ON links.x = reach.other),
+low AS (SELECT reach.rid, min(doc_id) AS component_id FROM reach JOIN d ON d.rid = reach.other GROUP BY reach.rid)
+SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, component_id FROM d LEFT JOIN n USING (rid) JOIN low USING (rid)"""

@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, langid, packing
+from . import decontam, langid, packing, partenum, suffix_dedup
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -19,6 +19,19 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return docs.select(COLUMNS).join(out, "doc_id", "left_semi")
 
 
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of similar ones stays, that of the smallest id."""
+    kept = partenum.similar(docs).where("doc_id = component_id").select("doc_id").distinct()
+    return docs.select(COLUMNS).join(kept, "doc_id", "left_semi")
+
+
+def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Repeated passages leave the texts, in whole characters; a document of which only white space is left goes."""
+    out = suffix_dedup.repeated_spans(docs, extra=("lang", "source"), keep_text=True)
+    text = F.decode("kept", "utf-8")
+    return out.select("doc_id", text.alias("text"), "lang", "source", F.length(text).cast("long").alias("n_chars")).where(F.trim("text") != "")
+
+
 def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark window go."""
     benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
@@ -31,4 +44,4 @@ def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return packing.pack_documents(docs)
 
 
-STAGES = [("language", language), ("clean", clean), ("sequences", sequences)]
+STAGES = [("language", language), ("near_duplicates", near_duplicates), ("repeated_passages", repeated_passages), ("clean", clean), ("sequences", sequences)]
