@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, langid, licenses, packing, partenum, quality, suffix_dedup, warc
+from . import ann, decontam, html_extract, langid, licenses, packing, partenum, quality, suffix_dedup, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,9 +17,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     t = _table
     return {
         "op1_quality": lambda s, d: quality.classify(t(s, d, "documents"), t(s, d, "labels")),
+        "op2_main_text": lambda s, d: html_extract.extract(t(s, d, "pages")),
         "op3_decontamination": lambda s, d: decontam.decontaminate(t(s, d, "documents"), t(s, d, "benchmark")),
         "op4_packing": lambda s, d: packing.pack_documents(t(s, d, "documents")),
         "op5_warc": lambda s, d: warc.archive(t(s, d, "pages")),
+        "op6_neighbours": lambda s, d: ann.search(t(s, d, "embeddings")),
         "op7_licenses": lambda s, d: licenses.scan(t(s, d, "documents")),
         "op8_suffix_dedup": lambda s, d: suffix_dedup.deduplicate(t(s, d, "documents")),
         "op9_similar": lambda s, d: partenum.similar(t(s, d, "documents")),
