@@ -5,17 +5,20 @@ everything below works on nodes, so exact copies cost nothing more than their ro
 
 Signatures. Two sets of sizes x and y with Jaccard >= 3/4 differ in at most (x + y) / 7 shingles. Sizes fall into
 bands of a factor of four; a set takes part in the band of its size and in the band its partners may reach into. In a
-band the shingle domain is cut into as many partitions as its largest sets have shingles (below 64, each shingle is
-one), and a signature is what a set holds of one partition, empty ones left out. Of s signatures, two similar sets
+band the shingle domain is cut into half as many partitions as its largest sets have shingles (below 64, each shingle
+is one), and a signature is what a set holds of one partition, empty ones left out. Of s signatures, two similar sets
 share at least s - d, where d bounds their difference; so in any common order the first d + 1 signatures of both
-sets meet. The order puts rare ones first, by a frequency sketch of fixed size over all shingles: a passage in a
-third of all texts gives signatures that no text without need ships. The enumerated subsets are single partitions.
-
-Links. Nodes with one signature form a star around the smallest; star pairs are compared exactly, links are merged
-into components. Where a star pair turns out not to be similar and its ends are not connected otherwise, its node is
-compared with the other members of the star too, unless the distances to the centre rule that out (Jaccard distance is
-a metric) - so no link between different sets is lost, and no group is expanded into all pairs. A signature that is
-frequent within one map task is combined there: members hang from a local centre and only that one is shipped.
+sets meet. The order puts selective ones first - several shingles, and rare ones by a frequency sketch of fixed size
+over all shingles: a passage in a third of all texts gives signatures that no text without need ships. The enumerated
+subsets are single partitions.
+
+Links. Few nodes with one signature are paired with each other; many form a star around the smallest. Pairs are first
+compared by 16-bit fingerprints of their shingles, whose overlap is never below the true one; what could still be
+similar is compared exactly. Links are merged into components. A star whose members are not all connected by then is
+searched in full, in tiles of two blocks of members, by counting along posting lists; only links that connect
+components leave a tile. So no link between different sets is lost, and no group is expanded into all pairs. A
+signature that is very frequent within one map task is combined there: members hang from a local centre and only that
+one is shipped.
 
 Defined cases: a text with fewer words than a shingle is one shingle; one without words, or null, has no shingle and
 is alone; rows with a null id take part in comparisons, and their component is the smallest id in it that is not
@@ -27,6 +30,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,7 +42,7 @@ NUM, DEN = 75, 100  # similar: DEN * intersection >= NUM * union
 SKETCH = 1 << 18  # counters of the frequency sketch
 SLICES = 16
 SMALL = 64  # sets below this size have each shingle as its own partition
-HOT = 64  # members of one signature in one map task that are combined there
+HOT = 2000  # members of one signature in one map task that are combined there
 BUCKET_ROWS = 1_500_000
 FLUSH = 3_000_000
 BITS = 1 << 23  # places of the fixed-size filter of wanted documents
@@ -132,10 +136,11 @@ def signatures(h: np.ndarray, first: np.ndarray, sketch: np.ndarray) -> tuple[np
         inside = np.repeat(take, sizes)
         hs, cs, ms = h[inside], count[inside], mixed[inside]
         owner = np.repeat(who, sizes[who])
-        part = hs if b == 0 else hs >> U64(64 - (6 + 2 * b))
+        part = hs if b == 0 else hs >> U64(64 - (5 + 2 * b))
         start = np.flatnonzero(np.concatenate([[True], (part[1:] != part[:-1]) | (owner[1:] != owner[:-1])]))
         sig = mix(np.add.reduceat(ms, start) + part[start] * U64(0x9E3779B97F4A7C15) + U64(b))
-        rare = np.minimum.reduceat(cs, start)
+        several = np.diff(np.append(start, len(hs)))
+        rare = np.minimum.reduceat(cs, start) / 16.0 ** (np.minimum(several, 4) - 1)
         own = owner[start]
         order = np.lexsort((sig, rare, own))
         sig, own = sig[order], own[order]
@@ -148,53 +153,90 @@ def signatures(h: np.ndarray, first: np.ndarray, sketch: np.ndarray) -> tuple[np
     return np.concatenate(all_sig), np.concatenate(all_set)
 
 
-STARS = "bucket int, signatures binary, places binary, nodes array<long>, a array<long>, b array<long>"
+PACKED = "bucket int, signatures binary, places binary, nodes array<long>, sizes array<int>, pairs array<struct<a:long,b:long,na:int,nb:int>>"
+PAIRS = "a long, b long, na int, nb int, star boolean"
+FEW = 8  # members of a signature that are paired with each other
 
 
-def stars(sig: np.ndarray, node: np.ndarray, least: int = 2) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(centres, members, which entries are members that hang from a centre) of signatures held by `least` nodes or more."""
+def grouped(sig: np.ndarray, node: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(nodes, sizes, group of each, members of that group), ordered by signature and node, each node once a signature."""
     order = np.lexsort((node, sig))
-    s, v = sig[order], node[order]
-    start = np.concatenate([[True], s[1:] != s[:-1]])
+    s, v, n = sig[order], node[order], size[order]
+    fresh = np.ones(len(s), bool)
+    fresh[1:] = (s[1:] != s[:-1]) | (v[1:] != v[:-1])
+    s, v, n = s[fresh], v[fresh], n[fresh]
+    start = np.ones(len(s), bool)
+    start[1:] = s[1:] != s[:-1]
     group = np.cumsum(start) - 1
-    size = np.bincount(group)
-    centre = v[np.flatnonzero(start)][group]
-    hang = (size[group] >= least) & (v != centre)
-    gone = np.zeros(len(sig), bool)
-    gone[order[hang | ((size[group] >= least) & ~start)]] = True
-    return centre[hang], v[hang], gone
-
-
-def star_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFrame:
-    """Distinct (a, b, local): b shares a signature with the smaller node a."""
+    return v, n, group, np.bincount(group)[group] if len(group) else group
+
+
+def fits(na: np.ndarray, nb: np.ndarray) -> np.ndarray:
+    """Whether sets of these sizes can be similar."""
+    return (na * DEN >= nb * NUM) & (nb * DEN >= na * NUM)
+
+
+def pairs_of(sig: np.ndarray, node: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(a, b, na, nb, star): pairs of small groups that fit, and the stars of large ones; distinct."""
+    v, n, group, members = grouped(sig, node, size)
+    out = []
+    small = members <= FEW
+    vs, ns, gs = v[small], n[small], group[small]
+    for step in range(1, FEW):
+        same = np.flatnonzero(gs[step:] == gs[:-step]) if len(gs) > step else np.zeros(0, np.int64)
+        same = same[fits(ns[same], ns[same + step])]
+        out.append((vs[same], vs[same + step], ns[same], ns[same + step], np.zeros(len(same), bool)))
+    vl, nl, gl = v[~small], n[~small], group[~small]
+    if len(vl):
+        first = np.searchsorted(gl, gl)
+        rest = np.flatnonzero(first != np.arange(len(gl)))
+        out.append((vl[first[rest]], vl[rest], nl[first[rest]], nl[rest], np.ones(len(rest), bool)))
+    a, b, na, nb, star = (np.concatenate(x) for x in zip(*out, strict=True))
+    _, at = np.unique(np.stack([a, b, star.astype(np.int64)]), axis=1, return_index=True)
+    return a[at], b[at], na[at], nb[at], star[at]
+
+
+def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFrame:
+    """Distinct (a, b, na, nb, star, local) with a < b; star pairs may not fit in size."""
     spark = base.sparkSession
     shared = spark.sparkContext.broadcast(sketch)
     n_buckets = max(1, -(-total // BUCKET_ROWS))
 
     def ship(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        held: list[tuple[np.ndarray, np.ndarray]] = []
-        size = 0
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        count = 0
 
         def flush() -> Iterator[pa.RecordBatch]:
-            sig, node = (np.concatenate(x) for x in zip(*held, strict=True))
-            a, b, gone = stars(sig, node, HOT)
-            pairs = np.unique(np.stack([a, b]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
-            out = {k: [] for k in ("bucket", "signatures", "places", "nodes", "a", "b")}
-            for i in range(0, pairs.shape[1], 10_000):
-                for k, v in zip(out, (-1, b"", b"", [], pairs[0, i : i + 10_000], pairs[1, i : i + 10_000]), strict=True):
+            sig, node, size = (np.concatenate(x) for x in zip(*held, strict=True))
+            out = {k: [] for k in ("bucket", "signatures", "places", "nodes", "sizes", "pairs")}
+
+            def put(*values):
+                for k, v in zip(out, values, strict=True):
                     out[k].append(v)
-            sig, node = sig[~gone], node[~gone]
+
+            order = np.lexsort((node, sig))
+            sig, node, size = sig[order], node[order], size[order]
+            first = np.searchsorted(sig, sig)
+            members = np.bincount(first, minlength=len(sig))[first]
+            hang = np.flatnonzero((members >= HOT) & (first != np.arange(len(sig))))
+            if len(hang):
+                stars = {(a, b): (na, nb) for a, b, na, nb in zip(node[first[hang]].tolist(), node[hang].tolist(), size[first[hang]].tolist(), size[hang].tolist(), strict=True) if a != b}
+                rows = [{"a": a, "b": b, "na": na, "nb": nb} for (a, b), (na, nb) in stars.items()]
+                for i in range(0, len(rows), 5000):
+                    put(-1, b"", b"", [], [], rows[i : i + 5000])
+                gone = np.zeros(len(sig), bool)
+                gone[hang] = True
+                sig, node, size = sig[~gone], node[~gone], size[~gone]
             bucket = (sig % U64(n_buckets)).astype(np.int64)
             order = np.argsort(bucket, kind="stable")
             cuts = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
             for k in range(n_buckets):
                 i = order[cuts[k] : cuts[k + 1]]
                 if len(i):
-                    names, place = np.unique(node[i], return_inverse=True)
-                    for c, v in zip(out, (k, sig[i].tobytes(), place.astype(np.int32).tobytes(), names, [], []), strict=True):
-                        out[c].append(v)
-            types = [pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64())]
+                    names, at, place = np.unique(node[i], return_index=True, return_inverse=True)
+                    put(k, sig[i].tobytes(), place.astype(np.int32).tobytes(), names, size[i][at], [])
+            types = [pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64()), ("na", pa.int32()), ("nb", pa.int32())]))]
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], names=list(out))
 
         for part in pieces(batches):
@@ -202,12 +244,12 @@ def star_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFrame:
             sig, own = signatures(h, first, shared.value)
             new = np.array([x not in seen and not seen.add(x) for x in node.tolist()], bool)
             keep = new[own]
-            held.append((sig[keep], node[own[keep]]))
-            size += int(keep.sum())
-            if size >= FLUSH:
+            held.append((sig[keep], node[own[keep]], np.diff(first)[own[keep]]))
+            count += int(keep.sum())
+            if count >= FLUSH:
                 yield from flush()
-                held, size = [], 0
-        if size:
+                held, count = [], 0
+        if count:
             yield from flush()
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -217,27 +259,44 @@ def star_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFrame:
                 if r["bucket"] != bucket:
                     yield from _meet(rows)
                     bucket, rows = r["bucket"], []
-                rows.append((np.frombuffer(r["signatures"], np.uint64), np.array(r["nodes"], np.int64)[np.frombuffer(r["places"], np.int32)]))
+                place = np.frombuffer(r["places"], np.int32)
+                rows.append((np.frombuffer(r["signatures"], np.uint64), np.array(r["nodes"], np.int64)[place], np.array(r["sizes"], np.int64)[place]))
         yield from _meet(rows)
 
-    packed = written(base.mapInArrow(ship, STARS), "signatures")
-    here = packed.where("bucket < 0").select(F.explode(F.arrays_zip("a", "b")).alias("p")).select("p.a", "p.b", F.lit(True).alias("local"))
-    dealt = packed.where("bucket >= 0").select("bucket", "signatures", "places", "nodes").repartition(n_buckets, "bucket").sortWithinPartitions("bucket")
-    return here.unionByName(dealt.mapInArrow(meet, "a long, b long").withColumn("local", F.lit(False))).groupBy("a", "b").agg(F.max("local").alias("local"))
+    packed = written(base.mapInArrow(ship, PACKED), "signatures")
+    here = packed.where("bucket < 0").select(F.explode("pairs").alias("p")).select("p.*", F.lit(True).alias("star"), F.lit(True).alias("local"))
+    dealt = packed.where("bucket >= 0").drop("pairs").repartition(n_buckets, "bucket").sortWithinPartitions("bucket")
+    met = dealt.mapInArrow(meet, PAIRS).withColumn("local", F.lit(False))
+    return here.unionByName(met).groupBy("a", "b").agg(F.max("na").alias("na"), F.max("nb").alias("nb"), F.max("star").alias("star"), F.max("local").alias("local"))
 
 
-def _meet(rows: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+def _meet(rows: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
     if not rows:
         return
-    a, b, _ = stars(*(np.concatenate(x) for x in zip(*rows, strict=True)))
-    if len(a):
-        pairs = np.unique(np.stack([a, b]), axis=1)
-        for i in range(0, pairs.shape[1], 100_000):
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[0, i : i + 100_000]), pa.array(pairs[1, i : i + 100_000])], names=["a", "b"])
+    columns = pairs_of(*(np.concatenate(x) for x in zip(*rows, strict=True)))
+    types = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
+    for i in range(0, len(columns[0]), 100_000):
+        yield pa.RecordBatch.from_arrays([pa.array(c[i : i + 100_000], t) for c, t in zip(columns, types, strict=True)], names=["a", "b", "na", "nb", "star"])
+
+
+def fingerprints(h: np.ndarray) -> np.ndarray:
+    """Sorted 16-bit fingerprints of a set of hashes, or 32-bit ones of a large set."""
+    return np.sort((h >> U64(7)).astype(np.uint16 if len(h) < 3000 else np.uint32))
+
+
+def overlap(p: np.ndarray, q: np.ndarray) -> int:
+    """Size of the intersection of two sorted multisets."""
+    if p.dtype != q.dtype:
+        p, q = np.sort(p.astype(np.uint16)), np.sort(q.astype(np.uint16))
+    if len(p) > len(q):
+        p, q = q, p
+    # the i-th equal value of p is matched if q holds that value more than i times
+    rank = np.arange(len(p)) - np.searchsorted(p, p, side="left")
+    return int((np.searchsorted(q, p, side="right") - np.searchsorted(q, p, side="left") > rank).sum())
 
 
-def sets_for(base: DataFrame, wanted: DataFrame) -> DataFrame:
-    """node, shingles (sorted 64-bit hashes) of the wanted (doc_id, h, node).
+def sets_for(base: DataFrame, wanted: DataFrame, exact: bool) -> DataFrame:
+    """node, shingles of the wanted (doc_id, h, node): sorted 64-bit hashes if exact, else fingerprints.
 
     A bitmap of fixed size over the ids lets the executors pass over most other texts; the join decides.
     """
@@ -256,29 +315,45 @@ def sets_for(base: DataFrame, wanted: DataFrame) -> DataFrame:
             b = b.filter(pa.array([has(p) for p in b.column(3).to_pylist()], pa.bool_()))
             for part in pieces([b]):
                 h, first, node = sets_of(part.column(2))
-                blobs = [h[first[d] : first[d + 1]].tobytes() for d in range(part.num_rows)]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(node), pa.array(blobs, pa.binary())], names=["doc_id", "h", "node", "shingles"])
+                own = [h[first[d] : first[d + 1]] for d in range(part.num_rows)]
+                blobs = [(x if exact else fingerprints(x)).tobytes() for x in own]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(node), pa.array(np.diff(first).astype(np.int32)), pa.array(blobs, pa.binary())], names=["doc_id", "h", "node", "n", "shingles"])
 
-    rows = base.select("doc_id", "h", "text", place.alias("p")).mapInArrow(emit, "doc_id long, h long, node long, shingles binary")
-    return rows.join(wanted, ["doc_id", "h", "node"], "left_semi").select("node", "shingles")
+    rows = base.select("doc_id", "h", "text", place.alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
+    return rows.join(wanted, ["doc_id", "h", "node"], "left_semi").select("node", "n", "shingles")
 
 
-def compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """a, b, distance (Jaccard), linked."""
+def compared(pairs: DataFrame, sets: DataFrame, exact: bool) -> DataFrame:
+    """a, b, distance (a lower bound of the Jaccard distance, or the distance if exact), linked (or: could be)."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x in batches:
-            both, total = [], []
-            for p, q in zip(x.column(2), x.column(3), strict=True):
-                p, q = np.frombuffer(p.as_buffer(), np.uint64), np.frombuffer(q.as_buffer(), np.uint64)
-                both.append(len(np.intersect1d(p, q, assume_unique=True)))
-                total.append(len(p) + len(q) - both[-1])
-            i, u = np.array(both, np.int64), np.array(total, np.int64)
-            yield pa.RecordBatch.from_arrays([x.column(0), x.column(1), pa.array(1 - i / np.maximum(u, 1)), pa.array(DEN * i >= NUM * u)], names=["a", "b", "distance", "linked"])
+            na, nb = x.column(2).to_numpy().astype(np.int64), x.column(3).to_numpy().astype(np.int64)
+            both = []
+            for p, q, m, n in zip(x.column(4), x.column(5), na.tolist(), nb.tolist(), strict=True):
+                kind = [np.dtype(f"u{len(z) // k}") for z, k in ((p.as_buffer(), m), (q.as_buffer(), n))]
+                both.append(overlap(np.frombuffer(p.as_buffer(), kind[0]), np.frombuffer(q.as_buffer(), kind[1])))
+            i = np.array(both, np.int64)
+            u = np.maximum(na + nb - i, 1)
+            yield pa.RecordBatch.from_arrays([x.column(0), x.column(1), pa.array(1 - i / u), pa.array(DEN * i >= NUM * u)], names=["a", "b", "distance", "linked"])
 
-    left = sets.select(F.col("node").alias("a"), F.col("shingles").alias("p"))
-    right = sets.select(F.col("node").alias("b"), F.col("shingles").alias("q"))
-    return pairs.select("a", "b").join(right, "b").join(left, "a").select("a", "b", "p", "q").mapInArrow(emit, "a long, b long, distance double, linked boolean").distinct()
+    left = sets.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("shingles").alias("p"))
+    right = sets.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("shingles").alias("q"))
+    return pairs.select("a", "b").join(right, "b").join(left, "a").select("a", "b", "na", "nb", "p", "q").mapInArrow(emit, "a long, b long, distance double, linked boolean").distinct()
+
+
+def verified(base: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
+    """a, b, low, high (bounds of the distance), linked of all pairs; fingerprints first, then exactly."""
+
+    def sets(of: DataFrame, exact: bool) -> DataFrame:
+        ends = of.select(F.col("a").alias("node")).union(of.select("b")).distinct()
+        return written(sets_for(base, written(ends.join(nodes, "node").select("doc_id", "h", "node"), "wanted"), exact), "sets")
+
+    rough = written(compared(pairs, sets(pairs, False), False), "rough")
+    open_ = rough.where("linked")
+    final = compared(open_, sets(open_, True), True)
+    sure = rough.where(~F.col("linked")).select("a", "b", F.col("distance").alias("low"), F.lit(1.0).alias("high"), "linked")
+    return written(sure.unionByName(final.select("a", "b", F.col("distance").alias("low"), F.col("distance").alias("high"), "linked")), "verified")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -301,16 +376,12 @@ def similar(docs: DataFrame) -> DataFrame:
     rows, sketch = profile(base)
     nodes = rows.where("n > 0").groupBy("node").agg(F.min(F.struct("doc_id", "h")).alias("r"), F.max("n").alias("n")).select("node", "n", "r.doc_id", "r.h")
     total = int((nodes.agg(F.sum("n")).first()[0] or 0) * 0.5) + 1
-    pairs = written(star_pairs(base, sketch, total), "stars")
-    wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(nodes, "node").select("doc_id", "h", "node")
-    sets = written(sets_for(base, written(wanted, "wanted")), "sets")
-    checked = written(compared(pairs, sets), "checked")
+    pairs = written(candidate_pairs(base, sketch, total), "pairs")
+    checked = verified(base, nodes, pairs.where(FITS))
     labels = components(checked.where("linked"))
-    more = second_look(pairs, checked, labels, nodes)
-    if more is not None:
-        late = written(compared(more, sets), "checked")
-        if not late.where("linked").isEmpty():
-            labels = components(checked.where("linked").select("a", "b").union(late.where("linked").select("a", "b")))
+    more = star_links(base, nodes, pairs, labels)
+    if more is not None and not more.isEmpty():
+        labels = components(checked.where("linked").select("a", "b").union(more))
     named = rows.where("n > 0").join(labels, "node", "left").select("doc_id", "h", "n", F.coalesce("label", "node").alias("label"))
     smallest = named.groupBy("label").agg(F.min(F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))).alias("component_id"))
     real = F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id")
@@ -318,26 +389,65 @@ def similar(docs: DataFrame) -> DataFrame:
     return linked.unionByName(rows.where("n = 0").select(real, F.col("n").alias("n_shingles"), real.alias("component_id")))
 
 
-def second_look(pairs: DataFrame, checked: DataFrame, labels: DataFrame, nodes: DataFrame) -> DataFrame | None:
-    """Pairs (a, b) of one star that are still to be compared; None if every star is one component."""
-    name = lambda c, to: labels.select(F.col("node").alias(c), F.col("label").alias(to))
-    known = pairs.join(checked.select("a", "b", "distance"), ["a", "b"], "left")
+FITS = f"na * {DEN} >= nb * {NUM} AND nb * {DEN} >= na * {NUM}"
+
+
+def star_links(base: DataFrame, nodes: DataFrame, pairs: DataFrame, labels: DataFrame) -> DataFrame | None:
+    """Links (a, b) between members of one star that are not connected yet; None if every star is one component.
+
+    Members are cut into blocks and each two blocks of a star are one task's tile. There a pass over posting lists
+    counts the overlap of a set with all others, and only links that connect two components of the tile leave it.
+    """
+    star = pairs.where("star").select("a", "b")
     # members of a local centre belong to the star of its centre as well
     local = pairs.where("local").select(F.col("a").alias("m"), "b")
     through = pairs.select("a", F.col("b").alias("m")).join(local, "m").select("a", "b")
-    member = known.select("a", "b", "distance").unionByName(through.withColumn("distance", F.lit(None).cast("double"))).groupBy("a", "b").agg(F.max("distance").alias("distance"))
-    member = member.join(name("a", "la"), "a", "left").join(name("b", "lb"), "b", "left").withColumns({"la": F.coalesce("la", "a"), "lb": F.coalesce("lb", "b")})
-    member = written(member.join(nodes.select(F.col("node").alias("b"), "n"), "b"), "members")
-    out = member.where("la <> lb")
-    if out.isEmpty():
+    member = star.union(through).union(star.select("a", F.col("a").alias("b"))).distinct()
+    member = member.join(labels.withColumnRenamed("node", "b"), "b", "left").select("a", "b", F.coalesce("label", "b").alias("label"))
+    member = written(member, "members")
+    split = member.groupBy("a").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("l0"), F.max("label").alias("l1")).where("l0 <> l1").select("a", F.ceil(F.col("m") / TILE).cast("int").alias("blocks"))
+    member = member.join(split, "a").withColumn("own", F.pmod(F.xxhash64("b"), F.col("blocks")).cast("int"))
+    member = member.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tiles = written(member.select("a", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.col("b").alias("node"), "label"), "tiles")
+    if tiles.isEmpty():
         return None
-    x = out.select("a", F.col("b").alias("x"), F.col("lb").alias("lx"), F.col("n").alias("nx"), F.col("distance").alias("dx"))
-    y = member.select("a", F.col("b").alias("y"), F.col("lb").alias("ly"), F.col("n").alias("ny"), F.col("distance").alias("dy"))
-    slack = (DEN - NUM) / DEN + 1e-9
-    near = F.coalesce(F.abs(F.col("dx") - F.col("dy")) <= slack, F.lit(True))
-    fits = (F.col("nx") * DEN >= F.col("ny") * NUM) & (F.col("ny") * DEN >= F.col("nx") * NUM)
-    met = x.join(y, "a").where((F.col("lx") != F.col("ly")) & near & fits)
-    # the centre itself, for members that hang from it through a local centre only
-    centre = out.where("distance IS NULL").select("a", "b")
-    todo = met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).union(centre).distinct()
-    return todo.join(checked.select("a", "b"), ["a", "b"], "left_anti")
+    wanted = written(tiles.select("node").distinct().join(nodes, "node").select("doc_id", "h", "node"), "wanted")
+    sets = written(sets_for(base, wanted, True), "sets").select("node", "shingles").dropDuplicates(["node"])
+    return written(tiles.join(sets, "node").groupBy("a", "i", "j").applyInPandas(tile_links, "a long, b long"), "links")
+
+
+TILE = 512  # members of a star in a block
+
+
+def tile_links(rows: pd.DataFrame) -> pd.DataFrame:
+    """Links that connect components within the rows (node, label, shingles)."""
+    sets = [np.frombuffer(x, np.uint64) for x in rows["shingles"]]
+    node, label = rows["node"].to_numpy(), rows["label"].to_numpy()
+    n = np.array([len(x) for x in sets])
+    owner = np.repeat(np.arange(len(sets)), n)
+    _, column = np.unique(np.concatenate(sets), return_inverse=True)
+    order = np.argsort(column, kind="stable")
+    holders = owner[order]
+    start = np.searchsorted(column[order], np.arange(column.max() + 2))
+    first = np.concatenate([[0], np.cumsum(n)])
+    names, component = np.unique(label, return_inverse=True)
+    parent = list(range(len(names)))
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    out = []
+    for x in range(len(sets)):
+        own = column[first[x] : first[x + 1]]
+        lengths = start[own + 1] - start[own]
+        at = np.repeat(start[own] - np.concatenate([[0], np.cumsum(lengths)[:-1]]), lengths) + np.arange(lengths.sum())
+        both = np.bincount(holders[at], minlength=len(sets))
+        for y in np.flatnonzero((DEN * both >= NUM * (n + n[x] - both)) & (component != component[x])).tolist():
+            p, q = root(component[x]), root(component[y])
+            if p != q:
+                parent[p] = q
+                out.append((node[x], node[y]))
+    return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
