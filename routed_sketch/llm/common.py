@@ -12,7 +12,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 U64 = np.uint64
 CHUNK_BYTES = 1 << 20
@@ -46,6 +47,30 @@ def parallelism(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+# ---------------------------------------------------------------- filters of a fixed size
+BITS = 1 << 25
+
+
+def bit_place(*columns: str) -> Column:
+    """Place of a row's key in a filter of BITS bits; the bitmap functions number from 1."""
+    return F.pmod(F.xxhash64(*columns), F.lit(BITS)) + 1
+
+
+def bit_filter(wanted: DataFrame, *columns: str) -> np.ndarray:
+    """BITS bits, those of the keys set. A filter only saves work: what passes it is joined exactly afterwards."""
+    found = wanted.select(bit_place(*columns).alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bits"))
+    out = np.zeros(BITS // 8, np.uint8)
+    for r in found.collect():  # BITS / 32768 rows of 4 KB at most
+        own = np.frombuffer(bytes(r["bits"]), np.uint8)
+        out[(r["part"] - 1) * 4096 : (r["part"] - 1) * 4096 + len(own)] = own
+    return out
+
+
+def bit_mask(bits: np.ndarray, places: pa.Array) -> np.ndarray:
+    at = places.to_numpy(zero_copy_only=False) - 1
+    return (bits[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1
+
+
 # ---------------------------------------------------------------- bytes
 def byte_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string or binary column; null counts as empty."""

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, Words, gram_hash, is_word_table, mix, pieces, written
+from .common import U64, Words, bit_filter, bit_mask, bit_place, gram_hash, is_word_table, mix, pieces, written
 
 SHINGLE = 5
 NUM, DEN = 75, 100  # similar: DEN * intersection >= NUM * union
@@ -45,7 +45,6 @@ SMALL = 64  # sets below this size have each shingle as its own partition
 HOT = 2000  # members of one signature in one map task that are combined there
 BUCKET_ROWS = 1_500_000
 FLUSH = 3_000_000
-BITS = 1 << 23  # places of the fixed-size filter of wanted documents
 NO_ID = -(2**63)
 WORDS = is_word_table([9, 10, 11, 12, 13, 32])
 
@@ -301,25 +300,18 @@ def sets_for(base: DataFrame, wanted: DataFrame, exact: bool) -> DataFrame:
     A bitmap of fixed size over the ids lets the executors pass over most other texts; the join decides.
     """
     spark = base.sparkSession
-    place = F.pmod(F.xxhash64("doc_id", "h"), F.lit(BITS)) + 1  # the bitmap functions number from 1
-    bits = wanted.select(place.alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bits")).collect()
-    found: dict[int, bytes] = {r["part"]: bytes(r["bits"]) for r in bits}
-    shared = spark.sparkContext.broadcast(found)
+    shared = spark.sparkContext.broadcast(bit_filter(wanted, "doc_id", "h"))
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def has(p: int) -> bool:
-            own = shared.value.get((p - 1) // 32768 + 1)
-            return own is not None and bool(own[(p - 1) % 32768 // 8] >> ((p - 1) % 8) & 1)
-
         for b in batches:
-            b = b.filter(pa.array([has(p) for p in b.column(3).to_pylist()], pa.bool_()))
+            b = b.filter(pa.array(bit_mask(shared.value, b.column(3))))
             for part in pieces([b]):
                 h, first, node = sets_of(part.column(2))
                 own = [h[first[d] : first[d + 1]] for d in range(part.num_rows)]
                 blobs = [(x if exact else fingerprints(x)).tobytes() for x in own]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(node), pa.array(np.diff(first).astype(np.int32)), pa.array(blobs, pa.binary())], names=["doc_id", "h", "node", "n", "shingles"])
 
-    rows = base.select("doc_id", "h", "text", place.alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
+    rows = base.select("doc_id", "h", "text", bit_place("doc_id", "h").alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
     return rows.join(wanted, ["doc_id", "h", "node"], "left_semi").select("node", "n", "shingles")
 
 

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BYTE_CODE, U64, byte_view, mix, pieces, powers, written
+from .common import BYTE_CODE, U64, bit_filter, bit_mask, bit_place, byte_view, mix, pieces, powers, written
 
 LENGTH = 400
 GRAM = 32  # bytes of an anchor's hash
@@ -59,8 +59,8 @@ def shape(length: int) -> tuple[int, int, int]:
     """(gram bytes, first and last place of an anchor in its window)."""
     gram = min(GRAM, max(1, length // 4))
     room = length - gram + 1
-    first = room // 4
-    return gram, first, first + max(1, room * 6 // 11) - 1
+    first = room // 6
+    return gram, first, first + max(1, room * 2 // 3) - 1
 
 
 def sliding_argmin(h: np.ndarray, width: int) -> np.ndarray:
@@ -116,6 +116,16 @@ def settle(rows: DataFrame) -> DataFrame:
     """Per document with repeated cores: its runs as (first, last, kind); OPEN, SETTLED, or SHOWN, the one settled
     run of its hull whose suffixes stand for the others where the core has further hulls."""
     rows = written(rows, "runs")
+    cores = written(rows.groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "cores")
+    shared = rows.sparkSession.sparkContext.broadcast(bit_filter(cores, "core"))
+
+    def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            b = b.filter(pa.array(bit_mask(shared.value, b.column(6))))
+            yield pa.RecordBatch.from_arrays(b.columns[:6], names=b.schema.names[:6])
+
+    # most runs go here, before anything wide is shuffled; the joins below decide
+    rows = written(rows.withColumn("p", bit_place("core")).mapInArrow(likely, RUNS), "likely")
     here = F.struct("doc_id", "h", "first")
     hulls = written(rows.groupBy("core", "hull").agg(F.count(F.lit(1)).alias("n"), F.min(here).alias("shown")), "hulls")
     cores = hulls.groupBy("core").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("kinds")).where("n > 1").select("core", "kinds")
@@ -165,8 +175,21 @@ def outcome(raw: np.ndarray, spans: np.ndarray, keep_text: bool) -> tuple[str |
 
 
 def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> DataFrame:
-    """All documents: those without open runs are finished, the others keep their text and their open runs."""
+    """All documents: those without open runs are finished, the others keep their text and their open runs.
+
+    Texts that no run was found in are finished where they are read; only the others are shuffled to the join.
+    """
     extra = docs.schema["extra"].dataType.simpleString()
+    shared = docs.sparkSession.sparkContext.broadcast(bit_filter(found, "doc_id", "h"))
+    columns = ["doc_id", "h", "text", "extra"]
+
+    def split(with_runs: bool) -> DataFrame:
+        def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                b = b.filter(pa.array(bit_mask(shared.value, b.column(4)) == with_runs))
+                yield pa.RecordBatch.from_arrays(b.columns[:4], names=b.schema.names[:4])
+
+        return docs.select(*columns, bit_place("doc_id", "h").alias("p")).mapInArrow(keep, f"doc_id long, h long, text string, extra {extra}")
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
@@ -188,7 +211,11 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
                 names=["doc_id", "h", "n_bytes", "spans", "open", "text", "sha", "kept", "extra"],
             )
 
-    return docs.join(found, ["doc_id", "h"], "left").select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, f"{DONE}, extra {extra}")
+    empty = F.lit(None).cast(found.schema["runs"].dataType).alias("runs")
+    near = split(True).join(found, ["doc_id", "h"], "left").select("doc_id", "h", "text", "runs", "extra")
+    far = split(False).select("doc_id", "h", "text", empty, "extra")
+    out = f"{DONE}, extra {extra}"
+    return far.mapInArrow(emit, out).unionByName(near.mapInArrow(emit, out))
 
 
 def finished(opened: DataFrame, places: DataFrame, length: int, keep_text: bool) -> DataFrame:
@@ -216,7 +243,7 @@ def finished(opened: DataFrame, places: DataFrame, length: int, keep_text: bool)
 def repeated_spans(docs: DataFrame, length: int = LENGTH, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
     """doc_id, n_bytes, spans (flattened start, end of what goes), sha or kept (see outcome), extra columns."""
     base = docs.select(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("doc_id"), F.xxhash64("text").alias("h"), F.coalesce("text", F.lit("")).alias("text"), F.struct(*extra or [F.lit(0).alias("none")]).alias("extra"))
-    found = settle(run_rows(base.select("doc_id", "h", "text"), length))
+    found = written(settle(run_rows(base.select("doc_id", "h", "text"), length)), "found")
     done = written(marked(base, found, length, keep_text), "marked")
     opened = done.where("text IS NOT NULL")
     cuts = splitters(opened, length)
