@@ -152,8 +152,8 @@ def signatures(h: np.ndarray, first: np.ndarray, sketch: np.ndarray) -> tuple[np
     return np.concatenate(all_sig), np.concatenate(all_set)
 
 
-PACKED = "bucket int, signatures binary, places binary, nodes array<long>, sizes array<int>, pairs array<struct<a:long,b:long,na:int,nb:int>>"
-PAIRS = "a long, b long, na int, nb int, star boolean"
+PACKED = "bucket int, high binary, low binary, counts binary, nodes binary, sizes binary, pairs binary"
+PAIRS = "a long, b long, na int, nb int, star boolean, local boolean"
 FEW = 8  # members of a signature that are paired with each other
 
 
@@ -208,7 +208,7 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
 
         def flush() -> Iterator[pa.RecordBatch]:
             sig, node, size = (np.concatenate(x) for x in zip(*held, strict=True))
-            out = {k: [] for k in ("bucket", "signatures", "places", "nodes", "sizes", "pairs")}
+            out = {k: [] for k in ("bucket", "high", "low", "counts", "nodes", "sizes", "pairs")}
 
             def put(*values):
                 for k, v in zip(out, values, strict=True):
@@ -220,23 +220,23 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
             members = np.bincount(first, minlength=len(sig))[first]
             hang = np.flatnonzero((members >= HOT) & (first != np.arange(len(sig))))
             if len(hang):
-                stars = {(a, b): (na, nb) for a, b, na, nb in zip(node[first[hang]].tolist(), node[hang].tolist(), size[first[hang]].tolist(), size[hang].tolist(), strict=True) if a != b}
-                rows = [{"a": a, "b": b, "na": na, "nb": nb} for (a, b), (na, nb) in stars.items()]
-                for i in range(0, len(rows), 5000):
-                    put(-1, b"", b"", [], [], rows[i : i + 5000])
+                stars = np.unique(np.stack([node[first[hang]], node[hang], size[first[hang]], size[hang]]), axis=1)
+                stars = stars[:, stars[0] != stars[1]]
+                for i in range(0, stars.shape[1], 50_000):
+                    put(i // 50_000 % n_buckets, b"", b"", b"", b"", b"", np.ascontiguousarray(stars[:, i : i + 50_000]).tobytes())
                 gone = np.zeros(len(sig), bool)
                 gone[hang] = True
                 sig, node, size = sig[~gone], node[~gone], size[~gone]
             bucket = (sig % U64(n_buckets)).astype(np.int64)
-            order = np.argsort(bucket, kind="stable")
+            order = np.lexsort((node, bucket))
             cuts = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
             for k in range(n_buckets):
                 i = order[cuts[k] : cuts[k + 1]]
                 if len(i):
-                    names, at, place = np.unique(node[i], return_index=True, return_inverse=True)
-                    put(k, sig[i].tobytes(), place.astype(np.int32).tobytes(), names, size[i][at], [])
-            types = [pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64()), ("na", pa.int32()), ("nb", pa.int32())]))]
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types, strict=True)], names=list(out))
+                    names, at, counts = np.unique(node[i], return_index=True, return_counts=True)
+                    # 48 bits of a signature tell it from the others of its bucket
+                    put(k, (sig[i] >> U64(32)).astype(np.uint32).tobytes(), (sig[i] >> U64(16)).astype(np.uint16).tobytes(), counts.astype(np.uint32).tobytes(), names.tobytes(), size[i][at].astype(np.uint32).tobytes(), b"")
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int32() if k == "bucket" else pa.binary()) for k, v in out.items()], names=list(out))
 
         for part in pieces(batches):
             h, first, node = sets_of(part.column(2))
@@ -255,32 +255,43 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
         bucket, rows = None, []
         for x in batches:
             for r in x.to_pylist():
+                if r["pairs"]:
+                    a, b, na, nb = np.frombuffer(r["pairs"], np.int64).reshape(4, -1)
+                    yield _pairs((a, b, na, nb, np.ones(len(a), bool), np.ones(len(a), bool)))
+                    continue
                 if r["bucket"] != bucket:
                     yield from _meet(rows)
                     bucket, rows = r["bucket"], []
-                place = np.frombuffer(r["places"], np.int32)
-                rows.append((np.frombuffer(r["signatures"], np.uint64), np.array(r["nodes"], np.int64)[place], np.array(r["sizes"], np.int64)[place]))
+                counts = np.frombuffer(r["counts"], np.uint32)
+                sig = (np.frombuffer(r["high"], np.uint32).astype(np.uint64) << U64(16)) | np.frombuffer(r["low"], np.uint16).astype(np.uint64)
+                rows.append((sig, np.repeat(np.frombuffer(r["nodes"], np.int64), counts), np.repeat(np.frombuffer(r["sizes"], np.uint32).astype(np.int64), counts)))
         yield from _meet(rows)
 
-    packed = written(base.mapInArrow(ship, PACKED), "signatures")
-    here = packed.where("bucket < 0").select(F.explode("pairs").alias("p")).select("p.*", F.lit(True).alias("star"), F.lit(True).alias("local"))
-    dealt = packed.where("bucket >= 0").drop("pairs").repartition(n_buckets, "bucket").sortWithinPartitions("bucket")
-    met = dealt.mapInArrow(meet, PAIRS).withColumn("local", F.lit(False))
-    return here.unionByName(met).groupBy("a", "b").agg(F.max("na").alias("na"), F.max("nb").alias("nb"), F.max("star").alias("star"), F.max("local").alias("local"))
+    met = base.mapInArrow(ship, PACKED).repartition(n_buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, PAIRS)
+    return met.groupBy("a", "b").agg(F.max("na").alias("na"), F.max("nb").alias("nb"), F.max("star").alias("star"), F.max("local").alias("local"))
+
+
+def _pairs(columns: tuple[np.ndarray, ...]) -> pa.RecordBatch:
+    types = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.bool_()]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["a", "b", "na", "nb", "star", "local"])
 
 
 def _meet(rows: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
     if not rows:
         return
     columns = pairs_of(*(np.concatenate(x) for x in zip(*rows, strict=True)))
-    types = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
     for i in range(0, len(columns[0]), 100_000):
-        yield pa.RecordBatch.from_arrays([pa.array(c[i : i + 100_000], t) for c, t in zip(columns, types, strict=True)], names=["a", "b", "na", "nb", "star"])
+        part = tuple(c[i : i + 100_000] for c in columns)
+        yield _pairs((*part, np.zeros(len(part[0]), bool)))
 
 
 def fingerprints(h: np.ndarray) -> np.ndarray:
-    """Sorted 16-bit fingerprints of a set of hashes, or 32-bit ones of a large set."""
-    return np.sort((h >> U64(7)).astype(np.uint16 if len(h) < 3000 else np.uint32))
+    """Sorted 16-bit fingerprints, or 32-bit ones of a large set, of the hashes in one half of the domain.
+
+    The overlap of two sets is at most that of these, plus what the smaller rest could share.
+    """
+    half = h[h & U64(1) == 0]
+    return np.sort((half >> U64(7)).astype(np.uint16 if len(h) < 3000 else np.uint32))
 
 
 def overlap(p: np.ndarray, q: np.ndarray) -> int:
@@ -308,7 +319,7 @@ def sets_for(base: DataFrame, wanted: DataFrame, exact: bool) -> DataFrame:
             for part in pieces([b]):
                 h, first, node = sets_of(part.column(2))
                 own = [h[first[d] : first[d + 1]] for d in range(part.num_rows)]
-                blobs = [(x if exact else fingerprints(x)).tobytes() for x in own]
+                blobs = [(x if exact else fingerprints(x)).tobytes() for x in own]  # the item size follows from n
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(node), pa.array(np.diff(first).astype(np.int32)), pa.array(blobs, pa.binary())], names=["doc_id", "h", "node", "n", "shingles"])
 
     rows = base.select("doc_id", "h", "text", bit_place("doc_id", "h").alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
@@ -323,8 +334,8 @@ def compared(pairs: DataFrame, sets: DataFrame, exact: bool) -> DataFrame:
             na, nb = x.column(2).to_numpy().astype(np.int64), x.column(3).to_numpy().astype(np.int64)
             both = []
             for p, q, m, n in zip(x.column(4), x.column(5), na.tolist(), nb.tolist(), strict=True):
-                kind = [np.dtype(f"u{len(z) // k}") for z, k in ((p.as_buffer(), m), (q.as_buffer(), n))]
-                both.append(overlap(np.frombuffer(p.as_buffer(), kind[0]), np.frombuffer(q.as_buffer(), kind[1])))
+                x0, x1 = (np.frombuffer(z.as_buffer(), np.uint64 if exact else np.uint16 if k < 3000 else np.uint32) for z, k in ((p, m), (q, n)))
+                both.append(overlap(x0, x1) + (0 if exact else min(m - len(x0), n - len(x1))))
             i = np.array(both, np.int64)
             u = np.maximum(na + nb - i, 1)
             yield pa.RecordBatch.from_arrays([x.column(0), x.column(1), pa.array(1 - i / u), pa.array(DEN * i >= NUM * u)], names=["a", "b", "distance", "linked"])

@@ -33,7 +33,7 @@ from .common import BYTE_CODE, U64, bit_filter, bit_mask, bit_place, byte_view,
 
 LENGTH = 400
 GRAM = 32  # bytes of an anchor's hash
-BUCKET_ROWS = 1_500_000  # suffixes of a bucket
+BUCKET_ROWS = 1_000_000  # suffixes of a bucket
 SAMPLE_LEADS = 50_000  # leads read for the splitters
 LEFT_OUT = -(2**63)  # stands for a null id in joins
 
@@ -183,13 +183,16 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
     shared = docs.sparkSession.sparkContext.broadcast(bit_filter(found, "doc_id", "h"))
     columns = ["doc_id", "h", "text", "extra"]
 
-    def split(with_runs: bool) -> DataFrame:
-        def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                b = b.filter(pa.array(bit_mask(shared.value, b.column(4)) == with_runs))
-                yield pa.RecordBatch.from_arrays(b.columns[:4], names=b.schema.names[:4])
+    def keep(batches: Iterator[pa.RecordBatch], with_runs: bool) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(bit_mask(shared.value, b.column(5)) == with_runs))
+
+    def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in keep(batches, True):
+            yield pa.RecordBatch.from_arrays([b.column(i) for i in (0, 1, 2, 4)], names=columns)
 
-        return docs.select(*columns, bit_place("doc_id", "h").alias("p")).mapInArrow(keep, f"doc_id long, h long, text string, extra {extra}")
+    def far(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from emit(keep(batches, False))
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
@@ -212,10 +215,10 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
             )
 
     empty = F.lit(None).cast(found.schema["runs"].dataType).alias("runs")
-    near = split(True).join(found, ["doc_id", "h"], "left").select("doc_id", "h", "text", "runs", "extra")
-    far = split(False).select("doc_id", "h", "text", empty, "extra")
+    rows = docs.select("doc_id", "h", "text", empty, "extra", bit_place("doc_id", "h").alias("p"))
     out = f"{DONE}, extra {extra}"
-    return far.mapInArrow(emit, out).unionByName(near.mapInArrow(emit, out))
+    met = rows.mapInArrow(near, f"doc_id long, h long, text string, extra {extra}").join(found, ["doc_id", "h"], "left")
+    return rows.mapInArrow(far, out).unionByName(met.select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, out))
 
 
 def finished(opened: DataFrame, places: DataFrame, length: int, keep_text: bool) -> DataFrame:
@@ -322,7 +325,7 @@ def _by_document(doc: np.ndarray, at: np.ndarray, ids: list, hs: list) -> pa.Rec
     )
 
 
-FLUSH = 4_000_000  # suffixes a map task holds before it ships them
+FLUSH = 2_000_000  # suffixes a map task holds before it ships them
 
 
 def suffix_repeats(opened: DataFrame, cuts: np.ndarray, length: int) -> DataFrame:
@@ -346,7 +349,7 @@ def suffix_repeats(opened: DataFrame, cuts: np.ndarray, length: int) -> DataFram
             if own.any():
                 got = _by_document(doc[twice], at[twice], ids, hs)
                 for i, h, p in zip(*(c.to_pylist() for c in got.columns), strict=True):
-                    for k, v in (("bucket", -1), ("task", 0), ("keys", b""), ("rests", b""), ("docs", b""), ("places", p), ("ids", [i]), ("hs", [h])):
+                    for k, v in (("bucket", i % n_buckets), ("task", -1), ("keys", b""), ("rests", b""), ("docs", b""), ("places", p), ("ids", [i]), ("hs", [h])):
                         out[k].append(v)
             for b in np.unique(bucket[lead]).tolist():
                 i = np.flatnonzero(lead & (bucket == b))
@@ -373,16 +376,17 @@ def suffix_repeats(opened: DataFrame, cuts: np.ndarray, length: int) -> DataFram
         bucket, rows = None, []
         for b in batches:
             for r in b.to_pylist():
+                if r["task"] < 0:
+                    yield pa.RecordBatch.from_arrays([pa.array(r["ids"], pa.int64()), pa.array(r["hs"], pa.int64()), pa.array([r["places"]], pa.binary())], names=["doc_id", "h", "places"])
+                    continue
                 if r["bucket"] != bucket:
                     yield from _answers(rows)
                     bucket, rows = r["bucket"], []
                 rows.append(r)
         yield from _answers(rows)
 
-    packed = written(opened.select("doc_id", "h", "text", "open").mapInArrow(ship, PACKED), "suffixes")
-    here = packed.where("bucket < 0").select(F.col("ids")[0].alias("doc_id"), F.col("hs")[0].alias("h"), "places")
-    dealt = packed.where("bucket >= 0").repartition(n_buckets, "bucket").sortWithinPartitions("bucket")
-    return here.unionByName(dealt.mapInArrow(compare, FOUND))
+    packed = opened.select("doc_id", "h", "text", "open").mapInArrow(ship, PACKED)
+    return packed.repartition(n_buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, FOUND)
 
 
 def _answers(rows: list[dict]) -> Iterator[pa.RecordBatch]:
