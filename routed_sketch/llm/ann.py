@@ -29,7 +29,7 @@ EVERY = 20  # queries: ids divisible by this
 SAMPLE_ROWS = 6000  # vectors read to learn rotations and radius
 ROTATIONS = 2
 ROUNDS = 30
-SHARE = 0.985  # of true neighbours in the sample that the radius holds
+SHARE = 0.97  # of true neighbours in the sample that the radius holds
 BLOCK_ROWS = 8192
 QUERY_ROWS = 4096
 
@@ -67,36 +67,34 @@ class Coder:
         return np.packbits(bits, axis=1)
 
 
-_DISTANCE = np.bitwise_count(np.arange(256, dtype=np.uint8))
+#: Bytes within each distance of zero.
+_NEAR = [np.flatnonzero(np.bitwise_count(np.arange(256, dtype=np.uint8)) <= d).astype(np.uint8) for d in range(9)]
 
 
 class Tables:
     """One table a substring: rows in order of their value, and where each value starts."""
 
     def __init__(self, codes: np.ndarray):
-        self.codes = codes
-        self.order = np.argsort(codes, axis=0, kind="stable").T.astype(np.int32)
-        self.start = np.stack([np.searchsorted(np.sort(c), np.arange(257)) for c in codes.T])
+        self.n, self.m = codes.shape
+        self.words = np.ascontiguousarray(np.pad(codes, ((0, 0), (0, -self.m % 8)))).view(np.uint64)
+        self.order = np.argsort(codes, axis=0, kind="stable").T.astype(np.int32).ravel()
+        self.start = np.concatenate([np.searchsorted(np.sort(c), np.arange(257)) + j * self.n for j, c in enumerate(codes.T)])
 
     def within(self, code: np.ndarray, radius: int) -> np.ndarray:
         """Rows whose code is within the radius."""
-        m = len(code)
-        reach = radius // m
-        # substrings 0 .. radius % m must be probed to `reach`, the others to one less
-        hit = np.zeros(len(self.codes), bool)
-        for j in range(m):
-            depth = reach if j <= radius % m else reach - 1
-            if depth < 0:
-                continue
-            values = np.flatnonzero(_DISTANCE <= depth).astype(np.uint8) ^ code[j]
-            mark = np.zeros(257, bool)
-            mark[values] = True
-            edge = np.flatnonzero(np.diff(np.concatenate([[False], mark[:256], [False]]).astype(np.int8)))
-            s = self.start[j]
-            for a, b in zip(s[edge[::2]], s[edge[1::2]], strict=True):
-                hit[self.order[j, a:b]] = True
+        reach, extra = divmod(radius, self.m)
+        # substrings 0 .. extra are probed to `reach`, the others to one less: still no code within the radius escapes
+        values = [(_NEAR[min(8, reach if j <= extra else reach - 1)] ^ code[j]).astype(np.int64) + 257 * j for j in range(self.m) if reach or j <= extra]
+        bucket = np.concatenate(values)
+        first = self.start[bucket]
+        lengths = self.start[bucket + 1] - first
+        ends = np.cumsum(lengths)
+        at = np.arange(ends[-1]) + np.repeat(first - ends + lengths, lengths)
+        hit = np.zeros(self.n, bool)
+        hit[self.order[at]] = True
         rows = np.flatnonzero(hit)
-        return rows[np.bitwise_count(self.codes[rows] ^ code).sum(1) <= radius]
+        word = np.pad(code, (0, -self.m % 8)).view(np.uint64)
+        return rows[np.bitwise_count(self.words[rows] ^ word).sum(1) <= radius]
 
 
 def usable(vectors: DataFrame) -> DataFrame:
@@ -143,8 +141,8 @@ def search(vectors: DataFrame, k: int = K, every: int = EVERY) -> DataFrame:
             score = x[near] @ q[i]
             if len(near) > 4 * k:
                 floor = np.partition(score, len(score) - k)[len(score) - k]
-                near, score = near[score >= floor - 1e-9], score[score >= floor - 1e-9]
-            score = (x[near] * q[i]).sum(1)
+                near = near[score >= floor - 1e-9 * abs(floor) - 1e-12]
+            score = (x[near] * q[i]).sum(1)  # in double precision, the same for equal vectors
             best = np.lexsort((ids[near], -score))[:k]
             out.append((np.full(len(best), q_ids[i]), ids[near[best]], score[best]))
         a, b, c = (np.concatenate(z) for z in zip(*out, strict=True))
