@@ -108,13 +108,13 @@ GRID = "T int, layout string"
 
 
 def grid_estimates(counts: DataFrame, cfg: SketchConfig, Ts: list[int], names: tuple[str, ...] = PLAIN) -> DataFrame:
-    """(T, layout, key, true, est) for every T and layout at once, over all keys of counts (key, u, weight).
+    """(T, layout, key, truth, est) for every T and layout at once, over all keys of counts (key, u, weight).
 
     u stands for the place in the stream: the sub-stream of a row is u modulo T. One plan: the grid is a small table.
     """
     spark = counts.sparkSession
     grid = F.broadcast(spark.createDataFrame([(t, n) for t in Ts for n in names], GRID))
-    truth = counts.groupBy("key").agg(F.sum("weight").alias("true"))
+    truth = counts.groupBy("key").agg(F.sum("weight").alias("truth"))
     T, key = F.col("T"), F.col("key")
     grp = F.when(F.col("layout") == "owner", F.pmod(key, T)).when(F.col("layout") == "local", F.pmod(F.col("u"), T)).otherwise(F.lit(0)).cast("int")
     width = F.when(F.col("layout") == "shared", T).otherwise(F.lit(1)).cast("long")
@@ -124,11 +124,11 @@ def grid_estimates(counts: DataFrame, cfg: SketchConfig, Ts: list[int], names: t
     # a map from cell to count would be searched in sequence; a dense array is looked up in one step
     one = F.struct("c", "cnt")
     sizes = spark.createDataFrame([(t, n, g, cfg.cells * (t if n == "shared" else 1)) for t in Ts for n in names for g in range(t if n in ("owner", "local") else 1)], GRID + ", grp int, size int")
-    zero = sizes.select("T", "layout", "grp", F.explode(F.sequence(F.lit(0), F.col("size") - 1)).cast("long").alias("c"), F.lit(0).cast("long").alias("cnt"))
+    zero = sizes.select("T", "layout", "grp", F.explode(F.sequence(F.lit(0).cast("long"), F.col("size").cast("long") - 1)).alias("c"), F.lit(0).cast("long").alias("cnt"))
     arrays = cells.unionByName(zero).groupBy("T", "layout", "grp", "c").agg(F.sum("cnt").alias("cnt"))
     arrays = arrays.groupBy("T", "layout", "grp").agg(F.transform(F.sort_array(F.collect_list(one)), lambda x: x["cnt"]).alias("counters"))
     ask = truth.crossJoin(grid)
     subs = F.when(F.col("layout") == "local", F.sequence(F.lit(0), T - 1)).otherwise(F.array(F.when(F.col("layout") == "owner", F.pmod(key, T)).otherwise(F.lit(0)).cast("int")))
     ask = ask.withColumn("grp", F.explode(subs)).join(F.broadcast(arrays), ["T", "layout", "grp"])
     look = [F.element_at("counters", (a + 1).cast("int")) for a in at]
-    return ask.withColumn("one", F.least(*look)).groupBy("T", "layout", "key", "true").agg(F.sum("one").alias("est"))
+    return ask.withColumn("one", F.least(*look)).groupBy("T", "layout", "key", "truth").agg(F.sum("one").alias("est"))
