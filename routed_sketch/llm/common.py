@@ -47,6 +47,26 @@ def parallelism(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+# ---------------------------------------------------------------- joins with very common keys
+HOT_SHARE = 1000  # a key with one in so many rows is common; there can't be more such keys than this
+HOT_ROWS = 2000  # and it has this many rows at least
+
+
+def skew_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
+    """left joined with right, whose keys are unique, where a few keys may hold most rows of left.
+
+    The common keys, at most HOT_SHARE of them, are joined by broadcast, so their rows never meet in one task.
+    """
+    n = left.count()
+    hot = left.groupBy(*on).count().where(F.col("count") >= max(n // HOT_SHARE + 1, HOT_ROWS)).select(*on)
+    keys = hot.collect()
+    if not keys:
+        return left.join(right, on, how)
+    hot = F.broadcast(left.sparkSession.createDataFrame(keys, hot.schema))
+    common = left.join(hot, on, "left_semi").join(F.broadcast(right.join(hot, on, "left_semi")), on, how)
+    return common.unionByName(left.join(hot, on, "left_anti").join(right, on, how))
+
+
 # ---------------------------------------------------------------- filters of a fixed size
 BITS = 1 << 25
 

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, Words, bit_filter, bit_mask, bit_place, gram_hash, is_word_table, mix, pieces, written
+from .common import U64, Words, bit_filter, bit_mask, bit_place, gram_hash, is_word_table, mix, pieces, skew_join, written
 
 SHINGLE = 5
 NUM, DEN = 75, 100  # similar: DEN * intersection >= NUM * union
@@ -385,10 +385,10 @@ def similar(docs: DataFrame) -> DataFrame:
     more = star_links(base, nodes, pairs, labels)
     if more is not None and not more.isEmpty():
         labels = components(checked.where("linked").select("a", "b").union(more))
-    named = rows.where("n > 0").join(labels, "node", "left").select("doc_id", "h", "n", F.coalesce("label", "node").alias("label"))
+    named = skew_join(rows.where("n > 0"), labels, ["node"], "left").select("doc_id", "h", "n", F.coalesce("label", "node").alias("label"))
     smallest = named.groupBy("label").agg(F.min(F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))).alias("component_id"))
     real = F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id")
-    linked = named.join(smallest, "label").select(real, F.col("n").alias("n_shingles"), "component_id")
+    linked = skew_join(written(named, "named"), smallest, ["label"]).select(real, F.col("n").alias("n_shingles"), "component_id")
     return linked.unionByName(rows.where("n = 0").select(real, F.col("n").alias("n_shingles"), real.alias("component_id")))
 
 

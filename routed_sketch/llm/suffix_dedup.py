@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BYTE_CODE, U64, bit_filter, bit_mask, bit_place, byte_view, mix, pieces, powers, written
+from .common import BYTE_CODE, U64, bit_filter, bit_mask, bit_place, byte_view, mix, pieces, powers, skew_join, written
 
 LENGTH = 400
 GRAM = 32  # bytes of an anchor's hash
@@ -128,9 +128,10 @@ def settle(rows: DataFrame) -> DataFrame:
     rows = written(rows.withColumn("p", bit_place("core")).mapInArrow(likely, RUNS), "likely")
     here = F.struct("doc_id", "h", "first")
     hulls = written(rows.groupBy("core", "hull").agg(F.count(F.lit(1)).alias("n"), F.min(here).alias("shown")), "hulls")
-    cores = hulls.groupBy("core").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("kinds")).where("n > 1").select("core", "kinds")
-    # joins with unique keys on one side: Spark can split a common core over several tasks
-    kept = rows.join(cores, "core").join(hulls.where("n > 1").select("core", "hull", "shown"), ["core", "hull"], "left")
+    cores = written(hulls.groupBy("core").agg(F.sum("n").alias("all"), F.count(F.lit(1)).alias("kinds")).where("all > 1").select("core", "kinds"), "cores")
+    shown = F.when(F.col("n") > 1, F.col("shown")).alias("shown")
+    info = written(skew_join(hulls, cores, ["core"]).select("core", "hull", shown, "kinds"), "info")
+    kept = skew_join(rows, info, ["core", "hull"])
     kind = F.when(F.col("shown").isNull(), OPEN).when((F.col("kinds") > 1) & (F.col("shown") == here), SHOWN).otherwise(SETTLED)
     return kept.groupBy("doc_id", "h").agg(F.collect_list(F.struct("first", "last", kind.alias("kind"))).alias("runs"))
 

@@ -25,7 +25,7 @@ import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import new_path, pieces, written
+from .common import new_path, pieces, skew_join, written
 
 GAP = 64 << 10  # ranges at most this far apart are one read
 READ = 4 << 20  # bytes of one read at most, unless a record is longer
@@ -90,8 +90,8 @@ def write(pages: DataFrame, min_payload: int = MIN_PAYLOAD) -> DataFrame:
     fs, local = file_system(folder)
     fs.create_dir(local, recursive=True)
     rows = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html")).withColumn("sha", F.sha1(F.encode("html", "utf-8"))).withColumn("size", F.octet_length("html").cast("long"))
-    first = rows.groupBy("sha").agg(F.max("page_id").alias("kept"))
-    rows = rows.join(first, "sha")
+    first = written(rows.groupBy("sha").agg(F.max("page_id").alias("kept")), "payloads")
+    rows = skew_join(rows, first, ["sha"])
     refers = F.when((F.col("size") >= min_payload) & ~F.col("page_id").eqNullSafe(F.col("kept")), F.col("kept"))
     rows = rows.select("page_id", "url", F.when(refers.isNull(), F.col("html")).alias("html"), "sha", "size", refers.alias("refers_to"))
 

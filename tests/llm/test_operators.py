@@ -330,3 +330,19 @@ def test_empty(spark):
     assert decontam.decontaminate(some, bench).where("n_hit = 0").count() == 2
     assert {r.lang_pred for r in langid.predict_languages(some.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
     assert {r.score for r in quality.classify(some, labels).collect()} == {0.5}
+
+
+# ---------------------------------------------------------------- common keys
+def test_common_keys(spark, monkeypatch):
+    """With almost every key counted as common, the joins still give the same rows."""
+    from routed_sketch.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 2)
+    left = spark.createDataFrame([(i % 3 if i < 30 else i, i) for i in range(40)] + [(None, 99)], "k long, v long")
+    right = spark.createDataFrame([(i, -i) for i in range(0, 40, 2)], "k long, w long")
+    for how in ("inner", "left"):
+        rows = lambda x: sorted(map(repr, x.select("k", "v", "w").collect()))
+        assert rows(common.skew_join(left, right, ["k"], how)) == rows(left.join(right, "k", how))
+    rows = EDGE + [(700 + i, BASE + " " + words(3 + i, i)) for i in range(8)]
+    assert sorted((tuple(r) for r in suffix_dedup.deduplicate(docs_of(spark, rows), 100).collect()), key=repr) == brute_spans(rows, 100)
+    assert sorted((tuple(r) for r in partenum.similar(docs_of(spark, rows)).collect()), key=repr) == brute_components(rows)
