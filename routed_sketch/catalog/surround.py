@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -412,9 +414,6 @@ def _(spark, d):
 @query("udf_point", with_s(_SUPP, f"SELECT key, est FROM {layout_sql('reference', CFG)}"))
 def _(spark, d):
     """A vectorised pandas UDF over dense arrays; the plain expression is the better way."""
-    import numpy as np
-    import pandas as pd
-
     cfg = CFG
 
     @F.pandas_udf("long")
