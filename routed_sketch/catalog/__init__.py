@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import methods, surround, workloads  # noqa: F401  (they register their queries)
+from . import extras, methods, surround, workloads  # noqa: F401  (they register their queries)
 from .base import CATALOG
 
 
