@@ -55,16 +55,18 @@ HOT_ROWS = 2000  # and it has this many rows at least
 def skew_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
     """left joined with right, whose keys are unique, where a few keys may hold most rows of left.
 
-    The common keys, at most HOT_SHARE of them, are joined by broadcast, so their rows never meet in one task.
+    The rows of common keys, at most HOT_SHARE keys, are dealt over all partitions by a salt, and these few rows of
+    right are repeated for each salt. Keys are marked by their hash; that a rare key shares it does no harm.
     """
+    mark = F.xxhash64(*on)
     n = left.count()
-    hot = left.groupBy(*on).count().where(F.col("count") >= max(n // HOT_SHARE + 1, HOT_ROWS)).select(*on)
-    keys = hot.collect()
-    if not keys:
+    hot = [r["m"] for r in left.groupBy(mark.alias("m")).count().where(F.col("count") >= max(n // HOT_SHARE + 1, HOT_ROWS)).collect()]
+    if not hot:
         return left.join(right, on, how)
-    hot = F.broadcast(left.sparkSession.createDataFrame(keys, hot.schema))
-    common = left.join(hot, on, "left_semi").join(F.broadcast(right.join(hot, on, "left_semi")), on, how)
-    return common.unionByName(left.join(hot, on, "left_anti").join(right, on, how))
+    salts = parallelism(left.sparkSession)
+    own = F.when(mark.isin(hot), F.pmod(F.xxhash64(*left.columns), F.lit(salts))).otherwise(0).cast("int")
+    every = F.when(mark.isin(hot), F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))
+    return left.withColumn("_salt", own).join(right.withColumn("_salt", F.explode(every)), [*on, "_salt"], how).drop("_salt")
 
 
 # ---------------------------------------------------------------- filters of a fixed size
