@@ -218,7 +218,8 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
     empty = F.lit(None).cast(found.schema["runs"].dataType).alias("runs")
     rows = docs.select("doc_id", "h", "text", empty, "extra", bit_place("doc_id", "h").alias("p"))
     out = f"{DONE}, extra {extra}"
-    met = rows.mapInArrow(near, f"doc_id long, h long, text string, extra {extra}").join(found, ["doc_id", "h"], "left")
+    # never a broadcast join: it would put near and emit, two Python workers, into one task
+    met = rows.mapInArrow(near, f"doc_id long, h long, text string, extra {extra}").join(found.hint("merge"), ["doc_id", "h"], "left")
     return rows.mapInArrow(far, out).unionByName(met.select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, out))
 
 
