@@ -44,7 +44,7 @@ SLICES = 16
 SMALL = 64  # sets below this size have each shingle as its own partition
 HOT = 2000  # members of one signature in one map task that are combined there
 BUCKET_ROWS = 1_500_000
-FLUSH = 3_000_000
+FLUSH = 1_500_000  # signatures a map task holds before it ships them
 NO_ID = -(2**63)
 WORDS = is_word_table([9, 10, 11, 12, 13, 32])
 
