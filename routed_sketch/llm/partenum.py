@@ -18,7 +18,7 @@ similar is compared exactly. Links are merged into components. A star whose memb
 searched in full, in tiles of two blocks of members, by counting along posting lists; only links that connect
 components leave a tile. So no link between different sets is lost, and no group is expanded into all pairs. A
 signature that is very frequent within one map task is combined there: members hang from a local centre and only that
-one is shipped.
+one is shipped, marked, so that its group is a star however few others meet it.
 
 Defined cases: a text with fewer words than a shingle is one shingle; one without words, or null, has no shingle and
 is alone; rows with a null id take part in comparisons, and their component is the smallest id in it that is not
@@ -152,22 +152,24 @@ def signatures(h: np.ndarray, first: np.ndarray, sketch: np.ndarray) -> tuple[np
     return np.concatenate(all_sig), np.concatenate(all_set)
 
 
-PACKED = "bucket int, high binary, low binary, counts binary, nodes binary, sizes binary, pairs binary"
+PACKED = "bucket int, high binary, low binary, counts binary, nodes binary, sizes binary, centres binary, pairs binary"
 PAIRS = "a long, b long, na int, nb int, star boolean, local boolean"
 FEW = 8  # members of a signature that are paired with each other
 
 
-def grouped(sig: np.ndarray, node: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(nodes, sizes, group of each, members of that group), ordered by signature and node, each node once a signature."""
+def grouped(sig: np.ndarray, node: np.ndarray, size: np.ndarray, centre: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(nodes, sizes, group of each, members of that group, whether it holds a local centre), ordered by signature and
+    node, each node once a signature."""
     order = np.lexsort((node, sig))
     s, v, n = sig[order], node[order], size[order]
-    fresh = np.ones(len(s), bool)
-    fresh[1:] = (s[1:] != s[:-1]) | (v[1:] != v[:-1])
-    s, v, n = s[fresh], v[fresh], n[fresh]
     start = np.ones(len(s), bool)
     start[1:] = s[1:] != s[:-1]
-    group = np.cumsum(start) - 1
-    return v, n, group, np.bincount(group)[group] if len(group) else group
+    fresh = start.copy()
+    fresh[1:] |= v[1:] != v[:-1]
+    every = np.cumsum(start) - 1
+    group = every[fresh]
+    combined = np.bincount(every[centre[order]], minlength=int(start.sum())) > 0
+    return v[fresh], n[fresh], group, np.bincount(group)[group] if len(group) else group, combined[group]
 
 
 def fits(na: np.ndarray, nb: np.ndarray) -> np.ndarray:
@@ -175,11 +177,14 @@ def fits(na: np.ndarray, nb: np.ndarray) -> np.ndarray:
     return (na * DEN >= nb * NUM) & (nb * DEN >= na * NUM)
 
 
-def pairs_of(sig: np.ndarray, node: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(a, b, na, nb, star): pairs of small groups that fit, and the stars of large ones; distinct."""
-    v, n, group, members = grouped(sig, node, size)
+def pairs_of(sig: np.ndarray, node: np.ndarray, size: np.ndarray, centre: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(a, b, na, nb, star): pairs of small groups that fit, and the stars of large ones; distinct.
+
+    A group with a local centre is large whatever is left of it: what hangs from the centre belongs to it too.
+    """
+    v, n, group, members, combined = grouped(sig, node, size, centre)
     out = []
-    small = members <= FEW
+    small = (members <= FEW) & ~combined
     vs, ns, gs = v[small], n[small], group[small]
     for step in range(1, FEW):
         same = np.flatnonzero(gs[step:] == gs[:-step]) if len(gs) > step else np.zeros(0, np.int64)
@@ -208,7 +213,7 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
 
         def flush() -> Iterator[pa.RecordBatch]:
             sig, node, size = (np.concatenate(x) for x in zip(*held, strict=True))
-            out = {k: [] for k in ("bucket", "high", "low", "counts", "nodes", "sizes", "pairs")}
+            out = {k: [] for k in ("bucket", "high", "low", "counts", "nodes", "sizes", "centres", "pairs")}
 
             def put(*values):
                 for k, v in zip(out, values, strict=True):
@@ -218,15 +223,16 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
             sig, node, size = sig[order], node[order], size[order]
             first = np.searchsorted(sig, sig)
             members = np.bincount(first, minlength=len(sig))[first]
+            centre = (members >= HOT) & (first == np.arange(len(sig)))
             hang = np.flatnonzero((members >= HOT) & (first != np.arange(len(sig))))
             if len(hang):
                 stars = np.unique(np.stack([node[first[hang]], node[hang], size[first[hang]], size[hang]]), axis=1)
                 stars = stars[:, stars[0] != stars[1]]
                 for i in range(0, stars.shape[1], 50_000):
-                    put(i // 50_000 % n_buckets, b"", b"", b"", b"", b"", np.ascontiguousarray(stars[:, i : i + 50_000]).tobytes())
+                    put(i // 50_000 % n_buckets, b"", b"", b"", b"", b"", b"", np.ascontiguousarray(stars[:, i : i + 50_000]).tobytes())
                 gone = np.zeros(len(sig), bool)
                 gone[hang] = True
-                sig, node, size = sig[~gone], node[~gone], size[~gone]
+                sig, node, size, centre = sig[~gone], node[~gone], size[~gone], centre[~gone]
             bucket = (sig % U64(n_buckets)).astype(np.int64)
             order = np.lexsort((node, bucket))
             cuts = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
@@ -235,7 +241,7 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
                 if len(i):
                     names, at, counts = np.unique(node[i], return_index=True, return_counts=True)
                     # 48 bits of a signature tell it from the others of its bucket
-                    put(k, (sig[i] >> U64(32)).astype(np.uint32).tobytes(), (sig[i] >> U64(16)).astype(np.uint16).tobytes(), counts.astype(np.uint32).tobytes(), names.tobytes(), size[i][at].astype(np.uint32).tobytes(), b"")
+                    put(k, (sig[i] >> U64(32)).astype(np.uint32).tobytes(), (sig[i] >> U64(16)).astype(np.uint16).tobytes(), counts.astype(np.uint32).tobytes(), names.tobytes(), size[i][at].astype(np.uint32).tobytes(), np.flatnonzero(centre[i]).astype(np.uint32).tobytes(), b"")
             yield pa.RecordBatch.from_arrays([pa.array(v, pa.int32() if k == "bucket" else pa.binary()) for k, v in out.items()], names=list(out))
 
         for part in pieces(batches):
@@ -264,7 +270,9 @@ def candidate_pairs(base: DataFrame, sketch: np.ndarray, total: int) -> DataFram
                     bucket, rows = r["bucket"], []
                 counts = np.frombuffer(r["counts"], np.uint32)
                 sig = (np.frombuffer(r["high"], np.uint32).astype(np.uint64) << U64(16)) | np.frombuffer(r["low"], np.uint16).astype(np.uint64)
-                rows.append((sig, np.repeat(np.frombuffer(r["nodes"], np.int64), counts), np.repeat(np.frombuffer(r["sizes"], np.uint32).astype(np.int64), counts)))
+                centre = np.zeros(len(sig), bool)
+                centre[np.frombuffer(r["centres"], np.uint32)] = True
+                rows.append((sig, np.repeat(np.frombuffer(r["nodes"], np.int64), counts), np.repeat(np.frombuffer(r["sizes"], np.uint32).astype(np.int64), counts), centre))
         yield from _meet(rows)
 
     met = base.mapInArrow(ship, PACKED).repartition(n_buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, PAIRS)
@@ -276,7 +284,7 @@ def _pairs(columns: tuple[np.ndarray, ...]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["a", "b", "na", "nb", "star", "local"])
 
 
-def _meet(rows: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+def _meet(rows: list[tuple[np.ndarray, ...]]) -> Iterator[pa.RecordBatch]:
     if not rows:
         return
     columns = pairs_of(*(np.concatenate(x) for x in zip(*rows, strict=True)))
@@ -402,9 +410,9 @@ def star_links(base: DataFrame, nodes: DataFrame, pairs: DataFrame, labels: Data
     counts the overlap of a set with all others, and only links that connect two components of the tile leave it.
     """
     star = pairs.where("star").select("a", "b")
-    # members of a local centre belong to the star of its centre as well
+    # what hangs from a local centre belongs to every star that holds the centre; such stars have all their members as rows
     local = pairs.where("local").select(F.col("a").alias("m"), "b")
-    through = pairs.select("a", F.col("b").alias("m")).join(local, "m").select("a", "b")
+    through = star.select("a", F.col("b").alias("m")).join(local, "m").select("a", "b")
     member = star.union(through).union(star.select("a", F.col("a").alias("b"))).distinct()
     member = member.join(labels.withColumnRenamed("node", "b"), "b", "left").select("a", "b", F.coalesce("label", "b").alias("label"))
     member = written(member, "members")

@@ -111,6 +111,25 @@ def test_similar(spark, monkeypatch, few, hot, tile):
     assert got == brute_components(rows)
 
 
+@pytest.mark.parametrize(("there", "few"), [(12, 3), (4, 3), (12, 12)])
+def test_similar_beyond_centres(spark, monkeypatch, there, few):
+    """Sets of another task are compared with what hangs from a local centre, where only the centre meets them."""
+
+    def one(h, first, sketch):
+        own = np.flatnonzero(np.diff(first) > 0)
+        return np.zeros(len(own), np.uint64), own
+
+    monkeypatch.setattr(partenum, "HOT", 4)
+    monkeypatch.setattr(partenum, "signatures", one)
+    for seed in (0, 100):
+        here = [(i, words(60, seed + i)) for i in range(there)]
+        away = [(50 + i, words(60, seed + i) + f" tail{i}") for i in range(there - few, there)]
+        docs = spark.createDataFrame(spark.sparkContext.union([docs_of(spark, x).rdd.coalesce(1) for x in (here, away)]), DOCS)
+        assert docs.rdd.getNumPartitions() == 2
+        got = sorted((tuple(r) for r in partenum.similar(docs).collect()), key=repr)
+        assert got == brute_components(here + away)
+
+
 def test_signatures_meet():
     """Any two similar sets share a signature: the guarantee behind the join."""
     rng = np.random.default_rng(1)
