@@ -381,8 +381,11 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
-def similar(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id: the op9 contract."""
+def labelled(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, h, n, label of rows with shingles, equal labels being one component; doc_id, h, n of the other rows).
+
+    A null id is NO_ID here; h is xxhash64 of the text.
+    """
     base = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("h"), F.coalesce("text", F.lit("")).alias("text"))
     rows, sketch = profile(base)
     nodes = rows.where("n > 0").groupBy("node").agg(F.min(F.struct("doc_id", "h")).alias("r"), F.max("n").alias("n")).select("node", "n", "r.doc_id", "r.h")
@@ -394,10 +397,28 @@ def similar(docs: DataFrame) -> DataFrame:
     if more is not None and not more.isEmpty():
         labels = components(checked.where("linked").select("a", "b").union(more))
     named = skew_join(rows.where("n > 0"), labels, ["node"], "left").select("doc_id", "h", "n", F.coalesce("label", "node").alias("label"))
+    return named, rows.where("n = 0").select("doc_id", "h", "n")
+
+
+def similar(docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id: the op9 contract."""
+    named, wordless = labelled(docs)
     smallest = named.groupBy("label").agg(F.min(F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))).alias("component_id"))
     real = F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id")
     linked = skew_join(written(named, "named"), smallest, ["label"]).select(real, F.col("n").alias("n_shingles"), "component_id")
-    return linked.unionByName(rows.where("n = 0").select(real, F.col("n").alias("n_shingles"), real.alias("component_id")))
+    return linked.unionByName(wordless.select(real, F.col("n").alias("n_shingles"), real.alias("component_id")))
+
+
+def representatives(docs: DataFrame) -> DataFrame:
+    """doc_id (NO_ID for null), h, copies: the row that stands for each component, and how many rows are equal to it.
+
+    It is the row of the smallest id that is not null, then of the smallest h. Rows without words are alone, each of
+    them stands: their copies count as 1.
+    """
+    named, wordless = labelled(docs)
+    keys = named.groupBy("label", "doc_id", "h").agg(F.count(F.lit(1)).alias("copies"))
+    first = keys.groupBy("label").agg(F.min(F.struct(F.col("doc_id") == NO_ID, "doc_id", "h", "copies")).alias("r"))
+    return first.select("r.doc_id", "r.h", "r.copies").unionByName(wordless.select("doc_id", "h", F.lit(1).cast("long").alias("copies")).distinct())
 
 
 FITS = f"na * {DEN} >= nb * {NUM} AND nb * {DEN} >= na * {NUM}"

@@ -1,6 +1,9 @@
 """The pipeline's stages take effect, one after the other."""
 
+import re
+
 import corpus_pipeline
+from test_operators import BASE, brute_components, brute_contamination, docs_of, words
 
 
 def test_stages(spark, sf):
@@ -14,3 +17,56 @@ def test_stages(spark, sf):
     kept = {r.doc_id for r in docs.select("doc_id").collect()}
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, sf)
     assert {r.doc_id for r in packed.select("doc_id").distinct().collect()} == kept
+
+
+def grouped_rows(rows):
+    """Indices of rows by component; rows of their own id each, so that the brute force names every row."""
+    groups = {}
+    for i, _, component in brute_components([(i, t) for i, (_, t, _) in enumerate(rows)]):
+        groups.setdefault(component, []).append(i)
+    return groups.values()
+
+
+def without_repeats(texts, length=400):
+    """ASCII texts without what is part of a run of `length` bytes that occurs more than once."""
+    seen = {}
+    for t in texts:
+        for i in range(len(t) - length + 1):
+            seen[t[i : i + length]] = seen.get(t[i : i + length], 0) + 1
+    out = []
+    for t in texts:
+        gone = set()
+        for i in range(len(t) - length + 1):
+            if seen[t[i : i + length]] > 1:
+                gone.update(range(i, i + length))
+        out.append("".join(c for i, c in enumerate(t) if i not in gone))
+    return out
+
+
+def plain_pipeline(rows, items):
+    """(doc_id, text) that are left of rows (doc_id, text, hash of text) before packing."""
+    rows = [r for r in rows if re.search("[a-z]", r[1] or "")]
+    rows = [min((rows[i] for i in g), key=lambda r: (r[0] is None, r[0] or 0, r[2])) for g in grouped_rows(rows)]
+    rows = [(d, t) for (d, _, _), t in zip(rows, without_repeats([t for _, t, _ in rows]), strict=True) if t.strip(" ")]
+    marked = [(i, t) for i, (_, t) in enumerate(rows)]
+    clean = {r[0] for r in brute_contamination(marked, items) if not r[-1]}
+    return sorted((rows[i] for i in clean), key=repr)
+
+
+def test_against_plain_python(spark, tmp_path, monkeypatch):
+    """Copies, repeated rows, equal ids, null ids, shared passages, benchmark windows and rows without letters."""
+    passage, window = words(90, 900), words(14, 901)
+    rows = [(1, BASE), (1, BASE), (1, BASE), (2, BASE + " more"), (3, BASE)]  # repeated rows, a near copy, a copy
+    rows += [(4, words(120, 4)), (4, words(120, 5)), (4, words(120, 4) + " end")]  # one id, several texts
+    rows += [(None, words(150, 6)), (None, words(150, 7)), (None, words(150, 7)), (None, words(20, 8))]
+    rows += [(None, words(130, 9)), (9, words(130, 9) + " other")]  # the row with an id stands
+    rows += [(10, words(100, 10) + " " + passage + " " + words(100, 11)), (11, words(150, 12) + " " + passage), (None, passage + " " + words(200, 13))]
+    rows += [(20, words(60, 20) + " " + window), (None, window + " " + words(60, 21)), (20, words(60, 22)), (22, words(60, 23))]
+    rows += [(30, "123 ..."), (30, words(40, 30)), (None, "456"), (31, None), (32, "")]
+    items = [(1, window), (2, words(12, 902))]
+    docs_of(spark, rows).select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    hashed = [tuple(r) for r in spark.read.parquet(f"{tmp_path}/documents.parquet").selectExpr("doc_id", "text", "xxhash64(text)").collect()]
+    monkeypatch.setattr(corpus_pipeline, "STAGES", [*corpus_pipeline.STAGES[:-1], ("rows", lambda s, docs, d: docs)])
+    got = sorted((tuple(r) for r in corpus_pipeline.run(spark, str(tmp_path)).select("doc_id", "text").collect()), key=repr)
+    assert got == plain_pipeline(hashed, items)
