@@ -1,7 +1,8 @@
 """License scans by sentence rules, in DataFrame functions only.
 
-A text is split into sentences at line ends and after . ! or ?; each is normalised (lower case, runs of other
-characters than a-z and 0-9 as one space) and looked up in a fixed map to licence-sentence identifiers. A rule is
+A text is split into sentences after . ! or ?, after a colon at a line end and at blank lines; each is normalised
+(lower case, runs of other characters than a-z and 0-9 as one space) and looked up in a fixed map to licence-sentence
+identifiers. So a sentence may be wrapped; if it is not known as a whole, its lines are looked up one by one. A rule is
 an ordered sequence of identifiers; it matches where its identifiers follow each other in the sequence of the
 sentences the map knows. A document can match several rules.
 
@@ -63,26 +64,42 @@ RULES = [
     ("MIT", [51]),
     ("all-rights-reserved", [60]),
 ]
+# Sentences of the notices in their usual layout that the line-wise table above (and the SQL, which reads
+# lines only) does not hold; the Apache address stands in a paragraph of its own.
+_APACHE_URL = "www apache org licenses license 2 0"
+WRAPPED = {
+    "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions": [11],
+    "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license": [1, 2],
+    "you may obtain a copy of the license at https " + _APACHE_URL: [3],
+    "you may obtain a copy of the license at": [4],
+    "http " + _APACHE_URL: [5],
+    "https " + _APACHE_URL: [5],
+}
+WRAPPED_RULES = [("Apache-2.0-notice", [1, 2, 4, 5])]
+KNOWN = {k: [v] for k, v in SENTENCES.items()} | WRAPPED
 
 
 def sentences(text: Column) -> Column:
-    """Normalised sentences of a text, in order."""
-    lines = F.regexp_replace(text, r"([.!?])[ \t\r]+", "$1\n")
-    plain = F.regexp_replace(F.translate(lines, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[^a-z0-9\n]+", " ")
-    return F.transform(F.split(plain, "\n"), lambda s: F.trim(s))
+    """Sentences of a text, in order, normalised but for their line ends."""
+    marked = F.regexp_replace(F.translate(text, "\1", " "), r"[.!?][ \t\r\n]+|:[ \t\r]*\n|\n[^A-Za-z0-9\n]*\n", "\1")
+    plain = F.regexp_replace(F.translate(marked, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[^a-z0-9\n\x01]+", " ")
+    return F.split(plain, "\1")
 
 
 def identifiers(text: Column) -> Column:
     """Identifiers of the known sentences, in order."""
-    table = F.create_map(*chain.from_iterable((F.lit(k), F.lit(v)) for k, v in SENTENCES.items()))
-    return F.filter(F.transform(F.filter(sentences(text), lambda s: s.isin(*SENTENCES)), lambda s: table[s]), lambda i: i.isNotNull())
+    table = F.create_map(*chain.from_iterable((F.lit(k), F.array(*map(F.lit, v))) for k, v in KNOWN.items()))
+    known = lambda parts: F.flatten(F.transform(F.filter(parts, lambda s: s.isin(*KNOWN)), lambda s: table[s]))
+    whole = lambda s: F.trim(F.regexp_replace(s, "[ \n]+", " "))
+    lines = lambda s: F.transform(F.split(s, "\n"), lambda x: F.trim(x))
+    return F.flatten(F.transform(sentences(text), lambda s: F.when(whole(s).isin(*KNOWN), known(F.array(whole(s)))).otherwise(known(lines(s)))))
 
 
 def scan(docs: DataFrame) -> DataFrame:
     """The op7 result: doc_id, n_sentences (known ones), licenses (sorted, comma-joined), licensed."""
     ids = docs.select("doc_id", F.coalesce(identifiers(F.col("text")), F.array().cast("array<int>")).alias("ids"))
     line = F.concat(F.lit(" "), F.array_join(F.col("ids").cast("array<string>"), " "), F.lit(" "))
-    rules = [F.when(line.contains(" " + " ".join(map(str, r)) + " "), F.lit(name)) for name, r in RULES]
+    rules = [F.when(line.contains(" " + " ".join(map(str, r)) + " "), F.lit(name)) for name, r in RULES + WRAPPED_RULES]
     return ids.select(
         "doc_id",
         F.size("ids").cast("long").alias("n_sentences"),
@@ -91,7 +108,7 @@ def scan(docs: DataFrame) -> DataFrame:
 
 
 def scan_sql() -> str:
-    """DuckDB SQL for scan()."""
+    """DuckDB SQL for scan() where every known sentence stands on one line."""
     known = ", ".join(f"('{k}', {v})" for k, v in SENTENCES.items())
     rules = ", ".join(f"('{name}', ' {' '.join(map(str, r))} ')" for name, r in RULES)
     return f"""

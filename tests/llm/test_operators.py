@@ -265,6 +265,58 @@ def test_licenses(spark):
     assert got == ["Apache-2.0", "", "MIT,all-rights-reserved", "CC-BY-NC-4.0", "", ""]
 
 
+MIT = """MIT License
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+"""
+GPL = """# This program is free software: you can redistribute it and/or modify
+# it under the terms of the GNU General Public License as published by
+# the Free Software Foundation, either version 3 of the License, or
+# (at your option) any later version.
+#
+# This program is distributed in the hope that it will be useful,
+# but WITHOUT ANY WARRANTY; without even the implied warranty of
+# MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+# GNU General Public License for more details.
+"""
+BSD = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+2. Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution.
+"""
+BSD3 = """
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission.
+"""
+APACHE = """Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law"""
+
+
+def test_wrapped_licenses(spark):
+    narrow = APACHE.replace('");\nyou may not use this', '"); you may not use\nthis')
+    texts = [MIT, GPL, BSD, BSD + BSD3, APACHE, narrow, MIT.replace("\n", "\r\n"), "Released under\nthe MIT License", "Released under\n\nthe MIT License"]
+    got = [(r.n_sentences, r.licenses) for r in licenses.scan(docs_of(spark, list(enumerate(texts)))).orderBy("doc_id").collect()]
+    both = "Apache-2.0,Apache-2.0-notice"
+    assert got == [(2, "MIT"), (2, "GPL-3.0-or-later"), (3, "BSD-2-Clause"), (4, "BSD-2-Clause,BSD-3-Clause"), (4, both), (4, both), (2, "MIT"), (1, "MIT"), (0, "")]
+
+
 # ---------------------------------------------------------------- op2
 PAGE = """<html><head><title>T</title><script>x = "<p>no</p>"</script></head><body><nav><a href=x>Home</a></nav><div class="ad">Buy now, buy here</div>
 <article><h1>The  title &amp; more</h1><p>First <b>bold</b>
