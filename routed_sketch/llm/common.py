@@ -21,11 +21,12 @@ CHUNK_BYTES = 1 << 20
 
 # ---------------------------------------------------------------- written tables
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or one of our own where it is unset."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = spark.sparkContext.getCheckpointDir()
+    """The folder all executors share: spark.checkpoint.dir. Only a local master may do without the setting."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError(f"spark.checkpoint.dir is not set: executors of {master} need a shared folder for intermediate tables")
         found = "file://" + tempfile.mkdtemp(prefix="corpus-shared-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -40,7 +41,17 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = new_path(spark, tag)
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_path = path
+    return out
+
+
+def drop(*tables: DataFrame) -> None:
+    """Delete written tables that nothing reads any more."""
+    for t in tables:
+        spark = t.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path(t._written_path)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def parallelism(spark: SparkSession) -> int:
@@ -48,19 +59,19 @@ def parallelism(spark: SparkSession) -> int:
 
 
 # ---------------------------------------------------------------- joins with very common keys
-HOT_SHARE = 1000  # a key with one in so many rows is common; there can't be more such keys than this
-HOT_ROWS = 2000  # and it has this many rows at least
+HOT_KEYS = 1000  # keys dealt by a salt at most, the most common ones
+HOT_ROWS = 2000  # rows that make a key common
 
 
 def skew_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
     """left joined with right, whose keys are unique, where a few keys may hold most rows of left.
 
-    The rows of common keys, at most HOT_SHARE keys, are dealt over all partitions by a salt, and these few rows of
-    right are repeated for each salt. Keys are marked by their hash; that a rare key shares it does no harm.
+    The rows of the most common keys are dealt over all partitions by a salt, and these few rows of right are repeated
+    for each salt. Keys are marked by their hash; that a rare key shares it does no harm. A key with one in HOT_KEYS of
+    the rows is always among the HOT_KEYS most common ones.
     """
     mark = F.xxhash64(*on)
-    n = left.count()
-    hot = [r["m"] for r in left.groupBy(mark.alias("m")).count().where(F.col("count") >= max(n // HOT_SHARE + 1, HOT_ROWS)).collect()]
+    hot = [r["m"] for r in left.groupBy(mark.alias("m")).count().where(F.col("count") >= HOT_ROWS).orderBy(F.desc("count"), "m").limit(HOT_KEYS).collect()]
     if not hot:
         return left.join(right, on, how)
     salts = parallelism(left.sparkSession)
@@ -69,26 +80,40 @@ def skew_join(left: DataFrame, right: DataFrame, on: list[str], how: str = "inne
     return left.withColumn("_salt", own).join(right.withColumn("_salt", F.explode(every)), [*on, "_salt"], how).drop("_salt")
 
 
-# ---------------------------------------------------------------- filters of a fixed size
-BITS = 1 << 25
+# ---------------------------------------------------------------- filters sized by their keys
+LEAST_BITS, MOST_BITS = 1 << 20, 1 << 27
 
 
-def bit_place(*columns: str) -> Column:
-    """Place of a row's key in a filter of BITS bits; the bitmap functions number from 1."""
-    return F.pmod(F.xxhash64(*columns), F.lit(BITS)) + 1
-
-
-def bit_filter(wanted: DataFrame, *columns: str) -> np.ndarray:
-    """BITS bits, those of the keys set. A filter only saves work: what passes it is joined exactly afterwards."""
-    found = wanted.select(bit_place(*columns).alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bits"))
-    out = np.zeros(BITS // 8, np.uint8)
-    for r in found.collect():  # BITS / 32768 rows of 4 KB at most
-        own = np.frombuffer(bytes(r["bits"]), np.uint8)
-        out[(r["part"] - 1) * 4096 : (r["part"] - 1) * 4096 + len(own)] = own
-    return out
+class KeyFilter:
+    """A bitmap over keys, 16 bits a key and at most MOST_BITS (16 MB), that lets executors pass over most other rows.
 
+    It only saves work: what passes is joined exactly afterwards. With so many keys that a quarter of the bits would be
+    set, there is no bitmap and every row passes on to the join.
+    """
 
-def bit_mask(bits: np.ndarray, places: pa.Array) -> np.ndarray:
+    def __init__(self, wanted: DataFrame, *columns: str):
+        n = wanted.count()
+        self.columns = columns
+        self.n_bits = min(MOST_BITS, max(LEAST_BITS, 1 << (16 * n).bit_length()))
+        self.bits = None if 4 * n > self.n_bits else self._bits(wanted)
+
+    def place(self) -> Column:
+        """Place of a row's key; the bitmap functions number from 1."""
+        return F.pmod(F.xxhash64(*self.columns), F.lit(self.n_bits)) + 1
+
+    def _bits(self, wanted: DataFrame) -> np.ndarray:
+        found = wanted.select(self.place().alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bits"))
+        out = np.zeros(self.n_bits // 8, np.uint8)
+        for r in found.collect():  # n_bits / 32768 rows of 4 KB at most
+            own = np.frombuffer(bytes(r["bits"]), np.uint8)
+            out[(r["part"] - 1) * 4096 : (r["part"] - 1) * 4096 + len(own)] = own
+        return out
+
+
+def bit_mask(bits: np.ndarray | None, places: pa.Array) -> np.ndarray:
+    """Which places are set; without a bitmap, all."""
+    if bits is None:
+        return np.ones(len(places), bool)
     at = places.to_numpy(zero_copy_only=False) - 1
     return (bits[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1
 

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, Words, bit_filter, bit_mask, bit_place, gram_hash, is_word_table, mix, pieces, skew_join, written
+from .common import U64, KeyFilter, Words, bit_mask, gram_hash, is_word_table, mix, pieces, skew_join, written
 
 SHINGLE = 5
 NUM, DEN = 75, 100  # similar: DEN * intersection >= NUM * union
@@ -316,10 +316,11 @@ def overlap(p: np.ndarray, q: np.ndarray) -> int:
 def sets_for(base: DataFrame, wanted: DataFrame, exact: bool) -> DataFrame:
     """node, shingles of the wanted (doc_id, h, node): sorted 64-bit hashes if exact, else fingerprints.
 
-    A bitmap of fixed size over the ids lets the executors pass over most other texts; the join decides.
+    A bitmap over the ids lets the executors pass over most other texts; the join decides.
     """
     spark = base.sparkSession
-    shared = spark.sparkContext.broadcast(bit_filter(wanted, "doc_id", "h"))
+    known = KeyFilter(wanted, "doc_id", "h")
+    shared = spark.sparkContext.broadcast(known.bits)
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -330,7 +331,7 @@ def sets_for(base: DataFrame, wanted: DataFrame, exact: bool) -> DataFrame:
                 blobs = [(x if exact else fingerprints(x)).tobytes() for x in own]  # the item size follows from n
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(node), pa.array(np.diff(first).astype(np.int32)), pa.array(blobs, pa.binary())], names=["doc_id", "h", "node", "n", "shingles"])
 
-    rows = base.select("doc_id", "h", "text", bit_place("doc_id", "h").alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
+    rows = base.select("doc_id", "h", "text", known.place().alias("p")).mapInArrow(emit, "doc_id long, h long, node long, n int, shingles binary")
     return rows.join(wanted, ["doc_id", "h", "node"], "left_semi").select("node", "n", "shingles")
 
 

@@ -42,8 +42,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeated passages leave the texts, in whole characters; a document of which only white space is left goes."""
-    out = suffix_dedup.repeated_spans(docs, extra=("lang", "source"), keep_text=True)
+    """Passages of WORD_LENGTH words that also start elsewhere leave the texts; a document of which only white space is left goes."""
+    out = suffix_dedup.repeated_spans(docs, suffix_dedup.WORD_LENGTH, words=True, extra=("lang", "source"), keep_text=True)
     text = F.decode("kept", "utf-8")
     return out.select("doc_id", text.alias("text"), "lang", "source", F.length(text).cast("long").alias("n_chars")).where(F.trim("text") != "")
 

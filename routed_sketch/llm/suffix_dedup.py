@@ -1,26 +1,32 @@
-"""Removal of repeated byte strings by a distributed, sparse suffix sort.
+"""Removal of repeated strings by a distributed, sparse suffix sort, over bytes or over words.
 
-A byte goes if it lies in a string of LENGTH bytes that starts at another place of the corpus too. Shipping every
-suffix costs LENGTH times the corpus, so suffixes are sorted only where that is needed:
+A unit (byte or word) goes if it lies in a string of `length` units that starts at another place of the corpus too.
+Shipping every suffix costs `length` times the corpus, so suffixes are sorted only where that is needed:
 
-1. Anchors. Every window of LENGTH bytes has an anchor, the place of the smallest 32-byte hash in its middle; equal
+1. Anchors. Every window of `length` units has an anchor, the place of the smallest gram hash in its middle; equal
    windows have equal anchors at equal offsets. Successive windows with one anchor form a run. All windows of a run
-   contain the same core (a fixed stretch around the anchor) and lie in one hull (all bytes of the run). A core
+   contain the same core (a fixed stretch around the anchor) and lie in one hull (all units of the run). A core
    that occurs once rules its run out; a hull that occurs twice settles it: every window repeats. Both are counted
    by aggregation with map-side combining, and joined back, where skewed keys can be split.
-2. Suffixes. Only the windows of runs with a repeated core and a unique hull are left: those near the ends of a
-   repeated passage. Their suffixes, named by a 64-bit hash of LENGTH bytes, are range-partitioned by leading bytes
-   (then by name, so that no common lead fills a bucket) at splitters taken from a sample, sorted inside the bucket
-   by lead, then name, and compared with their neighbours. Equal suffixes never lie on two sides of a splitter, so
-   no comparison across buckets is left open. A map task ships each suffix once, however often it holds it.
-3. Marked windows are joined with their documents, once for all texts and once more for those of step 2.
-
-Defined cases: a null text is empty; texts shorter than LENGTH lose nothing; each input row gives one output row,
+2. Suffixes. Only runs with a repeated core and a unique hull are left: those near the ends of a repeated passage. Each
+   ships once, as the suffix that starts at its core, with what stands before the core: its real symbols. They are
+   range-partitioned by core and following symbols (then by preceding ones, so that no common passage fills a bucket) at splitters
+   taken from a sample. A bucket is sorted by multikey quicksort, once by what follows the core and once by what precedes it;
+   two windows are equal where the common stretches with their neighbours in both orders are long enough.
+3. Boundaries. Windows that could go on across a splitter (their part after the core is shared with it) are named by a
+   hash, once a bucket, and the names of all buckets are compared.
+4. Marked windows are joined with their documents.
+
+Words are runs of bytes other than ASCII white space, with A-Z taken as a-z; a run of such words goes with the
+white space between them.
+
+Defined cases: a null text is empty; texts shorter than the length lose nothing; each input row gives one output row,
 repeated rows and repeated ids included (rows are told apart by id and text).
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 from collections.abc import Iterator
 
@@ -29,23 +35,38 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BYTE_CODE, U64, bit_filter, bit_mask, bit_place, byte_view, mix, pieces, powers, skew_join, written
+from .common import BYTE_CODE, U64, KeyFilter, Words, bit_mask, byte_view, drop, is_word_table, mix, pieces, powers, skew_join, written
 
-LENGTH = 400
-GRAM = 32  # bytes of an anchor's hash
-BUCKET_ROWS = 1_000_000  # suffixes of a bucket
-SAMPLE_LEADS = 50_000  # leads read for the splitters
+LENGTH = 400  # bytes
+WORD_LENGTH = 50  # words
+GRAM = 32  # units of an anchor's hash
+BUCKET_RUNS = 20_000  # open runs of a bucket
+MOST_BUCKETS = 20_000  # splitters are sent to all executors
+SAMPLE_KEYS = 10_000  # keys read for the splitters
+CHUNK_RUNS = 20_000  # open runs that are sorted at a time, unless one core has more
 LEFT_OUT = -(2**63)  # stands for a null id in joins
+NOT_WHITE = is_word_table([9, 10, 11, 12, 13, 32])
 
 
-class Sums:
-    """Hashes of any stretch of a piece in constant time, by prefix sums of a polynomial modulo 2**64."""
+class Units:
+    """The symbols of a piece of texts, and hashes of any stretch of them by prefix sums of a polynomial modulo 2**64.
 
-    def __init__(self, raw: np.ndarray):
-        n = len(raw)
-        up, self.down = powers(n + 1)
-        self.total = np.zeros(n + 1, np.uint64)
-        np.cumsum(BYTE_CODE[raw] * up[:n], out=self.total[1:])
+    off[d] .. off[d + 1] are the symbols of text d.
+    """
+
+    def __init__(self, column: pa.Array, words: bool):
+        self.words = words
+        if words:
+            w = Words(column, NOT_WHITE)
+            self.raw, self.at, self.symbol, self.off, self.start, self.end = w.raw, w.offsets, w.hash, w.first, w.start, w.end
+            code = w.hash
+        else:
+            self.raw, self.off = byte_view(column)
+            self.at, self.symbol = self.off, self.raw
+            code = BYTE_CODE[self.raw]
+        up, self.down = powers(len(code) + 1)
+        self.total = np.zeros(len(code) + 1, np.uint64)
+        np.cumsum(code * up[: len(code)], out=self.total[1:])
 
     def fixed(self, start: int, stop: int, length: int) -> np.ndarray:
         """Hashes of the stretches of one length that start at start .. stop - 1."""
@@ -54,9 +75,21 @@ class Sums:
     def of(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         return mix((self.total[ends] - self.total[starts]) * self.down[starts] + (ends - starts).astype(np.uint64) * U64(0x9E3779B97F4A7C15))
 
+    def text(self, d: int) -> np.ndarray:
+        return self.raw[self.at[d] : self.at[d + 1]]
+
+    def byte_spans(self, d: int, spans: np.ndarray) -> np.ndarray:
+        """Flattened (start, end) pairs of units of text d as byte places in it."""
+        if not self.words or not len(spans):
+            return spans
+        out = np.empty_like(spans)
+        out[::2] = self.start[self.off[d] + spans[::2]] - self.at[d]
+        out[1::2] = self.end[self.off[d] + spans[1::2] - 1] - self.at[d]
+        return out
+
 
 def shape(length: int) -> tuple[int, int, int]:
-    """(gram bytes, first and last place of an anchor in its window)."""
+    """(gram, first and last place of an anchor in its window)."""
     gram = min(GRAM, max(1, length // 4))
     room = length - gram + 1
     first = room // 6
@@ -75,11 +108,11 @@ def sliding_argmin(h: np.ndarray, width: int) -> np.ndarray:
     return place
 
 
-def runs(sums: Sums, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def runs(units: Units, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(anchor, first window, last window) of each run of the document that lies at begin .. end of the piece."""
     gram, lo, hi = shape(length)
     n = end - begin - length + 1
-    anchor = sliding_argmin(sums.fixed(begin + lo, begin + hi + n, gram), hi - lo + 1) + (begin + lo)
+    anchor = sliding_argmin(units.fixed(begin + lo, begin + hi + n, gram), hi - lo + 1) + (begin + lo)
     change = np.flatnonzero(np.diff(anchor)) + 1
     s = np.concatenate([[0], change])
     return anchor[s].astype(np.int64), s + begin, np.concatenate([change - 1, [n - 1]]) + begin
@@ -88,18 +121,17 @@ def runs(sums: Sums, begin: int, end: int, length: int) -> tuple[np.ndarray, np.
 RUNS = "doc_id long, h long, core long, hull long, first int, last int"
 
 
-def run_rows(docs: DataFrame, length: int) -> DataFrame:
+def run_rows(docs: DataFrame, length: int, words: bool) -> DataFrame:
     """The runs of all documents; places are counted from the start of their document."""
     gram, lo, hi = shape(length)
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
-            raw, off = byte_view(part.column(2))
-            sums = Sums(raw)
-            got = []
+            units = Units(part.column(2), words)
+            off, got = units.off, []
             for d in np.flatnonzero(np.diff(off) >= length).tolist():
-                anchor, s, e = runs(sums, int(off[d]), int(off[d + 1]), length)
-                core, hull = sums.of(anchor - lo, anchor - hi + length), sums.of(s, e + length)
+                anchor, s, e = runs(units, int(off[d]), int(off[d + 1]), length)
+                core, hull = units.of(anchor - lo, anchor - hi + length), units.of(s, e + length)
                 got.append((np.full(len(s), d), core, hull, s - off[d], e - off[d]))
             if got:
                 d, core, hull, s, e = (np.concatenate(x) for x in zip(*got, strict=True))
@@ -115,9 +147,10 @@ def run_rows(docs: DataFrame, length: int) -> DataFrame:
 def settle(rows: DataFrame) -> DataFrame:
     """Per document with repeated cores: its runs as (first, last, kind); OPEN, SETTLED, or SHOWN, the one settled
     run of its hull whose suffixes stand for the others where the core has further hulls."""
-    rows = written(rows, "runs")
-    cores = written(rows.groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "cores")
-    shared = rows.sparkSession.sparkContext.broadcast(bit_filter(cores, "core"))
+    every = written(rows, "runs")
+    twice = written(every.groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "cores")
+    known = KeyFilter(twice, "core")
+    shared = rows.sparkSession.sparkContext.broadcast(known.bits)
 
     def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -125,7 +158,8 @@ def settle(rows: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays(b.columns[:6], names=b.schema.names[:6])
 
     # most runs go here, before anything wide is shuffled; the joins below decide
-    rows = written(rows.withColumn("p", bit_place("core")).mapInArrow(likely, RUNS), "likely")
+    rows = written(every.withColumn("p", known.place()).mapInArrow(likely, RUNS), "likely")
+    drop(every, twice)
     here = F.struct("doc_id", "h", "first")
     hulls = written(rows.groupBy("core", "hull").agg(F.count(F.lit(1)).alias("n"), F.min(here).alias("shown")), "hulls")
     cores = written(hulls.groupBy("core").agg(F.sum("n").alias("all"), F.count(F.lit(1)).alias("kinds")).where("all > 1").select("core", "kinds"), "cores")
@@ -133,7 +167,9 @@ def settle(rows: DataFrame) -> DataFrame:
     info = written(skew_join(hulls, cores, ["core"]).select("core", "hull", shown, "kinds"), "info")
     kept = skew_join(rows, info, ["core", "hull"])
     kind = F.when(F.col("shown").isNull(), OPEN).when((F.col("kinds") > 1) & (F.col("shown") == here), SHOWN).otherwise(SETTLED)
-    return kept.groupBy("doc_id", "h").agg(F.collect_list(F.struct("first", "last", kind.alias("kind"))).alias("runs"))
+    found = written(kept.groupBy("doc_id", "h").agg(F.collect_list(F.struct("first", "last", kind.alias("kind"))).alias("runs")), "found")
+    drop(rows, hulls, cores, info)
+    return found
 
 
 OPEN, SETTLED, SHOWN = 0, 1, 2
@@ -175,13 +211,15 @@ def outcome(raw: np.ndarray, spans: np.ndarray, keep_text: bool) -> tuple[str |
     return hashlib.sha256(without(raw, spans)).hexdigest(), None
 
 
-def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> DataFrame:
-    """All documents: those without open runs are finished, the others keep their text and their open runs.
+def marked(docs: DataFrame, found: DataFrame, length: int, words: bool, keep_text: bool) -> DataFrame:
+    """All documents: those without open runs are finished (spans in bytes), the others keep their text, their open
+    runs and the spans found so far (in units).
 
     Texts that no run was found in are finished where they are read; only the others are shuffled to the join.
     """
     extra = docs.schema["extra"].dataType.simpleString()
-    shared = docs.sparkSession.sparkContext.broadcast(bit_filter(found, "doc_id", "h"))
+    known = KeyFilter(found, "doc_id", "h")
+    shared = docs.sparkSession.sparkContext.broadcast(known.bits)
     columns = ["doc_id", "h", "text", "extra"]
 
     def keep(batches: Iterator[pa.RecordBatch], with_runs: bool) -> Iterator[pa.RecordBatch]:
@@ -199,15 +237,26 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
         for part in pieces(batches):
             raw, off = byte_view(part.column(2))
             spans, opened, texts, shas, kept = [], [], [], [], []
-            for d, own in enumerate(part.column(3).to_pylist()):
-                own = sorted({(r["first"], r["last"], r["kind"]) for r in own or []})
+            found_runs = part.column(3).to_pylist()
+            with_runs = np.array([bool(x) for x in found_runs])
+            units = Units(part.column(2).filter(pa.array(with_runs)), words) if with_runs.any() else None
+            place = np.cumsum(with_runs) - 1
+            for d, own in enumerate(found_runs):
                 text = raw[off[d] : off[d + 1]]
-                sure = np.array([(s, e + length) for s, e, k in own if k != OPEN], np.int64).reshape(-1, 2)
-                spans.append(covered(len(text), sure[:, 0], sure[:, 1]))
-                opened.append(np.array([x for s, e, k in own if k != SETTLED for x in (s, e)], np.int32))
-                later = len(opened[-1]) > 0
+                span, wait = np.zeros(0, np.int32), np.zeros(0, np.int32)
+                if own:
+                    u = int(place[d])
+                    own = sorted({(r["first"], r["last"], r["kind"]) for r in own})
+                    sure = np.array([(s, e + length) for s, e, k in own if k != OPEN], np.int64).reshape(-1, 2)
+                    span = covered(int(units.off[u + 1] - units.off[u]), sure[:, 0], sure[:, 1])
+                    wait = np.array([x for s, e, k in own if k != SETTLED for x in (s, e)], np.int32)
+                    if not len(wait):
+                        span = units.byte_spans(u, span)
+                later = len(wait) > 0
+                spans.append(span)
+                opened.append(wait)
                 texts.append(text.tobytes() if later else None)
-                sha, rest = (None, None) if later else outcome(text, spans[-1], keep_text)
+                sha, rest = (None, None) if later else outcome(text, span, keep_text)
                 shas.append(sha)
                 kept.append(rest)
             yield pa.RecordBatch.from_arrays(
@@ -216,194 +265,294 @@ def marked(docs: DataFrame, found: DataFrame, length: int, keep_text: bool) -> D
             )
 
     empty = F.lit(None).cast(found.schema["runs"].dataType).alias("runs")
-    rows = docs.select("doc_id", "h", "text", empty, "extra", bit_place("doc_id", "h").alias("p"))
+    rows = docs.select("doc_id", "h", "text", empty, "extra", known.place().alias("p"))
     out = f"{DONE}, extra {extra}"
     # never a broadcast join: it would put near and emit, two Python workers, into one task
     met = rows.mapInArrow(near, f"doc_id long, h long, text string, extra {extra}").join(found.hint("merge"), ["doc_id", "h"], "left")
     return rows.mapInArrow(far, out).unionByName(met.select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, out))
 
 
-def finished(opened: DataFrame, places: DataFrame, length: int, keep_text: bool) -> DataFrame:
-    """Documents with open runs, finished by the places that step 2 marked."""
+def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, keep_text: bool) -> DataFrame:
+    """Documents with open runs, finished by the places that the suffix sort marked."""
     extra = opened.schema["extra"].dataType.simpleString()
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
-            raw, off = byte_view(part.column(2))
+            units = Units(part.column(2), words)
             spans, shas, kept = [], [], []
             for d, (old, more) in enumerate(zip(part.column(3).to_pylist(), part.column(4).to_pylist(), strict=True)):
                 at = np.frombuffer(b"".join(more or []), np.int32).astype(np.int64)
                 old = np.array(old, np.int64).reshape(-1, 2)
-                text = raw[off[d] : off[d + 1]]
-                spans.append(covered(len(text), np.concatenate([old[:, 0], at]), np.concatenate([old[:, 1], at + length])))
-                sha, rest = outcome(text, spans[-1], keep_text)
+                n = int(units.off[d + 1] - units.off[d])
+                spans.append(units.byte_spans(d, covered(n, np.concatenate([old[:, 0], at]), np.concatenate([old[:, 1], at + length]))))
+                sha, rest = outcome(units.text(d), spans[-1], keep_text)
                 shas.append(sha)
                 kept.append(rest)
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(off), pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(5)], names=["doc_id", "h", "n_bytes", "spans", "sha", "kept", "extra"])
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(units.at), pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(5)], names=["doc_id", "h", "n_bytes", "spans", "sha", "kept", "extra"])
 
     rows = opened.join(places, ["doc_id", "h"], "left").select("doc_id", "h", "text", "spans", "places", "extra")
     return rows.mapInArrow(emit, f"doc_id long, h long, n_bytes long, spans array<int>, sha string, kept binary, extra {extra}")
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
-    """doc_id, n_bytes, spans (flattened start, end of what goes), sha or kept (see outcome), extra columns."""
+def repeated_spans(docs: DataFrame, length: int = LENGTH, words: bool = False, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
+    """doc_id, n_bytes, spans (flattened start, end of the bytes that go), sha or kept (see outcome), extra columns.
+
+    length counts bytes, or words with `words`.
+    """
     base = docs.select(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("doc_id"), F.xxhash64("text").alias("h"), F.coalesce("text", F.lit("")).alias("text"), F.struct(*extra or [F.lit(0).alias("none")]).alias("extra"))
-    found = written(settle(run_rows(base.select("doc_id", "h", "text"), length)), "found")
-    done = written(marked(base, found, length, keep_text), "marked")
+    found = settle(run_rows(base.select("doc_id", "h", "text"), length, words))
+    done = written(marked(base, found, length, words, keep_text), "marked")
+    drop(found)
     opened = done.where("text IS NOT NULL")
-    cuts = splitters(opened, length)
-    places = suffix_repeats(opened, cuts, length).groupBy("doc_id", "h").agg(F.collect_list("places").alias("places"))
-    late = finished(opened, places, length, keep_text)
+    places = suffix_repeats(opened, length, words).groupBy("doc_id", "h").agg(F.collect_list("places").alias("places"))
+    late = finished(opened, places, length, words, keep_text)
     out = done.where("text IS NULL").select(late.columns).unionByName(late)
     return out.select(F.when(F.col("doc_id") != LEFT_OUT, F.col("doc_id")).alias("doc_id"), "n_bytes", "spans", "sha", "kept", *[F.col(f"extra.{c}").alias(c) for c in extra])
 
 
-def deduplicate(docs: DataFrame, length: int = LENGTH) -> DataFrame:
+def deduplicate(docs: DataFrame, length: int = LENGTH, words: bool = False) -> DataFrame:
     """The op8 contract: doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
     gone = F.expr("aggregate(sequence(0, cast(size(spans) / 2 as int) - 1), 0L, (a, i) -> a + spans[2 * i + 1] - spans[2 * i])")
-    return repeated_spans(docs, length).select("doc_id", "n_bytes", F.when(F.size("spans") > 0, gone).otherwise(F.lit(0).cast("long")).alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
-def _suffixes(raw: np.ndarray, opened: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(sort key, rest of the name, place) of the open windows of one text: four leading bytes, then the name."""
-    sums = Sums(raw)
-    at = np.concatenate([np.arange(s, e + 1) for s, e in zip(opened[::2], opened[1::2], strict=True)])
-    name = mix((sums.total[at + length] - sums.total[at]) * sums.down[at])
-    lead = np.zeros(len(at), np.uint64)
-    for j in range(min(4, length)):
-        lead = (lead << U64(8)) | raw[at + j].astype(np.uint64)
-    return (lead << U64(32)) | (name >> U64(32)), (name & U64(0xFFFFFFFF)).astype(np.uint32), at.astype(np.int32)
-
-
-def splitters(opened: DataFrame, length: int) -> np.ndarray:
-    """Keys that cut the open suffixes into buckets of about BUCKET_ROWS, from a sample of documents spread by hash."""
-    sizes = opened.select(F.expr("aggregate(sequence(0, cast(size(open) / 2 as int) - 1), 0L, (a, i) -> a + open[2 * i + 1] - open[2 * i] + 1)").alias("n")).agg(F.sum("n"), F.count("n")).first()
-    total, n_docs = int(sizes[0] or 0), int(sizes[1] or 0)
-    buckets = max(1, -(-total // BUCKET_ROWS))
-    if buckets == 1:
-        return np.zeros(0, np.uint64)
-    every = max(1, n_docs // 2000)
-    a_doc = max(1, SAMPLE_LEADS // max(1, n_docs // every))
-
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for text, own in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                key, _, _ = _suffixes(np.frombuffer(text, np.uint8), np.array(own), length)
-                yield pa.RecordBatch.from_arrays([pa.array(key[:: max(1, len(key) // a_doc)].view(np.int64))], names=["key"])
-
-    sample = opened.where(F.pmod(F.xxhash64("doc_id", "h"), F.lit(every)) == 0).select("text", "open").mapInArrow(emit, "key long")
-    keys = np.sort(np.array([r[0] for r in sample.collect()], np.int64).view(np.uint64))
-    return np.unique(keys[np.linspace(0, len(keys), buckets + 1)[1:-1].astype(int)]) if len(keys) else keys
-
-
-PACKED = "bucket int, task long, keys binary, rests binary, docs binary, places binary, ids array<long>, hs array<long>"
-FOUND = "doc_id long, h long, places binary"
+    return repeated_spans(docs, length, words).select("doc_id", "n_bytes", F.when(F.size("spans") > 0, gone).otherwise(F.lit(0).cast("long")).alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
 
 
-def sort_key(key: np.ndarray, rest: np.ndarray) -> np.ndarray:
-    """Order by leading bytes, then by name: the least significant key first."""
-    order = np.argsort(rest, kind="stable")
-    return order[np.argsort(key[order], kind="stable")]
+# ---------------------------------------------------------------- the sort of open suffixes
+SUFFIXES = "bucket int, core long, after binary, before binary, low int, high int, doc_id long, h long, at int"
 
 
-def repeated(key: np.ndarray, rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(which suffixes equal a neighbour in sorted order, which are the first of their equals)."""
-    order = sort_key(key, rest)
-    same = (key[order[1:]] == key[order[:-1]]) & (rest[order[1:]] == rest[order[:-1]])
-    twice, lead = np.zeros(len(key), bool), np.ones(len(key), bool)
-    twice[order[1:]] |= same
-    twice[order[:-1]] |= same
-    lead[order[1:]] = ~same
-    return twice, lead
-
-
-def _by_document(doc: np.ndarray, at: np.ndarray, ids: list, hs: list) -> pa.RecordBatch:
-    """Rows FOUND of marked suffixes."""
-    order = np.lexsort((at, doc))
-    doc, at = doc[order], at[order]
-    who, first = np.unique(doc, return_index=True)
-    cuts = np.append(first, len(doc))
-    return pa.RecordBatch.from_arrays(
-        [pa.array([ids[d] for d in who], pa.int64()), pa.array([hs[d] for d in who], pa.int64()), pa.array([at[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())],
-        names=["doc_id", "h", "places"],
-    )
-
-
-FLUSH = 2_000_000  # suffixes a map task holds before it ships them
+def open_suffixes(part: pa.RecordBatch, length: int, words: bool, step: int = 1) -> Iterator[tuple]:
+    """(text, core, symbols after the core, symbols before it from the core backwards, low, high, place of the core) of the
+    open runs, every `step`-th; part holds texts and open runs in its first two columns.
 
+    A window of a run has l of its units before the core, low <= l <= high, and reach - l after it.
+    """
+    gram, lo, hi = shape(length)
+    reach, size = hi - lo, length - hi + lo
+    units = Units(part.column(0), words)
+    symbol = units.symbol.astype(">u8") if words else units.symbol
+    i = 0
+    for d, own in enumerate(part.column(1).to_pylist()):
+        base = int(units.off[d])
+        for s, e in zip(own[::2], own[1::2], strict=True):
+            i += 1
+            if i % step:
+                continue
+            s, e = base + s, base + e
+            core = s + int(units.fixed(s + lo, s + hi + 1, gram).argmin())
+            low, high = core - e, core - s
+            name = units.of(np.array([core]), np.array([core + size])).view(np.int64)[0]
+            yield d, int(name), symbol[core + size : core + size + reach - low].tobytes(), symbol[s:core][::-1].tobytes(), low, high, core - base
+
+
+def suffix_key(core: int, after: bytes, before: bytes, reach: int) -> bytes:
+    """Bytes in the order of the sort: core, what follows it, what precedes it."""
+    return (core + 2**63).to_bytes(8, "big") + after.ljust(reach, b"\0") + before
+
+
+def splitters(opened: DataFrame, length: int, words: bool) -> list[bytes]:
+    """Keys that cut the open suffixes into buckets of about BUCKET_RUNS, from a sample of documents spread by hash."""
+    _, lo, hi = shape(length)
+    reach = (hi - lo) * (8 if words else 1)
+    sizes = opened.agg(F.sum(F.size("open") / 2), F.count(F.lit(1))).first()
+    total, n_docs = int(sizes[0] or 0), int(sizes[1] or 0)
+    buckets = min(MOST_BUCKETS, -(-total // BUCKET_RUNS))
+    if buckets <= 1:
+        return []
+    every = max(1, n_docs // 4000)
+    step = max(1, total // every // SAMPLE_KEYS)
 
-def suffix_repeats(opened: DataFrame, cuts: np.ndarray, length: int) -> DataFrame:
-    """FOUND rows: places of open windows whose suffix occurs again among the open windows of the corpus."""
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in pieces(batches):
+            yield pa.RecordBatch.from_arrays([pa.array([suffix_key(core, after, before, reach) for _, core, after, before, *_ in open_suffixes(part, length, words, step)], pa.binary())], names=["key"])
+
+    sample = opened.where(F.pmod(F.xxhash64("doc_id", "h"), F.lit(every)) == 0).select("text", "open").mapInArrow(emit, "key binary")
+    keys = sorted(bytes(r[0]) for r in sample.collect())
+    cuts = {keys[i] for i in np.linspace(0, len(keys), buckets + 1)[1:-1].astype(int)} if keys else set()
+    return sorted(cuts)
+
+
+def symbols(column: pa.Array, width: int) -> np.ndarray:
+    """Binary rows as a matrix of bytes, filled up with zeros."""
+    data, off = byte_view(column)
+    out = np.zeros((len(off) - 1, width), np.uint8)
+    out[np.arange(width)[None, :] < np.diff(off)[:, None]] = data
+    return out
+
+
+def multikey_order(group: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """Order of the rows by (group, bytes): a multikey quicksort, which splits what is still tied by its next symbol of eight
+    bytes and leaves alone what is not."""
+    m, width = rows.shape
+    wide = np.zeros((m, -(-max(width, 1) // 8) * 8), np.uint8)
+    wide[:, :width] = rows
+    key = wide.view(">u8").astype(np.uint64)
+    order = np.argsort(group, kind="stable")
+    _, tied = np.unique(group[order], return_inverse=True)  # rank of the tie each sorted place lies in
+    for depth in range(key.shape[1]):
+        several = np.bincount(tied)[tied] > 1
+        at = np.flatnonzero(several)
+        if not len(at):
+            break
+        own = key[order[at], depth]
+        by = np.lexsort((own, tied[at]))
+        order[at] = order[at][by]
+        own, old = own[by], tied[at]
+        fresh = np.zeros(m, np.int64)
+        fresh[at[1:]] = (old[1:] == old[:-1]) & (own[1:] != own[:-1])
+        fresh[0] = 0
+        change = np.concatenate([[0], (np.diff(tied) > 0).astype(np.int64)])
+        tied = np.cumsum(np.maximum(change, fresh))
+    return order
+
+
+def common(a: np.ndarray, b: np.ndarray, width: int) -> np.ndarray:
+    """Symbols of `width` bytes that the rows of a and b have in common from their start."""
+    same = a == b
+    n = np.where(same.all(1), same.shape[1], same.argmin(1)) if same.shape[1] else np.zeros(len(same), np.int64)
+    return n // width
+
+
+class Side:
+    """Rows in sorted order with the common stretch of each with its predecessor; -1 at the start of a group."""
+
+    def __init__(self, group: np.ndarray, rows: np.ndarray, width: int):
+        self.order = multikey_order(group, rows)
+        self.lcp = np.full(len(group), -1)
+        if len(group) > 1:
+            a, b = self.order[:-1], self.order[1:]
+            self.lcp[1:] = np.where(group[a] == group[b], common(rows[a], rows[b], width), -1)
+
+    def classes(self, n: int) -> np.ndarray:
+        """Equal numbers for rows of one group that agree in their first n symbols."""
+        out = np.empty(len(self.order), np.int64)
+        out[self.order] = np.cumsum(self.lcp < n)
+        return out
+
+
+FOUND = "doc_id long, h long, places binary, core long, name long, repeated boolean"
+_FOUND = pa.schema([("doc_id", pa.int64()), ("h", pa.int64()), ("places", pa.binary()), ("core", pa.int64()), ("name", pa.int64()), ("repeated", pa.bool_())])
+
+
+def sorted_bucket(rows: pa.Table, cuts: list[bytes], length: int, words: bool) -> Iterator[pa.RecordBatch]:
+    """FOUND rows of SUFFIXES rows, whole (bucket, core) groups: places that repeat in the bucket, and the names of windows
+    that may go on in another bucket, without place where they are known to repeat."""
+    _, lo, hi = shape(length)
+    reach, width = hi - lo, 8 if words else 1
+    col = {n: rows.column(n).combine_chunks() for n in rows.column_names}
+    bucket, core, low, high, at = (col[n].to_numpy() for n in ("bucket", "core", "low", "high", "at"))
+    m = len(core)
+    _, group = np.unique(np.stack([bucket, core]), axis=1, return_inverse=True)
+    group = group.ravel()
+    after, before = symbols(col["after"], reach * width), symbols(col["before"], reach * width)
+    right, left = Side(group, after, width), Side(group, before, width)
+    # symbols after the core that a row shares with a splitter of its bucket
+    edge = np.full(m, -1)
+    for b in np.unique(bucket).tolist():
+        for cut in cuts[max(0, b - 1) : b + 1]:
+            i = np.flatnonzero((bucket == b) & (core == int.from_bytes(cut[:8], "big") - 2**63))
+            if len(i):
+                end = np.frombuffer(cut[8 : 8 + reach * width], np.uint8)
+                edge[i] = np.maximum(edge[i], common(after[i], np.broadcast_to(end, (len(i), len(end))), width))
+    names = _Names(after, before, np.flatnonzero(edge >= 0), width) if (edge >= 0).any() else None
+    own, place, out = [], [], []
+    alone = np.bincount(group)[group] == 1
+    for n_left in range(int(low.min()), int(high.max()) + 1):
+        sel = np.flatnonzero((low <= n_left) & (n_left <= high) & (~alone | (edge >= reach - n_left)))
+        if not len(sel):
+            continue
+        key = right.classes(reach - n_left)[sel] * (m + 1) + left.classes(n_left)[sel]
+        _, first, back, count = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
+        twice = count[back] > 1
+        own.append(sel[twice])
+        place.append(at[sel[twice]] - n_left)
+        lead = sel[first]
+        open_ = edge[lead] >= reach - n_left
+        if open_.any():
+            i, known = lead[open_], count[open_] > 1
+            name = names.of(i, n_left, reach - n_left)
+            nothing = pa.array(known)
+            who = [pa.array(np.where(known, 0, col[c].to_numpy()[i]), mask=known) for c in ("doc_id", "h")]
+            places = pa.array([None if k else x.tobytes() for k, x in zip(known, (at[i] - n_left).astype(np.int32), strict=True)], pa.binary())
+            out.append(pa.RecordBatch.from_arrays([*who, places, pa.array(core[i]), pa.array(name.view(np.int64)), nothing], schema=_FOUND))
+    yield from out
+    own, place = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (own, place))
+    if len(own):
+        order = np.lexsort((place, own))
+        own, place = own[order], place[order].astype(np.int32)
+        who, first = np.unique(own, return_index=True)
+        ends = np.append(first, len(own))
+        blobs = [place[a:b].tobytes() for a, b in zip(ends[:-1], ends[1:], strict=True)]
+        none = pa.nulls(len(who), pa.int64())
+        yield pa.RecordBatch.from_arrays([col["doc_id"].take(pa.array(who)), col["h"].take(pa.array(who)), pa.array(blobs, pa.binary()), none, none, pa.nulls(len(who), pa.bool_())], schema=_FOUND)
+
+
+class _Names:
+    """64-bit names of windows around the cores of some rows."""
+
+    def __init__(self, after: np.ndarray, before: np.ndarray, which: np.ndarray, width: int):
+        self.width, self.row = width, np.full(len(after), -1)
+        self.row[which] = np.arange(len(which))
+        up, _ = powers(after.shape[1] + 1)
+        sums = []
+        for side in (after, before):
+            total = np.zeros((len(which), side.shape[1] + 1), np.uint64)
+            np.cumsum(BYTE_CODE[side[which]] * up[: side.shape[1]], axis=1, out=total[:, 1:])
+            sums.append(total)
+        self.after, self.before = sums
+
+    def of(self, rows: np.ndarray, n_before: int, n_after: int) -> np.ndarray:
+        i = self.row[rows]
+        return mix(mix(self.after[i, n_after * self.width] + U64(n_before)) + self.before[i, n_before * self.width])
+
+
+def suffix_repeats(opened: DataFrame, length: int, words: bool) -> DataFrame:
+    """(doc_id, h, places): places of open windows that occur again among the open windows of the corpus."""
     spark = opened.sparkSession
+    cuts = splitters(opened, length, words)
     shared = spark.sparkContext.broadcast(cuts)
-    n_buckets = len(cuts) + 1
+    _, lo, hi = shape(length)
+    reach = (hi - lo) * (8 if words else 1)
 
     def ship(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-        ids: list[int] = []
-        hs: list[int] = []
-        size, serial = 0, 0
-
-        def flush() -> Iterator[pa.RecordBatch]:
-            key, rest, at, doc = (np.concatenate(x) for x in zip(*held, strict=True))
-            twice, lead = repeated(key, rest)
-            own = twice & ~lead  # known to repeat here; the first of them is shipped and answers for nobody else
-            bucket = np.searchsorted(shared.value, key, side="right")
-            out = {k: [] for k in ("bucket", "task", "keys", "rests", "docs", "places", "ids", "hs")}
-            if own.any():
-                got = _by_document(doc[twice], at[twice], ids, hs)
-                for i, h, p in zip(*(c.to_pylist() for c in got.columns), strict=True):
-                    for k, v in (("bucket", i % n_buckets), ("task", -1), ("keys", b""), ("rests", b""), ("docs", b""), ("places", p), ("ids", [i]), ("hs", [h])):
-                        out[k].append(v)
-            for b in np.unique(bucket[lead]).tolist():
-                i = np.flatnonzero(lead & (bucket == b))
-                who, small = np.unique(doc[i], return_inverse=True)
-                for k, v in (("bucket", b), ("task", serial), ("keys", key[i].tobytes()), ("rests", rest[i].tobytes()), ("docs", small.astype(np.int32).tobytes()), ("places", at[i].tobytes()), ("ids", [ids[d] for d in who]), ("hs", [hs[d] for d in who])):
-                    out[k].append(v)
-            types = {"bucket": pa.int32(), "task": pa.int64(), "ids": pa.list_(pa.int64()), "hs": pa.list_(pa.int64())}
-            yield pa.RecordBatch.from_arrays([pa.array(v, types.get(k, pa.binary())) for k, v in out.items()], names=list(out))
-
-        for b in batches:
-            for doc_id, h, text, own in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                key, rest, at = _suffixes(np.frombuffer(text, np.uint8), np.array(own), length)
-                held.append((key, rest, at, np.full(len(at), len(ids), np.int32)))
-                ids.append(doc_id)
-                hs.append(h)
-                size += len(at)
-                if size >= FLUSH:
-                    yield from flush()
-                    held, ids, hs, size, serial = [], [], [], 0, serial + 1
-        if held:
-            yield from flush()
+        cuts = shared.value
+        for part in pieces(batches, "text"):
+            got = list(open_suffixes(part, length, words))
+            if not got:
+                continue
+            d, core, after, before, low, high, at = zip(*got, strict=True)
+            buckets = [bisect.bisect_right(cuts, suffix_key(c, a, b, reach)) for c, a, b in zip(core, after, before, strict=True)] if cuts else [0] * len(d)
+            take = pa.array(d)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(buckets, pa.int32()), pa.array(core, pa.int64()), pa.array(after, pa.binary()), pa.array(before, pa.binary()), pa.array(low, pa.int32()), pa.array(high, pa.int32()), part.column(2).take(take), part.column(3).take(take), pa.array(at, pa.int32())],
+                names=[x.split()[0] for x in SUFFIXES.split(", ")],
+            )
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bucket, rows = None, []
+        held: list[pa.RecordBatch] = []
+        n = 0
         for b in batches:
-            for r in b.to_pylist():
-                if r["task"] < 0:
-                    yield pa.RecordBatch.from_arrays([pa.array(r["ids"], pa.int64()), pa.array(r["hs"], pa.int64()), pa.array([r["places"]], pa.binary())], names=["doc_id", "h", "places"])
-                    continue
-                if r["bucket"] != bucket:
-                    yield from _answers(rows)
-                    bucket, rows = r["bucket"], []
-                rows.append(r)
-        yield from _answers(rows)
-
-    packed = opened.select("doc_id", "h", "text", "open").mapInArrow(ship, PACKED)
-    return packed.repartition(n_buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(compare, FOUND)
-
-
-def _answers(rows: list[dict]) -> Iterator[pa.RecordBatch]:
-    if not rows:
-        return
-    key = np.concatenate([np.frombuffer(r["keys"], np.uint64) for r in rows])
-    rest = np.concatenate([np.frombuffer(r["rests"], np.uint32) for r in rows])
-    twice, _ = repeated(key, rest)
-    if not twice.any():
-        return
-    base, doc, ids, hs = 0, [], [], []
-    for r in rows:
-        doc.append(np.frombuffer(r["docs"], np.int32) + base)
-        base += len(r["ids"])
-        ids += r["ids"]
-        hs += r["hs"]
-    at = np.concatenate([np.frombuffer(r["places"], np.int32) for r in rows])
-    yield _by_document(np.concatenate(doc)[twice], at[twice], ids, hs)
+            if n >= CHUNK_RUNS and b.num_rows:
+                # the chunk ends where the next group starts
+                last = held[-1]
+                ends = tuple(last.column(i)[last.num_rows - 1].as_py() for i in (0, 1))
+                other = np.flatnonzero((b.column(0).to_numpy() != ends[0]) | (b.column(1).to_numpy() != ends[1]))
+                if len(other):
+                    held.append(b.slice(0, int(other[0])))
+                    yield from sorted_bucket(pa.Table.from_batches(held), shared.value, length, words)
+                    held, n, b = [], 0, b.slice(int(other[0]))
+            if b.num_rows:
+                held.append(b)
+                n += b.num_rows
+        if held:
+            yield from sorted_bucket(pa.Table.from_batches(held), shared.value, length, words)
+
+    rows = opened.select("text", "open", "doc_id", "h").mapInArrow(ship, SUFFIXES)
+    rows = rows.repartition(len(cuts) + 1, "bucket").sortWithinPartitions("bucket", "core")
+    out = rows.mapInArrow(compare, FOUND)
+    if not cuts:
+        return out.select("doc_id", "h", "places")
+    out = written(out, "sorted")
+    # a name comes at most once from each bucket that its core spans
+    met = out.where("core IS NOT NULL").groupBy("core", "name").agg(F.count(F.lit(1)).alias("n"), F.collect_list(F.when(~F.col("repeated"), F.struct("doc_id", "h", "places"))).alias("who"))
+    across = met.where("n > 1").select(F.explode("who").alias("w")).select("w.*")
+    return out.where("core IS NULL").select("doc_id", "h", "places").unionByName(across)

@@ -49,6 +49,26 @@ def brute_spans(rows, length):
     return sorted(out, key=repr)
 
 
+def brute_word_spans(rows, length):
+    """As brute_spans, over words: runs of bytes other than white space, A-Z as a-z."""
+    out, seen, parts = [], Counter(), []
+    for _, t in rows:
+        b = (t or "").encode()
+        at = [(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", b)]
+        w = [re.sub(rb"[A-Z]", lambda x: x[0].lower(), b[s:e]) for s, e in at]
+        parts.append((b, at, w))
+        seen.update(tuple(w[i : i + length]) for i in range(len(w) - length + 1))
+    for (d, _), (b, at, w) in zip(rows, parts, strict=True):
+        hit = [any(seen[tuple(w[j : j + length])] > 1 for j in range(max(0, i - length + 1), min(i, len(w) - length) + 1)) for i in range(len(w))]
+        m = np.zeros(len(b) + 1, np.int8)
+        for i, x in enumerate(hit):
+            if x:  # a run of such words goes with what lies between them
+                m[at[i][0] : at[i + 1][0] if i + 1 < len(hit) and hit[i + 1] else at[i][1]] = 1
+        kept = bytes(x for x, gone in zip(b, m[:-1], strict=True) if not gone)
+        out.append((d, len(b), int(m.sum()), int((np.diff(np.concatenate([[0], m])) == 1).sum()), hashlib.sha256(kept).hexdigest()))
+    return sorted(out, key=repr)
+
+
 @pytest.mark.parametrize("length", [400, 37])
 def test_suffix_dedup(spark, length):
     rows = EDGE + [(100 + i, words(60, i) + " " + " ".join(BASE.split()[i * 5 : i * 5 + 80 + i]) + " " + words(30, 50 + i)) for i in range(12)]
@@ -56,11 +76,32 @@ def test_suffix_dedup(spark, length):
     assert got == brute_spans(rows, length)
 
 
-def test_suffix_dedup_buckets(spark, monkeypatch):
-    monkeypatch.setattr(suffix_dedup, "BUCKET_ROWS", 200)
+@pytest.mark.parametrize(("bucket", "chunk"), [(3, 1), (7, 5), (40, 1000)])
+def test_suffix_dedup_buckets(spark, monkeypatch, bucket, chunk):
+    """Many buckets and chunks, so that groups of one core are cut and compared across boundaries."""
+    monkeypatch.setattr(suffix_dedup, "BUCKET_RUNS", bucket)
+    monkeypatch.setattr(suffix_dedup, "CHUNK_RUNS", chunk)
     rows = [(i, words(40, i) + " " + " ".join(BASE.split()[i : i + 60 + i]) + " " + words(40, 90 + i)) for i in range(20)]
+    rows += [(50 + i, words(3, i) + " " + " ".join(BASE.split()[100:160]) + " " + words(3 + i % 2, i // 2)) for i in range(30)]  # one hot passage
     got = sorted((tuple(r) for r in suffix_dedup.deduplicate(docs_of(spark, rows), 100).collect()), key=repr)
     assert got == brute_spans(rows, 100)
+    got = sorted((tuple(r) for r in suffix_dedup.deduplicate(docs_of(spark, rows + EDGE), 20, words=True).collect()), key=repr)
+    assert got == brute_word_spans(rows + EDGE, 20)
+
+
+def test_multikey_order():
+    r = np.random.default_rng(4)
+    for width in (1, 7, 8, 30):
+        rows = r.integers(0, 3, (200, width)).astype(np.uint8)
+        group = r.integers(0, 4, 200)
+        order = suffix_dedup.multikey_order(group, rows)
+        keys = [(int(group[i]), rows[i].tobytes()) for i in order]
+        assert keys == sorted(keys)
+        side = suffix_dedup.Side(group, rows, 1)
+        for n in (0, 1, width):
+            c = side.classes(n)
+            for i, j in r.integers(0, 200, (300, 2)).tolist():
+                assert (c[i] == c[j]) == (group[i] == group[j] and rows[i, :n].tobytes() == rows[j, :n].tobytes())
 
 
 def test_whole_characters():

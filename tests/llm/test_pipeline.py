@@ -27,19 +27,26 @@ def grouped_rows(rows):
     return groups.values()
 
 
-def without_repeats(texts, length=400):
-    """ASCII texts without what is part of a run of `length` bytes that occurs more than once."""
-    seen = {}
-    for t in texts:
-        for i in range(len(t) - length + 1):
-            seen[t[i : i + length]] = seen.get(t[i : i + length], 0) + 1
+def without_repeats(texts, length=50):
+    """Texts of words with single blanks, without what is part of a run of `length` words that occurs more than once."""
+    seen, split = {}, [t.split() for t in texts]
+    for w in split:
+        for i in range(len(w) - length + 1):
+            k = tuple(w[i : i + length])
+            seen[k] = seen.get(k, 0) + 1
     out = []
-    for t in texts:
+    for t, w in zip(texts, split, strict=True):
         gone = set()
-        for i in range(len(t) - length + 1):
-            if seen[t[i : i + length]] > 1:
+        for i in range(len(w) - length + 1):
+            if seen[tuple(w[i : i + length])] > 1:
                 gone.update(range(i, i + length))
-        out.append("".join(c for i, c in enumerate(t) if i not in gone))
+        at, kept = [m.span() for m in re.finditer(r"\S+", t)], ""
+        for i, (start, end) in enumerate(at):
+            if i not in gone:
+                kept += t[start:end]
+            if not (i in gone and i + 1 in gone):
+                kept += t[end : at[i + 1][0] if i + 1 < len(at) else len(t)]
+        out.append(kept)
     return out
 
 
@@ -61,6 +68,9 @@ def test_against_plain_python(spark, tmp_path, monkeypatch):
     rows += [(None, words(150, 6)), (None, words(150, 7)), (None, words(150, 7)), (None, words(20, 8))]
     rows += [(None, words(130, 9)), (9, words(130, 9) + " other")]  # the row with an id stands
     rows += [(10, words(100, 10) + " " + passage + " " + words(100, 11)), (11, words(150, 12) + " " + passage), (None, passage + " " + words(200, 13))]
+    short = " ".join(w[:2] for w in words(51, 902).split())  # over 50 words, but far under 400 bytes
+    rows += [(12, words(150, 14) + " " + short), (13, short + " " + words(160, 15))]
+    rows += [(14, words(150_000, 16) + " " + passage)]  # about a megabyte
     rows += [(20, words(60, 20) + " " + window), (None, window + " " + words(60, 21)), (20, words(60, 22)), (22, words(60, 23))]
     rows += [(30, "123 ..."), (30, words(40, 30)), (None, "456"), (31, None), (32, "")]
     items = [(1, window), (2, words(12, 902))]
