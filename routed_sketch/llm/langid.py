@@ -1,13 +1,16 @@
 """Language identification by prediction by partial matching (PPM) with frozen statistics.
 
-Each language has a context tree over bytes of orders 0 to 3, learned from a bounded sample of labelled rows.
+Each language has a context tree over bytes of orders 0 to 3, learned from a bounded sample of labelled rows. All bytes
+that occur in the sample are symbols; a byte that never occurs there escapes from every context, and no context holds it,
+so that all such bytes can share one symbol without changing a code length. The place before a text has a symbol of its own.
 A byte that its context has seen costs -log(count / (total + kinds)); otherwise the escape costs
 -log(kinds / (total + kinds)) and the next shorter context is asked, down to a uniform code over 256 bytes.
 Since the statistics never change while scoring, the cost of each (context, byte) is tabulated once for every
 context of the union tree, and a whole text is scored by table lookups: the code length is exact, not sampled.
 
 Defined cases: a text that is null or has no letter gives `und` with score 0. A corpus without one labelled row
-gives `und` for all; a null doc_id stays null and is never learned from. Ties of code length go to the language that sorts first. Other columns are ignored.
+gives `und` for all; a null doc_id stays null, is not held out and never learned from; of equal ids with one lang the smallest
+text is learned from; a row of any length is scored whole, repeated rows each. Ties of code length go to the language that sorts first. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,7 +27,6 @@ from .common import byte_view, pieces
 
 ORDER = 3
 SAMPLE_PER_LANG = 200  # labelled documents read per language
-MAX_SYMBOLS = 127  # bytes in the alphabet, the most frequent ones; the others escape
 LETTER = regex.compile(r"\p{L}")
 
 
@@ -37,7 +39,8 @@ def training_rows(docs: DataFrame, per_lang: int = SAMPLE_PER_LANG) -> DataFrame
         .where(F.col("r") <= per_lang)
         .select("doc_id", "lang")
     )
-    return rows.join(F.broadcast(chosen.distinct()), ["doc_id", "lang"], "left_semi").select("lang", "doc_id", "text")
+    # one text an id, so that what is collected stays bounded
+    return rows.join(F.broadcast(chosen.distinct()), ["doc_id", "lang"], "left_semi").groupBy("lang", "doc_id").agg(F.min("text").alias("text"))
 
 
 class Trees:
@@ -47,37 +50,47 @@ class Trees:
         self.langs = sorted(samples)
         streams = {lang: [np.frombuffer(t, np.uint8) for t in samples[lang] if t] for lang in self.langs}
         seen = np.bincount(np.concatenate([p for parts in streams.values() for p in parts] or [np.zeros(1, np.uint8)]), minlength=256)
-        alphabet = np.sort(np.argsort(-seen, kind="stable")[: min(MAX_SYMBOLS, int((seen > 0).sum()))])
-        a = self.a = len(alphabet) + 1
-        blank = a - 1  # stands for all other bytes and for the place before a text
-        self.code = np.full(256, blank, np.int64)
-        self.code[alphabet] = np.arange(a - 1)
-        grams = {lang: [self._grams(parts, o, blank) for o in range(ORDER + 1)] for lang, parts in streams.items()}
-        rows = [np.arange(a**o) for o in range(ORDER)]
-        rows.append(np.unique(np.concatenate([grams[lang][ORDER][0] // a for lang in self.langs])))
-        below = np.full((1, a, len(self.langs)), np.log(256.0), np.float32)
+        alphabet = np.flatnonzero(seen)
+        a = self.a = len(alphabet) + 2
+        self.start = a - 2  # the place before a text; a - 1 stands for all bytes out of the sample
+        self.code = np.full(256, a - 1, np.int64)
+        self.code[alphabet] = np.arange(a - 2)
+        grams = {lang: [self._grams(parts, o) for o in range(ORDER + 1)] for lang, parts in streams.items()}
+        # contexts that have a row of costs: all of orders 0 and 1, those that were seen of the others
+        rows = [np.arange(a**o) if o < 2 else np.unique(np.concatenate([grams[lang][o][0] // a for lang in self.langs])) for o in range(ORDER + 1)]
+        below, tables = np.full((1, a, len(self.langs)), np.log(256.0), np.float32), []
         for o, contexts in enumerate(rows):
-            cost = below[contexts % max(1, a ** (o - 1))] if o else below.copy()
+            # the next shorter context of one that was seen was seen too
+            cost = below[np.searchsorted(rows[o - 1], contexts % a ** (o - 1))] if o else below.copy()
             for i, lang in enumerate(self.langs):
                 keys, n = grams[lang][o]
                 count = np.zeros((len(contexts), a), np.float32)
                 count[np.searchsorted(contexts, keys // a), keys % a] = n
-                count[:, blank] = 0  # a byte out of the alphabet always escapes
                 total, kinds = count.sum(1, keepdims=True), (count > 0).sum(1, keepdims=True)
                 with np.errstate(divide="ignore", invalid="ignore"):
                     cost[:, :, i] = np.where(total == 0, cost[:, :, i], np.where(count > 0, -np.log(count / (total + kinds)), cost[:, :, i] - np.log(kinds / (total + kinds))))
-            if o == ORDER - 1:
-                short = cost
+            tables.append(cost)
             below = cost
-        # a full-order context that training never saw costs what its longest known suffix costs
-        self.cost = np.concatenate([below, short]).reshape(-1, len(self.langs))
-        self.state = len(below) + np.arange(a**ORDER, dtype=np.int32) % a ** (ORDER - 1)
-        self.state[rows[ORDER]] = np.arange(len(below), dtype=np.int32)
-
-    def _grams(self, parts, order, blank):
+        self.rows = rows
+        self.cost = np.concatenate(tables[:0:-1]).reshape(-1, len(self.langs))
+        self._state = None
+
+    @property
+    def state(self) -> np.ndarray:
+        """Row of the longest known suffix of each full-order context; built where it is used, 4 * (symbols ** 3) bytes, 69 MB at most."""
+        if self._state is None:
+            a, sizes = self.a, [len(r) for r in self.rows]
+            first = np.cumsum([0, *sizes[:0:-1]])  # rows of order 3, 2, 1 follow each other
+            two = (first[2] + np.arange(a**2) % a).astype(np.int32)
+            two[self.rows[2]] = first[1] + np.arange(sizes[2])
+            self._state = np.tile(two, a)
+            self._state[self.rows[3]] = np.arange(sizes[3])
+        return self._state
+
+    def _grams(self, parts, order):
         keys = []
         for p in parts:
-            s = np.concatenate([np.full(ORDER, blank), self.code[p]])
+            s = np.concatenate([np.full(ORDER, self.start), self.code[p]])
             k = np.zeros(len(p), np.int64)
             for j in range(order + 1):
                 k = k * self.a + s[ORDER - order + j : ORDER - order + j + len(p)]
@@ -91,9 +104,9 @@ class Trees:
         context = np.zeros(len(c), np.int64)
         place = np.arange(len(c)) - np.repeat(offsets[:-1], np.diff(offsets))
         for back in range(ORDER, 0, -1):
-            prior = np.full(len(c), self.a - 1)
+            prior = np.full(len(c), self.start)
             prior[back:] = c[:-back]
-            prior[place < back] = self.a - 1
+            prior[place < back] = self.start
             context = context * self.a + prior
         each = self.cost[self.state[context].astype(np.int64) * self.a + c]
         total = np.zeros((len(c) + 1, len(self.langs)))
@@ -134,4 +147,4 @@ def identify(docs: DataFrame, trees: Trees | None) -> DataFrame:
 def predict_languages(docs: DataFrame) -> DataFrame:
     """The op10 contract: doc_id, held_out, lang_pred, score."""
     out = identify(docs, learn(docs.sparkSession, docs))
-    return out.select("doc_id", (F.expr("crc32(cast(doc_id AS string)) % 3") == 1).alias("held_out"), "lang_pred", "score")
+    return out.select("doc_id", F.coalesce(F.expr("crc32(cast(doc_id AS string)) % 3") == 1, F.lit(False)).alias("held_out"), "lang_pred", "score")
