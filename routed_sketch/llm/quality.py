@@ -8,7 +8,8 @@ lookup a word and one a pair.
 
 Defined cases: null and empty texts have no features and get the score of the bias alone. Without labels of both
 classes every score is the share of label 1 (0.5 without any label). Repeated labels of a document count once,
-the largest wins.
+the largest wins, and of texts with one id the smallest is learned from. A null doc_id stays null and is not held out. Texts
+of any length are scored whole, repeated rows each.
 """
 
 from __future__ import annotations
@@ -42,7 +43,9 @@ def training_rows(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -
         .orderBy(F.xxhash64("doc_id"), "doc_id")
         .limit(rows)
     )
-    return docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "quality")
+    # one text an id, so that what is collected stays bounded
+    found = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id")
+    return found.groupBy("doc_id").agg(F.min("text").alias("text"), F.max("quality").alias("quality"))
 
 
 def word_features(word: bytes) -> list[int]:
@@ -174,4 +177,4 @@ def score_quality(docs: DataFrame, model: Model) -> DataFrame:
 def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The op1 contract: doc_id, held_out, score, predicted."""
     out = score_quality(docs, learn(docs.sparkSession, docs, labels))
-    return out.select("doc_id", (F.expr("crc32(cast(doc_id AS string)) % 5") == 0).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(F.expr("crc32(cast(doc_id AS string)) % 5") == 0, F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
