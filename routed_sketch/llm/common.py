@@ -91,14 +91,17 @@ class KeyFilter:
     set, there is no bitmap and every row passes on to the join.
     """
 
-    def __init__(self, wanted: DataFrame, *columns: str):
+    def __init__(self, wanted: DataFrame, *columns: str, hashed: bool = False):
+        """hashed: the one column is a 64-bit hash already, whose low bits are the place (places_of in numpy)."""
         n = wanted.count()
-        self.columns = columns
+        self.columns, self.hashed = columns, hashed
         self.n_bits = min(MOST_BITS, max(LEAST_BITS, 1 << (16 * n).bit_length()))
         self.bits = None if 4 * n > self.n_bits else self._bits(wanted)
 
     def place(self) -> Column:
         """Place of a row's key; the bitmap functions number from 1."""
+        if self.hashed:
+            return F.col(self.columns[0]).bitwiseAND(F.lit(self.n_bits - 1).cast("long")) + 1
         return F.pmod(F.xxhash64(*self.columns), F.lit(self.n_bits)) + 1
 
     def _bits(self, wanted: DataFrame) -> np.ndarray:
@@ -110,6 +113,10 @@ class KeyFilter:
         return out
 
 
+def places_of(hashes: np.ndarray, n_bits: int) -> pa.Array:
+    return pa.array((hashes & U64(n_bits - 1)).astype(np.int64) + 1)
+
+
 def bit_mask(bits: np.ndarray | None, places: pa.Array) -> np.ndarray:
     """Which places are set; without a bitmap, all."""
     if bits is None:

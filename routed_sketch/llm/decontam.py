@@ -2,11 +2,11 @@
 
 Words are hashed in numpy. Of every six successive 5-word hashes the smallest is kept as a fingerprint, in the
 items and in the documents, so any shared span of ten words shares a fingerprint. Fingerprints that both sides
-have are extended: the ten-word windows around them are compared with the windows of the items. An item of
+have are extended: the hashes of the ten-word windows around them are joined with those of the items. An item of
 fewer than ten words is one window of its own length; those are looked up at every place.
 
-The index of the items is sent to the executors in blocks of a checked size (INDEX_BYTES of item text). A
-benchmark beyond one block takes one pass over the documents a block, and the hits found so far travel with the rows.
+Both sides stay distributed: what the executors are sent are two bitmaps of at most 16 MB each (KeyFilter), which keep the
+other windows out of the join. Windows count as equal where their 64-bit hashes and lengths are.
 
 Defined cases: a null text has no words; an item that is null, wordless or without id has no windows; repeated
 items count once; the same window in several items reports them all; each input row gives one output row.
@@ -22,12 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, gram_hash, is_word_table, pieces, written
+from .common import CHUNK_BYTES, KeyFilter, Words, bit_mask, gram_hash, is_word_table, pieces, places_of, skew_join, written
 
 WINDOW = 10  # words of a window
 GRAM = 5  # words of a fingerprint
 SPAN = WINDOW - GRAM + 1  # successive grams of which one is kept
-INDEX_BYTES = 32 << 20
+LEFT_OUT = -(2**63)  # stands for a null id in joins
 WORDS = is_word_table([*range(0x30), *range(0x3A, 0x61), *range(0x7B, 0x80)])
 WORDS[65:91] = True  # A-Z are lower-cased first
 
@@ -48,114 +48,91 @@ def winnow(grams: np.ndarray, whole: np.ndarray) -> np.ndarray:
     return np.flatnonzero(keep)
 
 
-class Index:
-    """Sorted fingerprints, and by window length the sorted window hashes with the items that hold them."""
+PRINTS = "kind int, n int, h long, item_id string"
+HASHES = "doc_id long, h long, n_words long, at array<int>, n array<int>, w array<long>"
 
-    def __init__(self, items: list[tuple[str, str]]):
-        prints, windows = [], {}
-        for item_id, text in items:
-            w = Words(pa.array([text]), WORDS)
-            n = len(w.hash)
-            if not n:
-                continue
-            if n < WINDOW:
-                windows.setdefault(n, set()).add((gram_hash(w.hash), item_id))
-                continue
-            grams, whole = w.grams(GRAM)
-            # a gram whose words lie in one text, and windows that end inside it
-            inside = whole & (w.doc[: len(grams)] == 0)
-            prints.append(grams[winnow(grams, inside)])
-            windows.setdefault(WINDOW, set()).update((int(h), item_id) for h in w.grams(WINDOW)[0])
-        self.prints = np.unique(np.concatenate(prints)) if prints else np.zeros(0, np.uint64)
-        self.windows = {}
-        for n, pairs in windows.items():
-            ordered = sorted(pairs)
-            hashes = np.array([h for h, _ in ordered], np.uint64)
-            uniq, first = np.unique(hashes, return_index=True)
-            self.windows[n] = (uniq, np.append(first, len(ordered)), [i for _, i in ordered])
-
-    @staticmethod
-    def find(keys: np.ndarray, sorted_keys: np.ndarray) -> np.ndarray:
-        """Place of each key in the sorted keys, or -1."""
-        if not len(sorted_keys):
-            return np.full(len(keys), -1)
-        at = np.minimum(np.searchsorted(sorted_keys, keys), len(sorted_keys) - 1)
-        return np.where(sorted_keys[at] == keys, at, -1)
-
-    def hits(self, w: Words) -> tuple[list[tuple[np.ndarray, int]], list[tuple[int, str]]]:
-        """[(starts of windows that occur, their length)], [(document, item)]."""
-        spans, found = [], set()
-        for n, (keys, first, items) in self.windows.items():
-            if n == WINDOW:
-                grams, whole = w.grams(GRAM)
-                kept = winnow(grams, whole)
-                shared = kept[self.find(grams[kept], self.prints) >= 0]
-                if not len(shared):
-                    continue
-                starts = np.unique((shared[:, None] - np.arange(SPAN)[None, :]).ravel())
-            else:
-                starts = np.arange(len(w.hash))
-            grams, whole = w.grams(n)
-            starts = starts[(starts >= 0) & (starts < len(grams))]
-            starts = starts[whole[starts]]
-            at = self.find(grams[starts], keys)
-            starts, at = starts[at >= 0], at[at >= 0]
-            spans.append((starts, n))
-            for d, k in set(zip(w.doc[starts].tolist(), at.tolist(), strict=True)):
-                found.update((d, items[i]) for i in range(first[k], first[k + 1]))
-        return spans, sorted(found)
-
-
-def blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[str, str]]]:
-    """The items as lists of (id, text), each of about block_bytes of text."""
-    items = benchmark.where("item_id IS NOT NULL AND text IS NOT NULL").select(F.col("item_id").cast("string").alias("item_id"), "text")
-    total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = max(1, -(-int(total) // block_bytes))
-    for b in range(n):
-        part = items if n == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == b)
-        yield [(r["item_id"], r["text"]) for r in part.collect()]
 
+def item_hashes(benchmark: DataFrame) -> DataFrame:
+    """Rows (kind, n, h, item_id): kind 0 the fingerprints of the items (n and item_id null), kind 1 their windows of n words."""
 
-def contamination(docs: DataFrame, benchmark: DataFrame, block_bytes: int = INDEX_BYTES) -> DataFrame:
-    """Per document row: doc_id, n_words, spans (pairs of word places, end exclusive, flattened), items."""
-    spark = docs.sparkSession
-    rows = docs.select("doc_id", "text")
-    parts = list(blocks(benchmark, block_bytes))
-    for b, items in enumerate(parts):
-        rows = _pass(spark, rows, Index(items), first=b == 0, last=b == len(parts) - 1)
-        if b < len(parts) - 1:
-            rows = written(rows, "decontam")
-    return rows
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in pieces(batches):
+            w = Words(part.column(1), WORDS)
+            counts, ids = np.diff(w.first), part.column(0)
+            grams, whole = w.grams(GRAM)
+            kept = grams[winnow(grams, whole)]
+            windows, inside = w.grams(WINDOW)
+            doc, h, n = w.doc[: len(windows)][inside], windows[inside], np.full(int(inside.sum()), WINDOW)
+            short = np.flatnonzero((counts > 0) & (counts < WINDOW))
+            if len(short):
+                own = np.array([gram_hash(w.hash[w.first[d] : w.first[d + 1]]) for d in short], np.uint64)
+                doc, h, n = np.concatenate([doc, short]), np.concatenate([h, own]), np.concatenate([n, counts[short]])
+            for kind, hashes, lengths, items in ((0, kept, pa.nulls(len(kept), pa.int32()), pa.nulls(len(kept), pa.string())), (1, h, pa.array(n, pa.int32()), ids.take(pa.array(doc)))):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hashes), kind), pa.int32()), lengths, pa.array(hashes.view(np.int64)), items], names=["kind", "n", "h", "item_id"])
 
+    items = benchmark.where("item_id IS NOT NULL AND text IS NOT NULL").select(F.col("item_id").cast("string").alias("item_id"), "text")
+    return written(items.mapInArrow(emit, PRINTS).distinct(), "items")
 
-def _pass(spark, rows: DataFrame, index: Index, first: bool, last: bool) -> DataFrame:
-    shared = spark.sparkContext.broadcast(index)
 
-    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches):
-            w = Words(part.column(1), WORDS)
-            spans, found = shared.value.hits(w)
-            cover = np.zeros(len(w.hash) + 1, np.int64)
-            for starts, n in spans:
-                np.add.at(cover, starts, 1)
-                np.add.at(cover, starts + n, -1)
-            runs: list[list[int]] = [[] for _ in range(part.num_rows)] if first else [list(x) for x in part.column(3).to_pylist()]
-            items: list[set[str]] = [set() for _ in range(part.num_rows)] if first else [set(x) for x in part.column(4).to_pylist()]
-            hit = np.cumsum(cover)[:-1] > 0
-            touched = np.unique(w.doc[hit]) if hit.any() else []
-            for d in touched:
-                own = np.zeros(w.first[d + 1] - w.first[d] + 2, np.int8)
-                own[1:-1] = hit[w.first[d] : w.first[d + 1]]
-                runs[d] += np.flatnonzero(np.diff(own)).tolist()
-            for d, item in found:
-                items[d].add(item)
-            cols = [part.column(0), part.column(1), pa.array(np.diff(w.first), pa.int64()), pa.array(runs, pa.list_(pa.int64())), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
-            names = ["doc_id", "text", "n_words", "spans", "items"]
-            if last:
-                cols.pop(1), names.pop(1)
-            yield pa.RecordBatch.from_arrays(cols, names=names)
-
-    return rows.mapInArrow(scan, "doc_id long, " + ("" if last else "text string, ") + "n_words long, spans array<long>, items array<string>")
+def candidates(docs: DataFrame, prints: DataFrame, windows: DataFrame) -> DataFrame:
+    """HASHES, one row a document row: its windows around fingerprints that the items may have too.
+
+    Two bitmaps, of fingerprints and of windows, keep nearly all other windows at home; the join of hashes decides.
+    """
+    spark = docs.sparkSession
+    few, some = KeyFilter(prints, "h", hashed=True), KeyFilter(windows, "w", hashed=True)
+    short = sorted(r["n"] for r in windows.select("n").distinct().collect() if r["n"] < WINDOW)  # WINDOW - 1 values at most
+    shared = spark.sparkContext.broadcast((few.bits, few.n_bits, short, prints.isEmpty()))
+    more = spark.sparkContext.broadcast((some.bits, some.n_bits))
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits, n_bits, short, no_prints = shared.value
+        bits_of_windows, n_window_bits = more.value
+        for part in pieces(batches, limit=CHUNK_BYTES // 2):
+            w = Words(part.column(2), WORDS)
+            grams, whole = w.grams(GRAM)
+            found = []
+            if not no_prints:
+                kept = winnow(grams, whole)
+                near = kept[bit_mask(bits, places_of(grams[kept], n_bits))]
+                starts = np.unique((near[:, None] - np.arange(SPAN)[None, :]).ravel())
+                found.append((WINDOW, starts))
+            found += [(n, np.arange(len(w.hash))) for n in short]
+            rows = []
+            for n, starts in found:
+                h, inside = w.grams(n)
+                starts = starts[(starts >= 0) & (starts < len(h))]
+                starts = starts[inside[starts]]
+                ok = bit_mask(bits_of_windows, places_of(h[starts], n_window_bits))
+                rows.append((starts[ok], np.full(int(ok.sum()), n), h[starts[ok]].view(np.int64)))
+            at, n, own = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (zip(*rows, strict=True) if rows else ([], [], [])))
+            doc = w.doc[at.astype(np.int64)] if len(at) else np.zeros(0, np.int64)
+            order = np.argsort(doc, kind="stable")
+            at, n, own, doc = at[order], n[order], own[order], doc[order]
+            cuts = np.searchsorted(doc, np.arange(part.num_rows + 1)).astype(np.int32)
+            at = at - w.first[doc] if len(at) else at
+            lists = [pa.ListArray.from_arrays(pa.array(cuts), pa.array(x, t)) for x, t in ((at, pa.int32()), (n, pa.int32()), (own, pa.int64()))]
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(w.first), pa.int64()), *lists], names=[x.split()[0] for x in HASHES.split(", ")])
+
+    return docs.mapInArrow(emit, HASHES)
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """Per document row: doc_id, n_words, spans (pairs of word places, end exclusive, flattened; they may overlap), items."""
+    base = docs.select(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("doc_id"), F.xxhash64("text").alias("h"), "text")
+    items = item_hashes(benchmark)
+    windows = written(items.where("kind = 1").groupBy("n", F.col("h").alias("w")).agg(F.sort_array(F.collect_set("item_id")).alias("items")), "windows")
+    rows = written(candidates(base, items.where("kind = 0").select("h"), windows.select("n", "w")), "candidates")
+    some = rows.where(F.size("at") > 0)
+    each = some.dropDuplicates(["doc_id", "h"]).select("doc_id", "h", F.explode(F.arrays_zip("at", "n", "w")).alias("c")).select("doc_id", "h", "c.at", "c.n", "c.w")
+    met = skew_join(written(each, "each"), windows, ["n", "w"])
+    span = F.flatten(F.collect_list(F.array(F.col("at").cast("long"), (F.col("at") + F.col("n")).cast("long")))).alias("spans")
+    found = met.groupBy("doc_id", "h").agg(span, F.array_distinct(F.flatten(F.collect_set("items"))).alias("items"))
+    out = skew_join(some.select("doc_id", "h", "n_words"), found, ["doc_id", "h"], "left").select("doc_id", "n_words", "spans", "items")
+    rest = rows.where(F.size("at") <= 0).select("doc_id", "n_words", F.lit(None).cast("array<long>").alias("spans"), F.lit(None).cast("array<string>").alias("items"))
+    real = F.when(F.col("doc_id") != LEFT_OUT, F.col("doc_id")).alias("doc_id")
+    none = lambda c, t: F.coalesce(c, F.array().cast(t)).alias(c)
+    return out.unionByName(rest).select(real, "n_words", none("spans", "array<long>"), none("items", "array<string>"))
 
 
 def union_length(spans: list[int]) -> int:

@@ -218,13 +218,17 @@ def brute_contamination(rows, items):
     return sorted(out, key=repr)
 
 
-@pytest.mark.parametrize("block", [32 << 20, 300])
-def test_decontamination(spark, block, monkeypatch):
+@pytest.mark.parametrize("least", [1 << 20, 1 << 15])
+def test_decontamination(spark, least, monkeypatch):
+    from routed_sketch.llm import common
+
+    for name in ("LEAST_BITS", "MOST_BITS"):  # with so few bits there is no bitmap, and the join alone decides
+        monkeypatch.setattr(common, name, least)
     b = BASE.split()
     items = [(1, " ".join(b[10:30])), (2, " ".join(b[15:40]).upper()), (3, "one"), (4, " ".join(b[50:57])), (5, None), (6, ""), (None, " ".join(b[60:80])), (10, " ".join(b[10:30])), (11, words(12, 77))]
-    bench = spark.createDataFrame([(i, t, "x") for i, t in items], "item_id long, text string, doc_id string")
     rows = EDGE + [(400, words(9, 8) + " " + " ".join(b[12:22]) + "-" + words(4, 9)), (401, " ".join(b[12:21]))]
-    monkeypatch.setattr(decontam, "contamination", lambda d, x, f=decontam.contamination: f(d, x, block))
+    items += [(100 + i, words(40, 800 + i)) for i in range(300)] if least < 1 << 20 else []
+    bench = spark.createDataFrame([(i, t, "x") for i, t in items], "item_id long, text string, doc_id string")
     got = sorted((tuple(r) for r in decontam.decontaminate(docs_of(spark, rows), bench).collect()), key=repr)
     assert got == brute_contamination(rows, items)
 
@@ -391,6 +395,18 @@ def test_language(spark, sf):
     assert sum(r.lang == r.lang_pred for r in held) / len(held) > 0.95
     assert {r.lang_pred for r in out if r.doc_id in (9001, 9002, 9003)} == {"und"}
     assert all(0 <= r.score <= 1 for r in out)
+    assert [r.held_out for r in out if r.doc_id is None] == [False]
+
+
+def test_many_symbols():
+    """Far more than 127 byte values in use: no symbol is merged with another."""
+    r = random.Random(8)
+    a = [bytes(r.randrange(256) for _ in range(400)) for _ in range(4)]
+    t = langid.Trees({"x": a, "y": [bytes(range(200))]})
+    assert t.a > 200
+    raw = np.frombuffer(a[0], np.uint8)
+    cost = t.lengths(raw, np.array([0, len(raw)]))[0]
+    assert cost[0] < cost[1] / 2
 
 
 def test_code_length():
