@@ -24,7 +24,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_warc": lambda s, d: warc.archive(t(s, d, "pages")),
         "op6_neighbours": lambda s, d: ann.search(t(s, d, "embeddings")),
         "op7_licenses": lambda s, d: licenses.scan(t(s, d, "documents")),
-        "op8_suffix_dedup": lambda s, d: suffix_dedup.deduplicate(t(s, d, "documents")),
+        "op8_suffix_dedup": lambda s, d: suffix_dedup.deduplicate_both(t(s, d, "documents")),
         "op9_similar": lambda s, d: partenum.similar(t(s, d, "documents")),
         "op10_language": lambda s, d: langid.predict_languages(t(s, d, "documents")),
     }
@@ -57,8 +57,15 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIG
 FROM d LEFT JOIN h USING (rid) LEFT JOIN f USING (rid)"""
 
 # documents are cut into hex digits, two a byte, so that places and lengths count bytes
-SUFFIX_SQL = """
-WITH d AS (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+SUFFIX_SQL = rf"""
+WITH d AS MATERIALIZED (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS x, {_LOWER} AS small FROM documents),
+tok AS (SELECT rid, small, regexp_extract_all(small, '[^\x20\x09-\x0D]+') AS v FROM d),
+u AS (SELECT rid, p, hash(array_to_string(v[p:p + 49], ' ')) AS k, md5(array_to_string(v[p:p + 49], ' ')) AS m FROM (SELECT rid, v, unnest(range(1, len(v) - 48)) AS p FROM tok WHERE len(v) >= 50)),
+again AS (SELECT rid, p FROM u SEMI JOIN (SELECT k, m FROM u GROUP BY k, m HAVING count(*) > 1) r ON u.k = r.k AND u.m = r.m),
+hits AS (SELECT DISTINCT rid, unnest(range(p, p + 50)) AS i FROM again),
+pieces AS (SELECT rid, regexp_split_to_array(regexp_replace(small, '^[\x20\x09-\x0D]+', ''), '[^\x20\x09-\x0D]+') AS gaps, v FROM tok WHERE rid IN (SELECT rid FROM hits)),
+passages AS (SELECT hits.rid, sum(strlen(v[hits.i]) + CASE WHEN following.i IS NOT NULL THEN strlen(gaps[hits.i + 1]) ELSE 0 END) AS n_passage_bytes
+  FROM hits JOIN pieces ON pieces.rid = hits.rid LEFT JOIN (SELECT rid AS r2, i - 1 AS before, i FROM hits) following ON following.r2 = hits.rid AND following.before = hits.i GROUP BY hits.rid),
 w AS (SELECT rid, p, hash(substr(x, 2 * p + 1, 800)) AS k, md5(substr(x, 2 * p + 1, 800)) AS m
   FROM (SELECT rid, x, unnest(range(0, length(x) // 2 - 399)) AS p FROM d WHERE length(x) >= 800)),
 r AS (SELECT rid, p FROM w SEMI JOIN (SELECT k, m FROM w GROUP BY k, m HAVING count(*) > 1) t ON w.k = t.k AND w.m = t.m),
@@ -69,8 +76,9 @@ kept AS (SELECT rid, s, t, coalesce(lag(t) OVER o, 0) AS before, lead(s) OVER o
 parts AS (SELECT kept.rid, string_agg(substr(x, 2 * before + 1, 2 * (s - before)), '' ORDER BY s) AS head, max(t) AS last, sum(t - s) AS gone, count(*) AS n
   FROM kept JOIN d ON d.rid = kept.rid GROUP BY kept.rid)
 SELECT doc_id, CAST(length(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(n, 0) AS BIGINT) AS n_spans,
-  sha256(unhex(CASE WHEN n IS NULL THEN x ELSE head || substr(x, 2 * last + 1) END)) AS kept_sha256
-FROM d LEFT JOIN parts ON d.rid = parts.rid"""
+  sha256(unhex(CASE WHEN n IS NULL THEN x ELSE head || substr(x, 2 * last + 1) END)) AS kept_sha256,
+  CAST(coalesce(n_passage_bytes, 0) AS BIGINT) AS n_passage_bytes
+FROM d LEFT JOIN parts ON d.rid = parts.rid LEFT JOIN passages ON d.rid = passages.rid"""
 
 SIMILAR_SQL = f"""
 WITH RECURSIVE d AS (SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all({_LOWER}, '[^\x20\x09-\x0D]+') AS w FROM documents),

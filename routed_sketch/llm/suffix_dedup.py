@@ -32,7 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import BYTE_CODE, U64, KeyFilter, Words, bit_mask, byte_view, drop, is_word_table, mix, pieces, powers, skew_join, written
@@ -295,7 +295,8 @@ def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, kee
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, words: bool = False, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
-    """doc_id, n_bytes, spans (flattened start, end of the bytes that go), sha or kept (see outcome), extra columns.
+    """doc_id, h (xxhash64 of the text), n_bytes, spans (flattened start, end of the bytes that go), sha or kept (see
+    outcome), extra columns.
 
     length counts bytes, or words with `words`.
     """
@@ -307,13 +308,28 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, words: bool = False, e
     places = suffix_repeats(opened, length, words).groupBy("doc_id", "h").agg(F.collect_list("places").alias("places"))
     late = finished(opened, places, length, words, keep_text)
     out = done.where("text IS NULL").select(late.columns).unionByName(late)
-    return out.select(F.when(F.col("doc_id") != LEFT_OUT, F.col("doc_id")).alias("doc_id"), "n_bytes", "spans", "sha", "kept", *[F.col(f"extra.{c}").alias(c) for c in extra])
+    return out.select(F.when(F.col("doc_id") != LEFT_OUT, F.col("doc_id")).alias("doc_id"), "h", "n_bytes", "spans", "sha", "kept", *[F.col(f"extra.{c}").alias(c) for c in extra])
+
+
+def bytes_of(spans: str) -> Column:
+    """Bytes in flattened (start, end) pairs."""
+    total = F.expr(f"aggregate(sequence(0, cast(size({spans}) / 2 as int) - 1), 0L, (a, i) -> a + {spans}[2 * i + 1] - {spans}[2 * i])")
+    return F.when(F.size(spans) > 0, total).otherwise(F.lit(0).cast("long"))
 
 
 def deduplicate(docs: DataFrame, length: int = LENGTH, words: bool = False) -> DataFrame:
     """The op8 contract: doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
-    gone = F.expr("aggregate(sequence(0, cast(size(spans) / 2 as int) - 1), 0L, (a, i) -> a + spans[2 * i + 1] - spans[2 * i])")
-    return repeated_spans(docs, length, words).select("doc_id", "n_bytes", F.when(F.size("spans") > 0, gone).otherwise(F.lit(0).cast("long")).alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
+    return repeated_spans(docs, length, words).select("doc_id", "n_bytes", bytes_of("spans").alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
+
+
+def deduplicate_both(docs: DataFrame) -> DataFrame:
+    """deduplicate() and, last, n_passage_bytes: bytes in passages of WORD_LENGTH words that also start elsewhere, which
+    are often shorter than LENGTH bytes. Those are counted, not taken out of the kept bytes."""
+    per_row = repeated_spans(docs).select("doc_id", "h", "n_bytes", bytes_of("spans").alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
+    passages = repeated_spans(docs, WORD_LENGTH, words=True).where(F.size("spans") > 0)
+    passages = passages.groupBy(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("id"), "h").agg(F.max(bytes_of("spans")).alias("n_passage_bytes"))
+    out = per_row.withColumn("id", F.coalesce("doc_id", F.lit(LEFT_OUT))).join(passages, ["id", "h"], "left")
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", F.coalesce("n_passage_bytes", F.lit(0).cast("long")).alias("n_passage_bytes"))
 
 
 # ---------------------------------------------------------------- the sort of open suffixes
