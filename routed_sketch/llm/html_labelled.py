@@ -1,4 +1,7 @@
-"""Labelled pages: (markup, the words of the article). Written by hand; the extractor's weights are learned from them."""
+"""Labelled pages: (markup, the words of the article). Some written by hand, others built from a seed; the extractor's
+weights are learned from them."""
+
+import random
 
 PAGES = [
     (
@@ -31,3 +34,28 @@ PAGES = [
         "A short note Nothing much happened.",
     ),
 ]
+
+
+def plain_page(seed: int) -> tuple[str, str]:
+    """A page whose markup says nothing of what is article: short lines in many elements around long paragraphs."""
+    r = random.Random(seed)
+    word = lambda: "".join(r.choice("bcdfglmnprstv") + r.choice("aeiou") for _ in range(r.randint(1, 4)))
+    line = lambda n: " ".join(word() for _ in range(n))
+    short = lambda: r.choice(["<div><div>{}</div></div>", "<div><span>{}</span></div>", "<p><b>{}</b></p>", "<ul><li>{}</li></ul>", "<div><em>{}</em><br></div>"]).format(line(r.randint(1, 2)))
+    article, markup = [], []
+    article.append(line(r.randint(4, 9)))
+    markup.append(f"<h2>{article[-1]}</h2>")
+    for _ in range(r.randint(2, 6)):
+        article.append(line(r.randint(25, 90)))
+        markup.append(f"<p>{article[-1]}</p>" if r.random() < 0.7 else f"<div>{article[-1]}</div>")
+        if r.random() < 0.3:
+            article.append(line(r.randint(2, 5)))
+            markup.append(r.choice(["<ul><li>{}</li></ul>", "<table><tr><td>{}</td></tr></table>"]).format(article[-1]))
+    last = line(r.randint(25, 60))
+    article.append(last)
+    markup.append(f"<p>{last}</p>")
+    top, bottom = ("".join(short() for _ in range(r.randint(3, 9))) for _ in range(2))
+    return f"<html><body>{top}{''.join(markup)}{bottom}</body></html>", " ".join(article)
+
+
+PAGES += [plain_page(seed) for seed in range(12)]

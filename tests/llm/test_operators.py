@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -10,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from routed_sketch.llm import ann, decontam, html_extract, langid, licenses, packing, partenum, quality, suffix_dedup, warc
+from routed_sketch.llm import ann, decontam, html_extract, html_labelled, langid, licenses, packing, partenum, quality, suffix_dedup, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, score double, h string"
 
@@ -376,6 +377,37 @@ def test_main_text(spark):
     assert out[:4] == [(1, text, len(text)), (1, text, len(text)), (2, "", 0), (3, "", 0)]
 
 
+def f1(a, b):
+    a, b = Counter(a.split()), Counter(b.split())
+    return 2 * sum((a & b).values()) / max(1, sum(a.values()) + sum(b.values()))
+
+
+def test_region_decides():
+    """Pages that training has not seen: the scan drops short texts around the article, and without it they stay."""
+    own = html_extract.default_extractor()
+    held = [html_labelled.plain_page(seed) for seed in range(1000, 1060)]
+    with_scan, without = (sum(f1(own.text(p, region), a) for p, a in held) / len(held) for region in (True, False))
+    assert with_scan > 0.98 and with_scan > without + 0.01
+    assert all(own.w[i] < 0 for i in html_extract.TAGS)
+
+
+@pytest.mark.parametrize("page", ["<a " * 300_000, '<a "x>y" ' * 60_000, "<b>" * 60_000 + "</i>" * 60_000, "<ul>" + "<b>" * 30_000 + "<li></li>" * 30_000, "<script>" * 50_000, "<div><p>" * 30_000 + "</q>" * 30_000, "<!--" * 100_000])
+def test_malformed_pages_take_linear_time(page):
+    t = time.perf_counter()
+    html_extract.default_extractor().text(page)
+    assert time.perf_counter() - t < 15
+
+
+def test_malformed_pages():
+    text = html_extract.default_extractor().text
+    body = "Some words that stand here, more than a few of them, so that they count."
+    assert text(f"<article><p>{body} 1 < 2 and a<b") == f"{body} 1 < 2 and a<b"
+    assert text(f"<article><p>{body}</q></i><b>more</p></b></article>") == f"{body}more"
+    assert text(f'<article><p class="x>{body}</p><p>and {body}</p>') in (f"and {body}", f"{body}\nand {body}")
+    assert text(f"<p>{body}</p><!-- open {body}") == body
+    assert text(f"<label>Mail</label><article><p>{body}</p></article>") == body
+
+
 def test_best_region():
     assert html_extract.best_region([-1, 2, -1, 3, -9, 4]) == (1, 4)
     assert html_extract.best_region([-1, -2]) == (0, 0) and html_extract.best_region([]) == (0, 0)
