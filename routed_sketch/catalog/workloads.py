@@ -12,22 +12,21 @@ from pyspark.sql import functions as F
 from ..config import SketchConfig
 from ..functions import keys
 from ..functions.hashing import P31, owner, owner_sql
-from ..operators import countmin, filtered, metrics
+from ..operators import countmin, filtered, handoff, metrics
 from ..plans import layouts
 from ..sources import tables
 from .base import CATALOG, CFG, FIG, TRUTH, UNIVERSE, ZIPF, filtered_sql, group_sql, hot_sql, layout_sql, query, stream, stream_sql, truth, universe, with_s, zipf, zipf_sql
 
 TS = [1, 2, 4, 8, 16, 32, 64]
-_GRID = ", ".join(f"({t}, '{n}')" for t in TS for n in layouts.PLAIN)
 
 
-def grid_sql(source: str, cfg: SketchConfig) -> str:
+def grid_sql(source: str, cfg: SketchConfig, Ts=tuple(TS)) -> str:
     """CTEs up to est (T, layout, key, truth, est) over a source with key, u, weight."""
     grp = "CAST(CASE layout WHEN 'owner' THEN key % T WHEN 'local' THEN u % T ELSE 0 END AS INT)"
     wide = f"({cfg.buckets} * CASE layout WHEN 'shared' THEN T ELSE 1 END)"
     place = f"CAST(((hp.a * key + hp.b) % {P31}) % {wide} AS BIGINT)"
     hp = f"(VALUES {cfg.family.values_sql()}) hp(row, a, b)"
-    return f"""WITH s AS MATERIALIZED (SELECT key, seq AS u, weight FROM {source} s0), grid(T, layout) AS (VALUES {_GRID}),
+    return f"""WITH s AS MATERIALIZED (SELECT key, seq AS u, weight FROM {source} s0), grid(T, layout) AS (VALUES {", ".join(f"({t}, '{n}')" for t in Ts for n in layouts.PLAIN)}),
 tr AS (SELECT key, CAST(sum(weight) AS BIGINT) AS truth FROM s GROUP BY key),
 each AS MATERIALIZED (SELECT T, layout, {grp} AS grp, key, sum(weight) AS n FROM s, grid GROUP BY ALL),
 cells AS MATERIALIZED (SELECT T, layout, grp, hp.row, {place} AS bucket, CAST(sum(n) AS BIGINT) AS cnt FROM each, {hp} GROUP BY ALL),
@@ -54,7 +53,7 @@ def _(spark, d):
     return metrics.are(_grid(zipf(spark, d)), "T", "layout")
 
 
-@query("agg_pivot_are", f"{grid_sql(zipf_sql(), FIG)} PIVOT (SELECT T, layout, round(avg((est - truth)::DOUBLE / truth), 6) AS are FROM est GROUP BY ALL) ON layout USING first(are) GROUP BY T")
+@query("agg_pivot_are", f"{grid_sql(zipf_sql(), FIG)} SELECT T, {', '.join(f'max(are) FILTER (layout = {n!r}) AS {n}' for n in sorted(layouts.PLAIN))} FROM ({_ARE}) GROUP BY T")
 def _(spark, d):
     return metrics.are(_grid(zipf(spark, d)), "T", "layout").groupBy("T").pivot("layout", sorted(layouts.PLAIN)).agg(F.first("are"))
 
@@ -285,10 +284,11 @@ def _counts(spark, d, skew, per_100k, T):
 def _cost_sql(source: str, cfg: SketchConfig) -> str:
     r, f, T = cfg.rows, cfg.f, cfg.T
     return f"""SELECT v.* FROM (SELECT sum(n) AS n, sum(q) AS q FROM {source}) t,
- (SELECT sum(n) FILTER (r > {f}) AS n_miss FROM (SELECT n, row_number() OVER (PARTITION BY sub ORDER BY n DESC, key) AS r FROM {source})) b,
- (SELECT sum(shipped) FILTER (r > {f}) AS s_miss, sum(q) FILTER (r > {f}) AS q_miss FROM (SELECT *, row_number() OVER (PARTITION BY key % {T} ORDER BY n DESC, key) AS r FROM (SELECT key, sum(n) AS n, sum(q) AS q, count(*) FILTER (n > 0) AS shipped FROM {source} GROUP BY key))) c,
- LATERAL (SELECT * FROM (VALUES ('local', CAST(n * {r} AS BIGINT), CAST(q * {r * T} AS BIGINT), {T}), ('shared', CAST(n * {r} AS BIGINT), CAST(q * {r} AS BIGINT), 1),
-  ('filtered_local', CAST(coalesce(n_miss, 0) * {r} AS BIGINT), CAST(q * {(r + f) * T} AS BIGINT), {T}), ('routed', CAST(coalesce(s_miss, 0) * {r} AS BIGINT), CAST(q * {T * f + f} + coalesce(q_miss, 0) * {r} AS BIGINT), 1)) x(layout, insert_touches, query_touches, sketches_a_query)) v"""
+ (SELECT coalesce(sum(n) FILTER (r > {f}), 0) AS n_miss FROM (SELECT n, row_number() OVER (PARTITION BY sub ORDER BY n DESC, key) AS r FROM {source})) b,
+ (SELECT sum(shipped) AS s, coalesce(sum(shipped) FILTER (r > {f}), 0) AS s_miss, coalesce(sum(q) FILTER (r > {f}), 0) AS q_miss FROM (SELECT *, row_number() OVER (PARTITION BY key % {T} ORDER BY n DESC, key) AS r FROM (SELECT key, sum(n) AS n, sum(q) AS q, count(*) FILTER (n > 0) AS shipped FROM {source} GROUP BY key))) c,
+ LATERAL (SELECT layout, CAST(i AS BIGINT) AS insert_touches, CAST(si AS BIGINT) AS insert_scans, CAST(x AS BIGINT) AS query_touches, CAST(sx AS BIGINT) AS query_scans, sketches_a_query FROM (VALUES
+  ('local', n * {r}, 0, q * {r * T}, 0, {T}), ('shared', n * {r}, 0, q * {r}, 0, 1), ('filtered_local', n_miss * {r}, n * {f}, q * {r * T}, q * {f * T}, {T}),
+  ('routed', s_miss * {r}, (n + s) * {f}, q_miss * {r}, q * {T * f + f}, 1)) x(layout, i, si, x, sx, sketches_a_query)) v"""
 
 
 def _counts_sql(skew: float, per_100k: int, T: int) -> str:
@@ -309,7 +309,36 @@ _cost_query("fig5_cost_insert_only", [(1.5, 0, t) for t in (1, 2, 4, 8, 16, 32)]
 _cost_query("fig5b_mix", [(1.5, 100, t) for t in (1, 2, 4, 8, 16, 32)], "T", lambda p: p[2])
 _cost_query("fig5c_mix", [(1.5, 300, t) for t in (1, 2, 4, 8, 16, 32)], "T", lambda p: p[2])
 _cost_query("fig7_rate_sweep", [(1.5, r, 32) for r in (0, 100, 200, 300)], "per_100k", lambda p: p[1])
-_cost_query("fig8_skew_sweep", [(s, 300, 32) for s in (0.0, 0.5, 1.0, 1.5, 2.0, 2.5, 3.0)], "skew_x10", lambda p: int(p[0] * 10))
+_cost_query("fig6_wide_platform", [(1.5, 300, t) for t in (36, 72, 144, 288)], "T", lambda p: p[2])
+
+SKEWS, LOADS = (0.0, 0.5, 1.0, 1.5, 2.0, 2.5, 3.0), (0, 100, 300)
+
+
+def _loads(s, *by):
+    """Counts of a stream under each load, in one pass: a load's queries are drawn from the same hash."""
+    draw = F.pmod(keys.fingerprint31(F.col("seq")), F.lit(100_000))
+    each = s.withColumn("draw", draw).withColumn("per_100k", F.explode(F.array(*map(F.lit, LOADS))))
+    asks = F.col("draw") < F.col("per_100k")
+    return each.groupBy(*by, "per_100k", "sub", "key").agg(F.count_if(~asks).alias("n"), F.count_if(asks).alias("q"))
+
+
+@query("fig8_skew_sweep", " UNION ALL ".join(f"SELECT {int(s * 10)} AS skew_x10, {load} AS per_100k, c.* FROM ({_cost_sql(_counts_sql(s, load, 32), replace(FIG, T=32))}) c" for s in SKEWS for load in LOADS))
+def _(spark, d):
+    """All skews and the three loads of the figure: rate 0, 0.1 % and 0.3 %."""
+    s = functools.reduce(lambda a, b: a.unionByName(b), (zipf(spark, d, x, 32).withColumn("skew_x10", F.lit(int(x * 10))) for x in SKEWS))
+    return metrics.cost_counters(_loads(s, "skew_x10"), replace(FIG, T=32), ("skew_x10", "per_100k"))
+
+
+@query("fig5_cost_bounded")
+def _(spark, d):
+    """Cost with what buffers of f keys really ship: an ordered loop, so there is no SQL; tests compare it with a plain one."""
+    parts = []
+    for t in (1, 4, 16, 32):
+        cfg = replace(FIG, T=t)
+        ops = tables.operations(zipf(spark, d, 1.5, t), 300)
+        sent = handoff.flush_events(ops.where("op = 'I'"), cfg).where("NOT residual").groupBy("key").agg(F.count(F.lit(1)).alias("shipped"))
+        parts.append(metrics.cost_counters(_counts(spark, d, 1.5, 300, t), cfg, shipped=sent).withColumn("T", F.lit(t)))
+    return functools.reduce(lambda a, b: a.unionByName(b), parts)
 
 
 @query("fig8_combine_ratio", " UNION ALL ".join(f"SELECT {int(s * 10)} AS skew_x10, count(*) AS arrivals, count(DISTINCT sub * 1000000::BIGINT + key) AS shipped, round(count(*)::DOUBLE / count(DISTINCT sub * 1000000::BIGINT + key), 6) AS combine FROM {zipf_sql(s, 32)} z{int(s * 10)}" for s in (0.0, 0.5, 1.0, 1.5, 2.0, 2.5, 3.0)))
@@ -331,15 +360,33 @@ def _(spark, d):
     return each.groupBy("source").agg(F.sum("n").alias("arrivals"), F.count(F.lit(1)).alias("shipped")).withColumn("combine", F.round(F.col("arrivals") / F.col("shipped"), 6))
 
 
+# words repeat, so that their own code can't draw queries; a hash of the code and of the load's place does for all sources
+_REAL_COST = {"conversations": tables.word_stream_sql("conversations", 32), "users": tables.event_stream_sql(32)}
+
+
+def _real_counts_sql(source: str, load: int) -> str:
+    n = f"(SELECT sub, key, count(*) AS m FROM {source} x GROUP BY ALL)"
+    return f"(SELECT sub, key, m - m * {load} // 100000 AS n, m * {load} // 100000 AS q FROM {n} y)"
+
+
+@query("fig8_real_cost", " UNION ALL ".join(f"SELECT '{name}' AS source, {load} AS per_100k, c.* FROM ({_cost_sql(_real_counts_sql(sql, load), replace(FIG, T=32))}) c" for name, sql in _REAL_COST.items() for load in (0, 1000, 3000)))
+def _(spark, d):
+    """Real streams by layout under three loads; a load takes its share of each key's occurrences as queries."""
+    streams = {"conversations": tables.word_stream(spark, d, "conversations", 32).drop("key_text"), "users": tables.event_stream(spark, d, 32)}
+    each = functools.reduce(lambda a, b: a.unionByName(b), (s.groupBy(F.lit(n).alias("source"), "sub", "key").agg(F.count(F.lit(1)).alias("m")) for n, s in streams.items()))
+    each = each.withColumn("per_100k", F.explode(F.array(*map(F.lit, (0, 1000, 3000))))).withColumn("q", F.expr("m * per_100k div 100000"))
+    return metrics.cost_counters(each.select("source", "per_100k", "sub", "key", (F.col("m") - F.col("q")).alias("n"), "q"), replace(FIG, T=32), ("source", "per_100k"))
+
+
 # the k-th queries of all workers are pending at the same time; equal keys among them are searched once
-def _searches(s):
-    asked = tables.operations(s, 3000).where("op = 'Q'")
+def _searches(s, per_100k=300):
+    asked = tables.operations(s, per_100k).where("op = 'Q'")
     epoch = F.row_number().over(Window.partitionBy("sub").orderBy("seq", "key"))
     return asked.withColumn("epoch", epoch).groupBy("epoch", "key").agg(F.count(F.lit(1)).alias("m")).agg(F.sum("m").alias("queries"), F.count(F.lit(1)).alias("searches"))
 
 
-def _searches_sql(skew: float, T: int) -> str:
-    return f"(SELECT CAST(sum(m) AS BIGINT) AS queries, count(*) AS searches FROM (SELECT epoch, key, count(*) AS m FROM (SELECT key, row_number() OVER (PARTITION BY sub ORDER BY seq, key) AS epoch FROM {tables.operations_sql(zipf_sql(skew, T), 3000)} o WHERE op = 'Q') GROUP BY ALL))"
+def _searches_sql(skew: float, T: int, per_100k: int = 300) -> str:
+    return f"(SELECT CAST(sum(m) AS BIGINT) AS queries, count(*) AS searches FROM (SELECT epoch, key, count(*) AS m FROM (SELECT key, row_number() OVER (PARTITION BY sub ORDER BY seq, key) AS epoch FROM {tables.operations_sql(zipf_sql(skew, T), per_100k)} o WHERE op = 'Q') GROUP BY ALL))"
 
 
 @query("fig9a_coalesce", " UNION ALL ".join(f"SELECT {t} AS T, x.* FROM {_searches_sql(1.5, t)} x" for t in (1, 2, 4, 8, 16, 32, 64)))
@@ -352,15 +399,43 @@ def _(spark, d):
     return functools.reduce(lambda a, b: a.unionByName(b), (_searches(zipf(spark, d, s, 32)).select(F.lit(int(s * 10)).alias("skew_x10"), "queries", "searches") for s in (0.0, 0.5, 1.0, 1.5, 2.0, 2.5, 3.0)))
 
 
+@query("fig9a_coalesce_dense", " UNION ALL ".join(f"SELECT {t} AS T, x.* FROM {_searches_sql(1.5, t, 3000)} x" for t in (1, 8, 64)))
+def _(spark, d):
+    """At ten times the figure's query share, for streams too short to have many queries pending."""
+    return functools.reduce(lambda a, b: a.unionByName(b), (_searches(zipf(spark, d, 1.5, t), 3000).select(F.lit(t).alias("T"), "queries", "searches") for t in (1, 8, 64)))
+
+
 _cost_query("fig10a_query_cost", [(1.2, 300, t) for t in (1, 2, 4, 8, 16, 32, 64)], "T", lambda p: p[2])
 _cost_query("fig10b_query_cost", [(s, 300, 64) for s in (0.0, 1.0, 2.0, 3.0)], "skew_x10", lambda p: int(p[0] * 10))
 
 
-@query("l11_design_matrix", f"""WITH c AS ({_cost_sql(_counts_sql(1.5, 300, 32), replace(FIG, T=32))}) SELECT layout, CASE WHEN insert_touches * 2 > max(insert_touches) OVER () THEN 'low' ELSE 'high' END AS insert_rate, CASE WHEN sketches_a_query > 1 THEN 'low' ELSE 'high' END AS query_support FROM c""")
+# how many workers write to one sketch, how many sketches a query reads, whether it is mailed to another worker, and the relative error
+# against one sketch of a worker's size (the reference) decide the four columns
+_M32 = replace(FIG, T=32)
+_RATED = """SELECT layout, CASE WHEN writers > 1 THEN 'low' ELSE 'high' END AS insert_rate, CASE WHEN sketches > 1 THEN 'low' WHEN mailed THEN 'medium-high' ELSE 'high' END AS query_support,
+ CASE WHEN writers > 1 THEN 'low' ELSE 'high' END AS scalability, CASE WHEN error_ratio > 0.5 THEN 'low' ELSE 'high' END AS accuracy, error_ratio"""
+
+
+@query(
+    "l11_design_matrix",
+    f"""{grid_sql(zipf_sql(1.5, 32), FIG, (32,))}, err AS (SELECT layout, avg((est - truth)::DOUBLE / truth) AS e FROM est GROUP BY layout)
+ {_RATED} FROM (SELECT m.*, round(e / (SELECT e FROM err WHERE layout = 'reference'), 6) AS error_ratio FROM (VALUES ('local', 'local', 1, 32, false), ('shared', 'shared', 32, 1, false), ('routed', 'owner', 1, 1, true)) m(layout, kernel, writers, sketches, mailed) JOIN err ON err.layout = m.kernel)""",
+)
 def _(spark, d):
-    c = metrics.cost_counters(_counts(spark, d, 1.5, 300, 32), replace(FIG, T=32))
-    most = F.max("insert_touches").over(Window.partitionBy())
-    return c.select("layout", F.when(F.col("insert_touches") * 2 > most, "low").otherwise("high").alias("insert_rate"), F.when(F.col("sketches_a_query") > 1, "low").otherwise("high").alias("query_support"))
+    """The four columns of the comparison of designs at T = 32, from counts and the measured error."""
+    err = _grid(zipf(spark, d, 1.5, 32), FIG, [32]).groupBy("layout").agg(F.avg((F.col("est") - F.col("truth")) / F.col("truth")).alias("e"))
+    kinds = spark.createDataFrame([("local", "local", 1, 32, False), ("shared", "shared", 32, 1, False), ("routed", "owner", 1, 1, True)], "layout string, kernel string, writers int, sketches int, mailed boolean")
+    base = err.where("layout = 'reference'").select(F.col("e").alias("base"))
+    rated = kinds.join(err.withColumnRenamed("layout", "kernel"), "kernel").crossJoin(F.broadcast(base)).withColumn("error_ratio", F.round(F.col("e") / F.col("base"), 6))
+    one_writer = F.when(F.col("writers") > 1, "low").otherwise("high")
+    return rated.select(
+        "layout",
+        one_writer.alias("insert_rate"),
+        F.when(F.col("sketches") > 1, "low").when(F.col("mailed"), "medium-high").otherwise("high").alias("query_support"),
+        one_writer.alias("scalability"),
+        F.when(F.col("error_ratio") > 0.5, "low").otherwise("high").alias("accuracy"),
+        "error_ratio",
+    )
 
 
 # ---------------------------------------------------------------- monitors and joins

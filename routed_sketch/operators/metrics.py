@@ -20,11 +20,28 @@ def are(estimates: DataFrame, *by: str) -> DataFrame:
     return estimates.groupBy(*by).agg(F.round(F.avg(relative_error(F.col("est"), F.col("truth"))), 6).alias("are"))
 
 
+SPREAD = 4096  # keys of one count are ranked in stretches of so many codes, so that no task holds all of them
+
+
+def _places(estimates: DataFrame, by: str) -> DataFrame:
+    """estimates with start and end: the stream places of a key when keys are ordered by falling truth count, then by key.
+
+    Two levels: sums by (count, stretch of keys) are few and give each stretch its first place; inside a stretch a window
+    goes on. So no task orders all keys of a layout.
+    """
+    each = estimates.withColumn("part_", F.floor(F.col("key") / SPREAD))
+    sums = each.groupBy(by, "truth", "part_").agg(F.sum("truth").alias("mass_"))
+    before = F.sum("mass_").over(Window.partitionBy(by).orderBy(F.desc("truth"), "part_").rowsBetween(Window.unboundedPreceding, 0)) - F.col("mass_")
+    inside = F.row_number().over(Window.partitionBy(by, "truth", "part_").orderBy("key")) - 1
+    out = each.withColumn("inside_", inside).join(sums.withColumn("before_", before).drop("mass_"), [by, "truth", "part_"])
+    start = F.col("before_") + F.col("inside_") * F.col("truth")
+    return out.withColumns({"start": start, "end": start + F.col("truth")}).drop("part_", "inside_", "before_")
+
+
 def error_curve(estimates: DataFrame, by: str, window: int = 1000) -> DataFrame:
     """(by, pos, running_mean) at each multiple of `window`: stream places by falling truth count, mean error of the last
     `window` places. A key of count c owns c places; it is spread over the stretches it touches, never over its places."""
-    w = Window.partitionBy(by).orderBy(F.desc("truth"), "key").rowsBetween(Window.unboundedPreceding, 0)
-    each = estimates.withColumn("end", F.sum("truth").over(w)).withColumn("start", F.col("end") - F.col("truth"))
+    each = _places(estimates, by)
     part = F.explode(F.sequence(F.floor(F.col("start") / window), F.floor((F.col("end") - 1) / window)))
     each = each.select(by, "start", "end", (F.col("est") - F.col("truth")).alias("error"), part.alias("part"))
     inside = F.least("end", (F.col("part") + 1) * window) - F.greatest("start", F.col("part") * window)
@@ -34,15 +51,12 @@ def error_curve(estimates: DataFrame, by: str, window: int = 1000) -> DataFrame:
 
 def exact_keys(estimates: DataFrame, by: str, top: int = 100) -> DataFrame:
     """(by, exact_keys, exact_top, max_error, mean_error): keys without error, among all and among the `top` hottest;
-    the mean is over occurrences."""
+    the mean is over occurrences. Only the hottest keys are ranked."""
+    each = estimates.withColumn("error", F.col("est") - F.col("truth"))
     r = F.row_number().over(Window.partitionBy(by).orderBy(F.desc("truth"), "key"))
-    each = estimates.withColumn("r", r).withColumn("error", F.col("est") - F.col("truth"))
-    return each.groupBy(by).agg(
-        F.count_if(F.col("error") == 0).alias("exact_keys"),
-        F.count_if((F.col("error") == 0) & (F.col("r") <= top)).alias("exact_top"),
-        F.max("error").alias("max_error"),
-        F.round(F.sum(F.col("error") * F.col("truth")) / F.sum("truth"), 6).alias("mean_error"),
-    )
+    hottest = each.withColumn("r", r).where(F.col("r") <= top).groupBy(by).agg(F.count_if(F.col("error") == 0).alias("exact_top"))
+    whole = each.groupBy(by).agg(F.count_if(F.col("error") == 0).alias("exact_keys"), F.max("error").alias("max_error"), F.round(F.sum(F.col("error") * F.col("truth")) / F.sum("truth"), 6).alias("mean_error"))
+    return whole.join(hottest, by).select(by, "exact_keys", "exact_top", "max_error", "mean_error")
 
 
 def owner_load(stream: DataFrame, cfg: SketchConfig) -> DataFrame:
@@ -90,36 +104,46 @@ def memory_audit(spark: SparkSession, cfg: SketchConfig, Ts: list[int], mode: st
     return spark.createDataFrame(rows, "T int, layout string, cells long, buffer_cells long, filter_cells long, mailbox_cells long")
 
 
-def cost_counters(counts: DataFrame, cfg: SketchConfig) -> DataFrame:
-    """(layout, insert_touches, query_touches, sketches_a_query) from (sub, key, n, q): arrivals and queries of a key in a
-    sub-stream. Counters of cells touched, the measure that does not depend on the machine.
+def cost_counters(counts: DataFrame, cfg: SketchConfig, by: tuple[str, ...] = (), shipped: DataFrame | None = None) -> DataFrame:
+    """(by, layout, insert_touches, insert_scans, query_touches, query_scans, sketches_a_query) from (by, sub, key, n, q):
+    arrivals and queries of a key in a sub-stream. Counters that do not depend on the machine: cells touched, and slots of
+    buffers and filters looked at (all f of them each time).
 
-    local and shared touch every row for each arrival; a filter takes the f hottest keys of its sketch out of that;
-    routed ships what a sub-stream has combined of a key once, so it touches rows for each shipped, unfiltered row.
+    local and shared touch every row for each arrival; a filter takes the f hottest keys of its sketch out of that, at
+    the price of a scan each arrival. routed scans a buffer each arrival and the owner's filter for each row that is shipped, and touches
+    cells for shipped, unfiltered rows. `shipped` (by, key, shipped) is what bounded buffers really ship; without it a sub-stream is
+    taken to combine all of a key, as the map-side combiner of a batch build does. Only the top f of each group are ranked.
     """
     T, rows, f = cfg.T, cfg.rows, cfg.f
-    total = counts.agg(F.sum("n").alias("n"), F.sum("q").alias("q"))
-    by_sub = counts.withColumn("r", F.row_number().over(Window.partitionBy("sub").orderBy(F.desc("n"), "key")))
-    by_sub = by_sub.agg(F.sum(F.when(F.col("r") > f, F.col("n")).otherwise(0)).alias("n_miss"))
-    per_key = counts.groupBy("key").agg(F.sum("n").alias("n"), F.sum("q").alias("q"), F.count_if(F.col("n") > 0).alias("shipped"))
-    o = Window.partitionBy(owner(F.col("key"), T, cfg.owner_kind)).orderBy(F.desc("n"), "key")
-    routed = per_key.withColumn("r", F.row_number().over(o)).agg(
-        F.sum(F.when(F.col("r") > f, F.col("shipped")).otherwise(0)).alias("s_miss"), F.sum(F.when(F.col("r") > f, F.col("q")).otherwise(0)).alias("q_miss")
-    )
-    one = total.crossJoin(by_sub).crossJoin(routed)
-    n, q = F.col("n"), F.col("q")
+    on = list(by)
+    total = counts.groupBy(*on).agg(F.sum("n").alias("n"), F.sum("q").alias("q"))
+    ranked = counts.withColumn("r", F.row_number().over(Window.partitionBy(*on, "sub").orderBy(F.desc("n"), "key")))
+    by_sub = ranked.where(F.col("r") <= f).groupBy(*on).agg(F.sum("n").alias("n_hot"))
+    per_key = counts.groupBy(*on, "key").agg(F.sum("n").alias("n"), F.sum("q").alias("q"), F.count_if(F.col("n") > 0).alias("shipped"))
+    if shipped is not None:
+        per_key = per_key.drop("shipped").join(shipped.select(*on, "key", "shipped"), [*on, "key"], "left").fillna(0, ["shipped"])
+    o = Window.partitionBy(*on, owner(F.col("key"), T, cfg.owner_kind)).orderBy(F.desc("n"), "key")
+    sent = per_key.groupBy(*on).agg(F.sum("shipped").alias("shipped"))
+    hot = per_key.withColumn("r", F.row_number().over(o)).where(F.col("r") <= f).groupBy(*on).agg(F.sum("shipped").alias("s_hot"), F.sum("q").alias("q_hot"))
+    one = total
+    for part in (by_sub, sent, hot):  # one row a point of `by` each
+        one = one.join(F.broadcast(part), on) if on else one.crossJoin(F.broadcast(part))
+    n, q, sent_rows = F.col("n"), F.col("q"), F.col("shipped")
     each = F.array(
         *[
-            F.struct(F.lit(name).alias("layout"), i.cast("long").alias("insert_touches"), x.cast("long").alias("query_touches"), F.lit(k).alias("sketches_a_query"))
-            for name, i, x, k in (
-                ("local", n * rows, q * rows * T, T),
-                ("shared", n * rows, q * rows, 1),
-                ("filtered_local", F.col("n_miss") * rows, q * (rows + f) * T, T),
-                ("routed", F.col("s_miss") * rows, q * T * f + q * f + F.col("q_miss") * rows, 1),
+            F.struct(F.lit(name).alias("layout"), *[x.cast("long").alias(c) for c, x in zip(COUNTERS, values, strict=True)], F.lit(k).alias("sketches_a_query"))
+            for name, values, k in (
+                ("local", (n * rows, F.lit(0), q * rows * T, F.lit(0)), T),
+                ("shared", (n * rows, F.lit(0), q * rows, F.lit(0)), 1),
+                ("filtered_local", ((n - F.col("n_hot")) * rows, n * f, q * rows * T, q * f * T), T),
+                ("routed", ((sent_rows - F.col("s_hot")) * rows, (n + sent_rows) * f, (q - F.col("q_hot")) * rows, q * (T * f + f)), 1),
             )
         ]
     )
-    return one.select(F.explode(each).alias("c")).select("c.*")
+    return one.select(*on, F.explode(each).alias("c")).select(*on, "c.*")
+
+
+COUNTERS = ("insert_touches", "insert_scans", "query_touches", "query_scans")
 
 
 def top_frequencies(words: DataFrame, k: int = 20) -> DataFrame:

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import functools
 from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..config import SketchConfig, charge
-from ..functions.hashing import owner
+from ..functions.hashing import P31, owner
 from ..operators import countmin, filtered
 
 PLAIN = ("reference", "local", "shared", "owner")
@@ -107,28 +108,59 @@ def query_filtered_local(asked: DataFrame, hot: DataFrame, cells: DataFrame, cfg
 GRID = "T int, layout string"
 
 
+def grid_cells(counts: DataFrame, cfg: SketchConfig, Ts: list[int], names: tuple[str, ...] = PLAIN) -> DataFrame:
+    """(T, layout, grp, c, cnt), c = row * buckets + bucket, for every T and layout, from one pass over the stream a layout.
+
+    Sketches are built for the largest T and folded: T divides it, so owners, sub-streams and buckets that are equal
+    modulo T add up; the reference is all owners in one. What is folded has the size of the sketches, not of the stream.
+    """
+    most = max(Ts)
+    if any(most % t for t in Ts):
+        raise ValueError(f"every T must divide {most}")
+    key, w = F.col("key"), cfg.buckets
+    grid = F.broadcast(counts.sparkSession.createDataFrame([(t, n) for t in Ts for n in names], GRID))
+    T, layout = F.col("T"), F.col("layout")
+
+    def one(name: str, group: Column, wide: int) -> DataFrame:
+        at = F.explode(F.array(*[F.struct(F.lit(r).alias("row"), cfg.family.bucket(key, r, wide).alias("bucket")) for r in range(cfg.rows)]))
+        each = counts.groupBy(group.cast("int").alias("grp"), "key").agg(F.sum("weight").alias("n")).select("grp", "n", at.alias("p"))
+        return each.groupBy("grp", "p.row", "p.bucket").agg(F.sum("n").alias("cnt")).withColumn("base", F.lit(name))
+
+    bases = {"owner": (F.pmod(key, F.lit(most)), w), "local": (F.pmod("u", F.lit(most)), w), "shared": (F.lit(0), w * most)}
+    base = {"owner": "owner", "reference": "owner", "local": "local", "shared": "shared"}
+    parts = [one(n, *bases[n]) for n in bases if any(base[x] == n for x in names)]
+    cells = functools.reduce(DataFrame.unionByName, parts)
+    of = F.when(layout == "reference", "owner").otherwise(layout)
+    each = cells.join(grid.withColumn("base", of), "base")
+    grp = F.when(layout == "reference", 0).otherwise(F.pmod("grp", T)).cast("int")
+    wide = F.when(layout == "shared", T * w).otherwise(F.lit(w)).cast("long")
+    return each.groupBy("T", "layout", grp.alias("grp"), (F.col("row") * wide + F.pmod("bucket", wide)).alias("c")).agg(F.sum("cnt").alias("cnt"))
+
+
 def grid_estimates(counts: DataFrame, cfg: SketchConfig, Ts: list[int], names: tuple[str, ...] = PLAIN) -> DataFrame:
     """(T, layout, key, truth, est) for every T and layout at once, over all keys of counts (key, u, weight).
 
     u stands for the place in the stream: the sub-stream of a row is u modulo T. One plan: the grid is a small table.
     """
     spark = counts.sparkSession
-    grid = F.broadcast(spark.createDataFrame([(t, n) for t in Ts for n in names], GRID))
-    truth = counts.groupBy("key").agg(F.sum("weight").alias("truth"))
+    # few keys make many rows below: their number of partitions is fixed, or the adaptive plan would join them in one task
+    truth = counts.groupBy("key").agg(F.sum("weight").alias("truth")).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "key")
     T, key = F.col("T"), F.col("key")
-    grp = F.when(F.col("layout") == "owner", F.pmod(key, T)).when(F.col("layout") == "local", F.pmod(F.col("u"), T)).otherwise(F.lit(0)).cast("int")
-    width = F.when(F.col("layout") == "shared", T).otherwise(F.lit(1)).cast("long")
-    at = [(cfg.family.bucket(key, r, F.lit(cfg.buckets).cast("long") * width) + F.lit(r * cfg.buckets) * width).alias("c") for r in range(cfg.rows)]
-    each = counts.crossJoin(grid).groupBy("T", "layout", grp.alias("grp"), "key").agg(F.sum("weight").alias("n"))
-    cells = each.select("T", "layout", "grp", "n", F.explode(F.array(*at)).alias("c")).groupBy("T", "layout", "grp", "c").agg(F.sum("n").alias("cnt"))
-    # a map from cell to count would be searched in sequence; a dense array is looked up in one step
+    cells = grid_cells(counts, cfg, Ts, names)
     one = F.struct("c", "cnt")
-    sizes = spark.createDataFrame([(t, n, g, cfg.cells * (t if n == "shared" else 1)) for t in Ts for n in names for g in range(t if n in ("owner", "local") else 1)], GRID + ", grp int, size int")
-    zero = sizes.select("T", "layout", "grp", F.explode(F.sequence(F.lit(0).cast("long"), F.col("size").cast("long") - 1)).alias("c"), F.lit(0).cast("long").alias("cnt"))
+    sizes = [(t, n, g, cfg.cells * (t if n == "shared" else 1)) for t in Ts for n in names for g in range(t if n in ("owner", "local") else 1)]
+    zero = spark.createDataFrame(sizes, GRID + ", grp int, size int")
+    zero = zero.select("T", "layout", "grp", F.explode(F.sequence(F.lit(0).cast("long"), F.col("size").cast("long") - 1)).alias("c"), F.lit(0).cast("long").alias("cnt"))
     arrays = cells.unionByName(zero).groupBy("T", "layout", "grp", "c").agg(F.sum("cnt").alias("cnt"))
+    # a map from cell to count would be searched in sequence; a dense array is looked up in one step
     arrays = arrays.groupBy("T", "layout", "grp").agg(F.transform(F.sort_array(F.collect_list(one)), lambda x: x["cnt"]).alias("counters"))
-    ask = truth.crossJoin(grid)
+    small = 8 * sum(x[3] for x in sizes) <= countmin.DENSE_BYTES  # follows from the configuration
+    wide = F.when(F.col("layout") == "shared", T * cfg.buckets).otherwise(F.lit(cfg.buckets)).cast("long")
+    # hashes are taken before the widths vary, and `get` looks nothing up twice: the generated code of the join stays small enough
+    # to be compiled, and no counters are copied into rows
+    full = [cfg.family.bucket(key, r, P31).alias(f"h{r}") for r in range(cfg.rows)]
+    look = [F.get("counters", (F.col(f"h{r}") % F.col("wide") + F.col("wide") * r).cast("int")) for r in range(cfg.rows)]
+    grid = F.broadcast(spark.createDataFrame([(t, n) for t in Ts for n in names], GRID))
     subs = F.when(F.col("layout") == "local", F.sequence(F.lit(0), T - 1)).otherwise(F.array(F.when(F.col("layout") == "owner", F.pmod(key, T)).otherwise(F.lit(0)).cast("int")))
-    ask = ask.withColumn("grp", F.explode(subs)).join(F.broadcast(arrays), ["T", "layout", "grp"])
-    look = [F.element_at("counters", (a + 1).cast("int")) for a in at]
+    ask = truth.select("key", "truth", *full).crossJoin(grid).withColumn("wide", wide).withColumn("grp", F.explode(subs)).join(F.broadcast(arrays) if small else arrays, ["T", "layout", "grp"])
     return ask.withColumn("one", F.least(*look)).groupBy("T", "layout", "key", "truth").agg(F.sum("one").alias("est"))
