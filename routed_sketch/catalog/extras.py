@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import functools
 import tempfile
 import uuid
+from dataclasses import replace
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
 
-from ..operators import countmin
+from ..operators import countmin, kernels, replay
 from ..plans import layouts, sqlapi
 from ..sources import store, tables
 from ..streaming import sketches
@@ -21,7 +23,11 @@ _OWNED = f"SELECT * FROM {cells_sql('s', CFG, group_sql('owner', CFG))}"
 
 def _folder(spark) -> str:
     """A new folder that all executors share, where the cluster names one."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file://" + tempfile.gettempdir()
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir is not set: a cluster needs a shared folder for saved sketches")
+        base = "file://" + tempfile.gettempdir()
     return f"{base.rstrip('/')}/sketch-{uuid.uuid4().hex}"
 
 
@@ -126,7 +132,7 @@ def _(spark, d):
     """Quantiles of keys below 128 by descent through dyadic levels: go left while the left half's estimate holds the rank."""
     rows = tables.table(spark, d, "lineitem").select("l_suppkey", F.explode(F.sequence(F.lit(0), F.lit(7))).alias("level"))
     cells = countmin.build(rows.select(F.expr("shiftright(l_suppkey, level)").alias("key"), F.lit(1).cast("long").alias("weight"), "level"), CFG, F.col("level"))
-    arrays = F.broadcast(countmin.dense(cells, CFG, 8))
+    arrays = countmin.small(countmin.dense(cells, CFG, 8), 8, CFG.cells * 8)
     n = tables.table(spark, d, "lineitem").agg(F.count(F.lit(1)).cast("double").alias("n"))
     at = spark.createDataFrame([(0.25,), (0.5,), (0.75,)], "q double").crossJoin(F.broadcast(n)).select("q", F.lit(0).cast("long").alias("node"), (F.col("q") * F.col("n")).alias("rest"))
     for level in range(6, -1, -1):
@@ -134,3 +140,32 @@ def _(spark, d):
         down = F.col("rest") <= F.col("est")
         at = left.select("q", F.when(down, F.col("key")).otherwise(F.col("key") + 1).alias("node"), F.when(down, F.col("rest")).otherwise(F.col("rest") - F.col("est")).alias("rest"))
     return at.select("q", F.col("node").alias("key"))
+
+
+# ---------------------------------------------------------------- kernels through layouts, schedules
+_SUPP4 = tables.line_stream_sql("l_suppkey", 4)
+_NARROW = replace(CFG, buckets=32)
+
+
+@query("x01_count_min_by_layout", with_s(_SUPP4, " UNION ALL ".join(f"SELECT '{n}' AS layout, key, est FROM {layout_sql(n, _NARROW)} x{i}" for i, n in enumerate(layouts.PLAIN))))
+def _(spark, d):
+    """The count-min kernel through every layout by way of the kernel protocol."""
+    s = tables.line_stream(spark, d, "l_suppkey", 4)
+    each = (kernels.through(s, universe(s), _NARROW, n, "count_min").select(F.lit(n).alias("layout"), "key", "est") for n in layouts.PLAIN)
+    return functools.reduce(lambda a, b: a.unionByName(b), each)
+
+
+for kind in ("conservative", "signed"):
+
+    @query(f"x01_{kind}_by_layout")
+    def _(spark, d, kind=kind):
+        """A kernel of another kind through every layout; it depends on the order or on a median, so tests mirror it in numpy."""
+        s = tables.line_stream(spark, d, "l_suppkey", 4)
+        each = (kernels.through(s, universe(s), _NARROW, n, kind).select(F.lit(n).alias("layout"), "key", "est") for n in layouts.PLAIN)
+        return functools.reduce(lambda a, b: a.unionByName(b), each)
+
+
+@query("r08_replay", " UNION ALL ".join(f"SELECT '{rule}' AS rule, 0::BIGINT AS broken" for rule in replay.RULES))
+def _(spark, d):
+    """Claims under 200 seeded schedules of four workers."""
+    return replay.replayed(spark, 200)

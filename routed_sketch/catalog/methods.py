@@ -226,6 +226,8 @@ for policy in ("exact_top", "static"):
     @query(f"l04_filtered_local_{policy}", with_s(zipf_sql(), f"SELECT key, est FROM {filtered_sql('filtered_local', _FL, policy=policy)}"))
     def _(spark, d, policy=policy):
         s = zipf(spark, d)
+        if policy == "exact_top":
+            s = layouts.combined(s, "sub", "key")
         cfg, hot, cells = layouts.build_filtered_local(s, Z, policy)
         return layouts.query_filtered_local(universe(s), hot, cells, cfg).select("key", "est")
 
@@ -241,7 +243,7 @@ for mode in ("formula", "strict", "full"):
 
     @query(f"l07_routed_{mode}", with_s(zipf_sql(), f"SELECT key, est FROM {filtered_sql('owner', Z.charged(mode))}"))
     def _(spark, d, mode=mode):
-        s = zipf(spark, d)
+        s = layouts.combined(zipf(spark, d), "key")
         return layouts.build_routed(s, Z, mode).query(universe(s)).select("key", "est")
 
 
@@ -439,6 +441,6 @@ def _(spark, d):
 
 @query("q12_top_k", with_s(zipf_sql(1.5), f"SELECT key, est, row_number() OVER (ORDER BY est DESC, key) AS rank FROM {filtered_sql('owner', CFG)} QUALIFY rank <= 20"))
 def _(spark, d):
-    s = zipf(spark, d, 1.5)
+    s = layouts.combined(zipf(spark, d, 1.5), "key")
     est = layouts.build_routed(s, CFG, "none").query(universe(s)).orderBy(F.desc("est"), "key").limit(20)
     return est.select("key", "est", F.row_number().over(Window.orderBy(F.desc("est"), "key")).cast("long").alias("rank"))

@@ -424,7 +424,7 @@ def _(spark, d):
 
     s = tables.line_stream(spark, d, "l_suppkey", 4)
     arrays = countmin.dense(countmin.build(s, CFG), CFG, 1).select("counters")
-    return universe(s).crossJoin(F.broadcast(arrays)).select("key", point("counters", "key").alias("est"))
+    return universe(s).crossJoin(countmin.small(arrays, 1, cfg.cells * 8)).select("key", point("counters", "key").alias("est"))
 
 
 @query("x02_range_count", f"SELECT lo, CAST(sum(est) AS BIGINT) AS est FROM (SELECT lo, level, node, min(coalesce(cnt, 0)) AS est FROM (SELECT g.lo, g.level, g.node, hp.row, {CFG.family.sql('(g.node * 32 + g.level)', 256)} AS bucket FROM (VALUES (0, 6, 0), (64, 5, 2), (64, 2, 24)) g(lo, level, node), (VALUES {CFG.family.values_sql()}) hp(row, a, b)) q LEFT JOIN {cells_sql('(SELECT (l_suppkey >> level) * 32 + level AS key, 1 AS weight FROM lineitem, range(8) t(level))', CFG)} c ON q.row = c.row AND q.bucket = c.bucket GROUP BY ALL) GROUP BY lo")

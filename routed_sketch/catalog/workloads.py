@@ -106,7 +106,7 @@ _FIG4 = " UNION ALL ".join(
 
 
 def _fig4(spark, d, skew=1.0):
-    s = zipf(spark, d, skew)
+    s = layouts.combined(zipf(spark, d, skew), "sub", "key")
     asked = universe(s)
     fl, hot, cells = layouts.build_filtered_local(s, _Z)
     parts = {n: layouts.query(asked, layouts.build(s, _Z, n), _Z, n) for n in ("local", "shared")}

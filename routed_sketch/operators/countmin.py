@@ -14,6 +14,11 @@ from ..config import SketchConfig
 DENSE_BYTES = 64 << 20  # of all dense arrays together; beyond it, queries join cells instead
 
 
+def small(df: DataFrame, rows: int, row_bytes: int = 32) -> DataFrame:
+    """df, to be broadcast if so many rows, which follow from a configuration, stay below DENSE_BYTES."""
+    return F.broadcast(df) if rows * row_bytes <= DENSE_BYTES else df
+
+
 def spread(key: Column, cfg: SketchConfig, width: int = 1) -> Column:
     """Array of (row, bucket) of a key; `width` multiplies the buckets."""
     return F.array(*[F.struct(F.lit(r).alias("row"), cfg.family.bucket(key, r, cfg.buckets * width).alias("bucket")) for r in range(cfg.rows)])
@@ -74,6 +79,4 @@ def estimate(counters: Column, key: Column, cfg: SketchConfig, width: int = 1) -
 
 def query_dense(asked: DataFrame, arrays: DataFrame, cfg: SketchConfig, groups: int, width: int = 1) -> DataFrame:
     """asked with est, by broadcasting the dense arrays; their size follows from the configuration and is checked."""
-    small = groups * cfg.cells * width * 8 <= DENSE_BYTES
-    right = F.broadcast(arrays) if small else arrays
-    return asked.join(right, "grp").withColumn("est", estimate(F.col("counters"), F.col("key"), cfg, width)).drop("counters")
+    return asked.join(small(arrays, groups, cfg.cells * width * 8), "grp").withColumn("est", estimate(F.col("counters"), F.col("key"), cfg, width)).drop("counters")

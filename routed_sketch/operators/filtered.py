@@ -25,7 +25,7 @@ def split_exact_top(keys: DataFrame, cfg: SketchConfig, group: Column) -> tuple[
     each = countmin.combine(keys, group)
     rank = F.row_number().over(Window.partitionBy("grp").orderBy(F.desc("n"), "key"))
     hot = each.withColumn("r", rank).where(F.col("r") <= cfg.f).select("grp", "key", F.col("n").alias("new_cnt"), F.lit(0).cast("long").alias("old_cnt"))
-    return hot, _rest(each, hot)
+    return hot, _rest(each, hot, cfg)
 
 
 def split_static(keys: DataFrame, cfg: SketchConfig, group: Column) -> tuple[DataFrame, DataFrame]:
@@ -33,12 +33,12 @@ def split_static(keys: DataFrame, cfg: SketchConfig, group: Column) -> tuple[Dat
     each = keys.groupBy(group.alias("grp"), "key").agg(F.sum("weight").alias("n"), F.min("seq").alias("first"))
     rank = F.row_number().over(Window.partitionBy("grp").orderBy("first", "key"))
     hot = each.withColumn("r", rank).where(F.col("r") <= cfg.f).select("grp", "key", F.col("n").alias("new_cnt"), F.lit(0).cast("long").alias("old_cnt"))
-    return hot, _rest(each.drop("first"), hot)
+    return hot, _rest(each.drop("first"), hot, cfg)
 
 
-def _rest(each: DataFrame, hot: DataFrame) -> DataFrame:
-    # at most groups * f rows are sent around
-    return each.join(F.broadcast(hot.select("grp", "key")), ["grp", "key"], "left_anti").select("grp", "key", F.col("n").alias("weight"))
+def _rest(each: DataFrame, hot: DataFrame, cfg: SketchConfig) -> DataFrame:
+    # at most T * f rows are sent around
+    return each.join(countmin.small(hot.select("grp", "key"), cfg.T * cfg.f), ["grp", "key"], "left_anti").select("grp", "key", F.col("n").alias("weight"))
 
 
 def build_exact_top(keys: DataFrame, cfg: SketchConfig, group: Column) -> tuple[DataFrame, DataFrame]:
@@ -55,7 +55,7 @@ def build_static(keys: DataFrame, cfg: SketchConfig, group: Column) -> tuple[Dat
 def query(asked: DataFrame, hot: DataFrame, cells: DataFrame, cfg: SketchConfig) -> DataFrame:
     """asked (qid, grp, key) with est: the filter's count, else the kernel's estimate."""
     est = countmin.query(asked, cells, cfg)
-    return est.join(F.broadcast(hot.select("grp", "key", "new_cnt")), ["grp", "key"], "left").select("qid", "grp", "key", F.coalesce("new_cnt", "est").alias("est"))
+    return est.join(countmin.small(hot.select("grp", "key", "new_cnt"), cfg.T * cfg.f), ["grp", "key"], "left").select("qid", "grp", "key", F.coalesce("new_cnt", "est").alias("est"))
 
 
 class FilteredKernel:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -86,8 +87,12 @@ def handoff_stats(flushes: DataFrame) -> DataFrame:
 
 
 def ordered_engine(stream: DataFrame, cfg: SketchConfig) -> layouts.Routed:
-    """Buffers by sub-stream, drained by owners in order of (flush_seq, sub, key) into promote filters."""
-    flushes = handoff.flush_events(stream, cfg)
+    """Buffers by sub-stream, drained by owners in order of (flush_seq, sub, key) into promote filters.
+
+    Both ordered loops run once: what they give is kept. Each is as parallel as there are sub-streams and owners; a hot
+    owner is one task, since a promote filter depends on the order of its whole stream.
+    """
+    flushes = handoff.flush_events(stream, cfg).persist(StorageLevel.DISK_ONLY)
     drained = flushes.where("NOT residual").select("owner", "sub", "key", F.col("cnt").alias("weight"), F.col("flush_seq").alias("seq"))
-    state = filtered.build_ordered(drained, cfg, F.col("owner"), "promote", order=("seq", "sub", "key"))
+    state = filtered.build_ordered(drained, cfg, F.col("owner"), "promote", order=("seq", "sub", "key")).persist(StorageLevel.DISK_ONLY)
     return layouts.Routed(cfg, filtered.hot_of(state), filtered.cells_of(state), flushes.where("residual"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import functools
 from dataclasses import dataclass, replace
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,6 +29,12 @@ def width_of(layout: str, cfg: SketchConfig) -> int:
     return cfg.T if layout == "shared" else 1
 
 
+def combined(keys: DataFrame, *by: str) -> DataFrame:
+    """The stream with equal keys added up, kept for several uses: filter, kernel and queries then read it, and the source is
+    scanned once. by: key, or sub and key for layouts by sub-stream. The caller unpersists it."""
+    return keys.groupBy(*by).agg(F.sum("weight").alias("weight")).persist(StorageLevel.DISK_ONLY)
+
+
 def build(keys: DataFrame, cfg: SketchConfig, layout: str) -> DataFrame:
     return countmin.build(keys, cfg, group_of(layout, cfg), width_of(layout, cfg))
 
@@ -40,7 +47,7 @@ def query(asked: DataFrame, cells: DataFrame, cfg: SketchConfig, layout: str, me
         return countmin.query(asked.withColumn("grp", F.lit(0)), cells, cfg, hint=hint).select("qid", "key", "est")
     if layout == "local":
         # T rows a query: that is the cost of this layout
-        each = asked.crossJoin(F.broadcast(asked.sparkSession.range(cfg.T).select(F.col("id").cast("int").alias("grp"))))
+        each = asked.withColumn("grp", F.explode(F.sequence(F.lit(0), F.lit(cfg.T - 1))))
         return countmin.query(each, cells, cfg, hint=hint).groupBy("qid", "key").agg(F.sum("est").alias("est"))
     return countmin.query(asked.withColumn("grp", group_of(layout, cfg)), cells, cfg, width_of(layout, cfg), hint).select("qid", "key", "est")
 
@@ -101,7 +108,7 @@ def build_filtered_local(keys: DataFrame, cfg: SketchConfig, policy: str = "exac
 
 
 def query_filtered_local(asked: DataFrame, hot: DataFrame, cells: DataFrame, cfg: SketchConfig) -> DataFrame:
-    each = asked.crossJoin(F.broadcast(asked.sparkSession.range(cfg.T).select(F.col("id").cast("int").alias("grp"))))
+    each = asked.withColumn("grp", F.explode(F.sequence(F.lit(0), F.lit(cfg.T - 1))))
     return filtered.query(each, hot, cells, cfg).groupBy("qid", "key").agg(F.sum("est").alias("est"))
 
 
