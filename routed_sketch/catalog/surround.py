@@ -392,6 +392,17 @@ def _(spark, d):
     return sketches.alerts(sketches.events(_t(spark, d, "events"), 4), 0.02).withColumn("threshold", F.round("threshold", 6))
 
 
+_WIN = "(SELECT CAST(floor(epoch(ts)) AS BIGINT) // 3600 * 3600 AS start, user_id AS key, 1 AS weight FROM events)"
+
+
+@query("stream_key_alert", f"""WITH w AS MATERIALIZED (SELECT * FROM {_WIN}), c AS (SELECT start, key % 4 AS grp, hp.row, {CFG.family.sql('key', CFG.buckets)} AS bucket, sum(weight) AS cnt FROM w, (VALUES {CFG.family.values_sql()}) hp(row, a, b) GROUP BY ALL),
+ e AS (SELECT a.start, a.key, CAST(min(cnt) AS BIGINT) AS est FROM (SELECT start, key, hp.row, {CFG.family.sql('key', CFG.buckets)} AS bucket FROM (SELECT DISTINCT start, key FROM w), (VALUES {CFG.family.values_sql()}) hp(row, a, b)) a JOIN c ON c.start = a.start AND c.grp = a.key % 4 AND c.row = a.row AND c.bucket = a.bucket GROUP BY ALL)
+ SELECT e.start, key, est FROM e JOIN (SELECT start, count(*) AS mass FROM w GROUP BY 1) m ON m.start = e.start WHERE est >= mass * 0.02""")
+def _(spark, d):
+    """Keys above a share of their window."""
+    return sketches.key_alerts(sketches.events(_t(spark, d, "events"), 4), CFG, 0.02)
+
+
 @query("stream_static_join", with_s(tables.event_stream_sql(4), f"SELECT event_id AS qid, est FROM events JOIN {_OWN} l ON l.key = user_id WHERE event_type = 'error'"))
 def _(spark, d):
     s = tables.event_stream(spark, d, 4)

@@ -1,6 +1,11 @@
 """Kernels, buffers, claims, bounds, shapes of the figures, store, planner, SQL functions and streams."""
 
+import datetime
+import itertools
 import random
+import re
+import time
+import uuid
 from collections import Counter
 from dataclasses import replace
 
@@ -11,10 +16,11 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from routed_sketch import catalog
+from routed_sketch.catalog import base
 from routed_sketch.config import SketchConfig, charge, guarantee, size_for
 from routed_sketch.functions import keys
 from routed_sketch.functions.hashing import P31, HashFamily, numpy_owner, owner
-from routed_sketch.operators import countmin, dense, filtered, handoff, serving
+from routed_sketch.operators import countmin, dense, filtered, handoff, kernels, metrics, replay, serving
 from routed_sketch.plans import layouts, planner, sqlapi
 from routed_sketch.sources import store, tables
 from routed_sketch.streaming import sketches
@@ -257,17 +263,216 @@ def test_stream_windows(spark, sf, tmp_path):
     assert rows(spark.table("win")) == rows(sketches.windowed_cells(sketches.events(ev, 4), CFG, "1 hour"))
 
 
+ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
+def streamed(spark, df, tmp_path, mode="append"):
+    """All rows a stream gives for what is there now."""
+    name = "t" + uuid.uuid4().hex
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
+    assert q.awaitTermination(120)
+    return spark.table(name)
+
+
+def ops_of(x):
+    return tables.operations(sketches.events(x, 4).select("seq", "sub", "key", "weight"), 3000)
+
+
 @pytest.mark.parametrize("visible", [True, False])
 def test_stream_owner_state(spark, sf, tmp_path, visible):
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    src, ck = (str(tmp_path / x) for x in ("src", "ck"))
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
+    src = str(tmp_path / "src")
     ev = _split(spark, sf, src, 1)
-    ops = lambda x: tables.operations(sketches.events(x, 4).select("seq", "key", "weight"), 3000)
-    live = sketches.owner_answers(ops(sketches.file_stream(spark, src, ev.schema)), CFG, visible)
-    q = live.writeStream.format("memory").queryName(f"ans_{visible}").outputMode("append").option("checkpointLocation", ck).start()
-    q.processAllAvailable()
-    q.stop()
-    got = {r.qid: r.est for r in spark.table(f"ans_{visible}").collect()}
-    cells = layouts.build(ops(ev).where("op = 'I'"), CFG, "owner")
-    want = {r.qid: r.est for r in layouts.query(ops(ev).where("op = 'Q'").select(F.col("seq").alias("qid"), "key"), cells, CFG, "owner").collect()}
+    got = {r.qid: r.est for r in streamed(spark, sketches.owner_answers(ops_of(sketches.file_stream(spark, src, ev.schema)), CFG, visible, bare=True), tmp_path).collect()}
+    cells = layouts.build(ops_of(ev).where("op = 'I'"), CFG, "owner")
+    want = {r.qid: r.est for r in layouts.query(ops_of(ev).where("op = 'Q'").select(F.col("seq").alias("qid"), "key"), cells, CFG, "owner").collect()}
     assert got == (want if visible else dict.fromkeys(want, 0)) and got
+
+
+def test_stream_routed_state(spark, sf, tmp_path):
+    """Buffers, filter and mailbox survive from batch to batch: as a plain loop over the same batches."""
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
+    src = str(tmp_path / "src")
+    ev = _split(spark, sf, src, 3)
+    own, buffers, want = {}, {}, {}
+    rows = [(r.seq, r.sub, r.key, r.op) for r in ops_of(ev).collect()]
+    got = {r.qid: r.est for r in streamed(spark, sketches.owner_answers(ops_of(sketches.file_stream(spark, src, ev.schema)), CFG), tmp_path).collect()}
+    parts = {m: sorted(x for x in rows if x[0] % 3 == m) for m in range(3)}
+    fits = []
+    for order in itertools.permutations(range(3)):  # files may be read in any order
+        own, buffers, want = {}, {}, {}
+        for m in order:
+            for _, sub, k, op in parts[m]:
+                if op == "I":
+                    b = buffers.setdefault((k % 4, sub), handoff.Buffer(CFG.f))
+                    if b.add(k):
+                        for x, n in b.empty().items():
+                            own.setdefault(k % 4, filtered.FilteredKernel(CFG)).insert(x, n)
+            for seq, _, k, op in parts[m]:
+                if op == "Q":
+                    kernel = own.get(k % 4)
+                    want[seq] = (kernel.query(k) if kernel else 0) + sum(b.counts.get(k, 0) for (o, _), b in buffers.items() if o == k % 4)
+        fits.append(want == got)
+    assert any(fits) and got
+
+
+def test_stream_time_to_live(spark, sf, tmp_path):
+    """With a time to live far off, answers are those without one; such a stream never ends by itself."""
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
+    src = str(tmp_path / "src")
+    ev = _split(spark, sf, src, 1)
+    ops = lambda: ops_of(sketches.file_stream(spark, src, ev.schema))
+    want = sorted(map(tuple, streamed(spark, sketches.owner_answers(ops(), CFG), tmp_path).collect()))
+    q = sketches.owner_answers(ops(), CFG, ttl_ms=3_600_000).writeStream.format("memory").queryName("lives").outputMode("append").option("checkpointLocation", str(tmp_path / "lives")).start()
+    for _ in range(300):
+        if spark.table("lives").count():
+            break
+        time.sleep(0.2)
+    got = sorted(map(tuple, spark.table("lives").collect()))
+    q.stop()
+    assert got == want and got
+
+
+def test_streams_equal_their_twins(spark, sf, tmp_path):
+    src = str(tmp_path / "src")
+    ev = _split(spark, sf, src, 1)
+    live = lambda: sketches.events(sketches.file_stream(spark, src, ev.schema), 4)
+    batch = sketches.events(ev, 4)
+    rows = lambda x: sorted(map(tuple, x.collect()))
+    sliding = lambda x: sketches.windowed_cells(x, CFG, "1 hour", "15 minutes")
+    assert rows(streamed(spark, sliding(live()), tmp_path, "complete")) == rows(sliding(batch))
+    assert rows(streamed(spark, sketches.sessions(live(), "30 minutes"), tmp_path, "complete")) == rows(sketches.sessions(batch, "30 minutes"))
+    assert rows(streamed(spark, sketches.alerts(live(), 0.02), tmp_path, "complete")) == rows(sketches.alerts(batch, 0.02))
+    twice = live().unionByName(live())
+    once = streamed(spark, sketches.deduplicated(twice, "1000 days").select("seq", "key"), tmp_path)
+    assert rows(once) == rows(batch.select("seq", "key"))
+    arrays = countmin.dense(layouts.build(batch, CFG, "owner"), CFG, CFG.T)
+    asked = lambda x: countmin.query_dense(x.select("seq", "key", owner(F.col("key"), 4).alias("grp")), arrays, CFG, CFG.T).select("seq", "est")
+    assert rows(streamed(spark, asked(live()), tmp_path)) == rows(asked(batch))
+    a, b = (live().withWatermark("ts", "1 hour").select(F.col("seq").alias(f"{n}_seq"), F.col("key").alias(f"{n}_key"), F.col("ts").alias(f"{n}_ts")) for n in "ab")
+    near = F.expr("a_key = b_key AND b_ts BETWEEN a_ts - INTERVAL 10 MINUTES AND a_ts + INTERVAL 10 MINUTES")
+    met = streamed(spark, a.join(b, near).select("a_seq", "b_seq"), tmp_path)
+    x, y = (batch.select(F.col("seq").alias(f"{n}_seq"), F.col("key").alias(f"{n}_key"), F.col("ts").alias(f"{n}_ts")) for n in "ab")
+    assert rows(met) == rows(x.join(y, near).select("a_seq", "b_seq"))
+
+
+def test_stream_alert_keys_and_rate(spark, tmp_path):
+    cfg, seen = SketchConfig(T=4, rows=3, buckets=64, f=4), {}
+
+    def keep(batch, number):
+        seen[number] = [tuple(r) for r in sketches.key_alerts(batch, cfg, 0.05, "1000 days").collect()], batch.count()
+
+    q = sketches.rate_stream(spark, 100, 10, 4).writeStream.foreachBatch(keep).option("checkpointLocation", str(tmp_path / "ck")).start()
+    for _ in range(300):
+        if len(seen) >= 2:
+            break
+        time.sleep(0.2)
+    q.stop()
+    assert all(n == 100 and {k for _, k, _ in got} == set(range(10)) for got, n in list(seen.values())[:2])
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    """A row behind the watermark of the batches before doesn't count."""
+    src = str(tmp_path / "src")
+    schema = "ts timestamp, seq long, sub int, key long, weight long"
+    day = lambda h, i: (datetime.datetime(2024, 1, 1, h), i, 0, 1, 1)
+    for part in ([day(1, 0), day(9, 1)], [day(9, 2)], [day(2, 3), day(9, 4)], [day(20, 5)]):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(src)
+        time.sleep(1.1)
+    live = sketches.windowed_cells(sketches.file_stream(spark, src, spark.createDataFrame([], schema).schema), SketchConfig(T=1, rows=1, buckets=8), "1 hour", late="1 hour")
+    got = {r.start % 86400 // 3600: r.cnt for r in streamed(spark, live, tmp_path).collect()}
+    assert got == {1: 1, 9: 3}  # hour 2 came two batches after hour 9; hour 20 is still open
+
+
+# ---------------------------------------------------------------- kernels, schedules, costs
+@pytest.mark.parametrize("kind", ["count_min", "conservative", "signed"])
+@pytest.mark.parametrize("layout", layouts.PLAIN)
+def test_kernels_through_layouts(spark, kind, layout):
+    ks = zipf_keys(1200, 11)
+    cfg = SketchConfig(T=3, rows=3, buckets=16, f=4)
+    s = stream_of(spark, ks, 3)
+    asked = s.select(F.col("key").alias("qid"), "key").distinct()
+    got = {r.key: r.est for r in kernels.through(s, asked, cfg, layout, kind).collect()}
+    wide = replace(cfg, buckets=48) if layout == "shared" else cfg
+    group = {"reference": lambda i, k: 0, "shared": lambda i, k: 0, "local": lambda i, k: i % 3, "owner": lambda i, k: k % 3}[layout]
+    own = {g: kernels.KINDS[kind](wide) for g in range(3)}
+    for i, k in enumerate(ks):
+        own[group(i, k)].insert(np.array([k]), np.array([1]))
+    one = lambda g, k: int(own[g].query(np.array([k]))[0])
+    assert got == {k: sum(one(g, k) for g in range(3)) if layout == "local" else one(group(0, k), k) for k in set(ks)}
+    if kind != "signed":
+        assert all(got[k] >= n for k, n in Counter(ks).items())
+    with pytest.raises(ValueError, match="negative"):
+        kernels.CountMin(cfg).insert(np.array([1]), np.array([-1]))
+
+
+def test_replay(spark):
+    assert {r.rule: r.broken for r in replay.replayed(spark, 60).collect()} == dict.fromkeys(replay.RULES, 0)
+    stuck = {r.rule: r.broken for r in replay.replayed(spark, 60, helping=False).collect()}
+    assert stuck[replay.RULES[3]] > 0  # without help, workers wait for each other
+
+
+def test_bounded_cost_counters(spark):
+    """What buffers of f keys ship, against a plain loop."""
+    cfg, ks = SketchConfig(T=4, rows=2, buckets=64, f=3), zipf_keys(1500, 12)
+    s = stream_of(spark, ks)
+    counts = s.groupBy("sub", "key").agg(F.sum("weight").alias("n"), F.lit(0).cast("long").alias("q"))
+    sent = handoff.flush_events(s, cfg).where("NOT residual").groupBy("key").agg(F.count(F.lit(1)).alias("shipped"))
+    got = {r.layout: r for r in metrics.cost_counters(counts, cfg, shipped=sent).collect()}
+    buffers, shipped = {}, Counter()
+    for i, k in enumerate(ks):
+        b = buffers.setdefault((k % 4, i % 4), set())
+        b.add(k)
+        if len(b) >= 3:
+            shipped.update(b)
+            b.clear()
+    total = Counter(ks)
+    hot = {k for o in range(4) for k in sorted((k for k in total if k % 4 == o), key=lambda k: (-total[k], k))[:3]}
+    assert got["routed"].insert_touches == 2 * sum(n for k, n in shipped.items() if k not in hot)
+    assert got["routed"].insert_scans == 3 * (len(ks) + sum(shipped.values()))
+    assert got["local"].insert_touches == 2 * len(ks)
+
+
+def test_mirrors_of_order_dependent_queries(spark, sf):
+    """Queries without SQL against plain loops over the same stream."""
+    q, cfg = catalog.queries(), base.CFG
+    s = [tuple(r) for r in base.zipf(spark, sf).select("seq", "sub", "key").collect()]
+    fl = replace(base.FIG, buckets=base.FIG.buckets - charge(base.FIG, "filter"))
+    local, direct, mass = {}, {}, {}
+    paid = base.FIG.charged("formula")
+    for _seq, sub, k in sorted(s, key=lambda r: (r[0], r[2])):
+        local.setdefault(sub, filtered.FilteredKernel(fl)).insert(k)
+        direct.setdefault(k % 4, filtered.FilteredKernel(paid)).insert(k)
+        mass.setdefault(k % 4, filtered.FilteredKernel(base.FIG)).insert(k)
+    distinct = {k for _, _, k in s}
+    assert {r.key: r.est for r in q["l04_filtered_local_promote"](spark, sf).collect()} == {k: sum(x.query(k) for x in local.values()) for k in distinct}
+    assert {r.key: r.est for r in q["l09_ordered_without_buffers"](spark, sf).collect()} == {k: direct[k % 4].query(k) for k in distinct}
+    for r in q["a10_filter_mass_promote"](spark, sf).collect():
+        assert r.filtered == sum(new - old for new, old in mass[r.grp].hot.values()) and r.low == r.high == r.n_owner - r.filtered
+    ev = sorted((r.event_id, r.user_id) for r in spark.read.parquet(f"{sf}/events.parquet").collect())
+    buffers = {}
+    for i, k in ev:
+        b = buffers.setdefault((k % 4, i % 4), Counter())
+        b[k] += 1
+        if len(b) >= cfg.f:
+            b.clear()
+    left = {(o, sub, k): n for (o, sub), b in buffers.items() for k, n in b.items()}
+    assert {(r.owner, r.sub, r.key): r.cnt for r in q["r07_residual_distinct"](spark, sf).collect()} == left
+    found = q["m03d_builtin_sketch"](spark, sf).first().sketch
+    assert len(found) > 8 and q["builtin_sketches"](spark, sf).first().distinct > 0.9 * len({r.key for r in base.zipf(spark, sf, 1.5).select("key").distinct().collect()})
+
+
+def test_scans_and_loops(spark, sf):
+    """Sources are read once and ordered loops run twice, by the final adaptive plans."""
+
+    def final(name):
+        df = catalog.queries()[name](spark, sf)
+        df.collect()
+        return df._jdf.queryExecution().executedPlan().toString()
+
+    spark.catalog.clearCache()
+    for name in ("l07_routed_formula", "l04_filtered_local_exact_top", "q12_top_k"):
+        plan = final(name)
+        assert "InMemoryTableScan" in plan and "FlatMap" not in plan, name
+    before = set(re.findall(r"MapInArrow run\(", final("l06_routed_ordered")))
+    assert len(before) <= 1
