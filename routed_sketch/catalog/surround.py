@@ -132,13 +132,16 @@ def _(spark, d):
     return _est(stream(spark, d)).join(F.broadcast(bands), (F.col("est") >= F.col("lo")) & (F.col("est") < F.col("hi"))).groupBy("lo").agg(F.count(F.lit(1)).alias("n_keys"))
 
 
-@query("join_asof_queries", "SELECT q.event_id AS qid, coalesce(p.event_id, -1) AS last_error FROM (SELECT * FROM events WHERE event_id % 100 = 7) q ASOF LEFT JOIN (SELECT event_id, user_id % 4 AS o FROM events WHERE event_type = 'error') p ON q.user_id % 4 = p.o AND q.event_id >= p.event_id")
-def _(spark, d):
-    """The last row of the other side at or before each query, by one sort of both sides."""
-    ev = _t(spark, d, "events").withColumn("o", F.pmod("user_id", F.lit(4)))
-    w = Window.partitionBy("o").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
-    last = F.last(F.when(F.col("event_type") == "error", F.col("event_id")), ignorenulls=True).over(w)
-    return ev.withColumn("last", last).where("event_id % 100 = 7").select(F.col("event_id").alias("qid"), F.coalesce("last", F.lit(-1)).alias("last_error"))
+@query("join_asof_queries", "SELECT q.event_id AS qid, coalesce(p.event_id, -1) AS last_error FROM events q ASOF LEFT JOIN (SELECT event_id, user_id % 4 AS o FROM events WHERE event_type = 'error') p ON q.user_id % 4 = p.o AND q.event_id >= p.event_id")
+def _(spark, d):
+    """The last row of the other side at or before each event, in two levels: inside slices of the order, and from slice to
+    slice over one row each, so that no task sorts all events of an owner."""
+    ev = _t(spark, d, "events").select("event_id", F.pmod("user_id", F.lit(4)).alias("o"), F.floor(F.col("event_id") / 1000).alias("slice"), F.when(F.col("event_type") == "error", F.col("event_id")).alias("hit"))
+    inside = F.last("hit", ignorenulls=True).over(Window.partitionBy("o", "slice").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0))
+    ends = ev.groupBy("o", "slice").agg(F.max("hit").alias("top"))
+    before = F.max("top").over(Window.partitionBy("o").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1))
+    out = ev.withColumn("inside", inside).join(ends.select("o", "slice", before.alias("before")), ["o", "slice"])
+    return out.select(F.col("event_id").alias("qid"), F.coalesce("inside", "before", F.lit(-1)).alias("last_error"))
 
 
 @query("join_interval_events", "SELECT e.event_id, count(p.event_id) AS before FROM (SELECT * FROM events WHERE event_type = 'error') e LEFT JOIN events p ON p.user_id = e.user_id AND p.ts < e.ts AND p.ts >= e.ts - INTERVAL 1 HOUR GROUP BY 1")
