@@ -1,7 +1,7 @@
 """Headline queries at BENCH_SF_DIR on local[BENCH_CPUS], and a comparison of the layouts on one written stream; prints one JSON line.
 
 The comparison: a Zipf 1.5 stream is written once; each layout then builds its sketches from the inserts and answers the queries of the
-mix, at 0, 0.1 and 0.3 % of queries (T = 32, BENCH_RUNS runs, interleaved over layouts), and for other T at 0.3 %. Latency is the
+mix, at 0 and 0.3 % of queries (T = 32, up to BENCH_RUNS runs within BENCH_SECONDS, interleaved over layouts), and for other T at 0.3 %. Latency is the
 wall time of answering the queries of the mix from sketches that are already built, a query.
 """
 
@@ -26,9 +26,10 @@ from routed_sketch.sources import tables
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-REPEATS = int(os.environ.get("BENCH_REPEATS", "2"))
+REPEATS = int(os.environ.get("BENCH_REPEATS", "1"))
 RUNS = int(os.environ.get("BENCH_RUNS", "5"))
-RATES = (0, 100, 300)  # queries in 100,000 operations
+SECONDS = int(os.environ.get("BENCH_SECONDS", "150"))  # no further round of runs begins after so long
+RATES = (0, 300)  # queries in 100,000 operations
 QUERIES = [
     "l01_reference", "l02_local", "l03_shared", "l05_owner", "m03c_dense_build_owner", "l04_filtered_local_exact_top", "l07_routed_formula",
     "l06_routed_ordered", "r01_flush_distinct", "q05_asof", "q05_asof_sliced", "q12_top_k", "fig2b_are_zipf", "fig4_error_curve", "fig8_combine_ratio", "fig9a_coalesce",
@@ -93,18 +94,21 @@ def compare(spark) -> dict:
     for layout in LAYOUTS:
         mix(spark, path, layout, cfg, 300)  # warm-up
     runs = {(name, r): [] for name in LAYOUTS for r in RATES}
-    for _ in range(RUNS):
+    begun = time.perf_counter()
+    for done in range(RUNS):
+        if done and time.perf_counter() - begun > SECONDS:
+            break
         for name, r in runs:
             runs[name, r].append(mix(spark, path, name, cfg, r))
     mean = {k: statistics.mean(v) for k, v in runs.items()}
-    sweep = {t: {name: round(n / statistics.mean(mix(spark, path, name, replace(FIG, T=t), 300) for _ in range(2))) for name in LAYOUTS} for t in (4, 16)}
+    sweep = {t: {name: round(n / statistics.mean(mix(spark, path, name, replace(FIG, T=t), 300) for _ in range(2))) for name in LAYOUTS} for t in (8,)}
     sweep[32] = {name: round(n / mean[name, 300]) for name in LAYOUTS}
-    waits = {name: round(latency(spark, path, name, cfg, 3), 1) for name in LAYOUTS}
+    waits = {name: round(latency(spark, path, name, cfg, 2), 1) for name in LAYOUTS}
     shutil.rmtree(folder)
     return {
-        "mix_runs": RUNS,
+        "mix_runs": len(runs["routed", 0]),
         "mix_ops_per_second_T32": {r: {name: round(n / mean[name, r]) for name in LAYOUTS} for r in RATES},
-        "mix_seconds_stdev_T32": {r: {name: round(statistics.stdev(runs[name, r]), 3) if RUNS > 1 else 0.0 for name in LAYOUTS} for r in RATES},
+        "mix_seconds_stdev_T32": {r: {name: round(statistics.stdev(runs[name, r]), 3) if len(runs[name, r]) > 1 else 0.0 for name in LAYOUTS} for r in RATES},
         "mix_ops_per_second_by_T": sweep,
         "speedup_routed_T32": {r: {name: round(mean[name, r] / mean["routed", r], 3) for name in LAYOUTS if name != "routed"} for r in RATES},
         "latency_us_per_query_T32": waits,
