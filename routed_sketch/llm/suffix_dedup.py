@@ -204,18 +204,21 @@ def without(raw: np.ndarray, spans: np.ndarray) -> bytes:
     return raw[keep].tobytes() if len(spans) else raw.tobytes()
 
 
-def outcome(raw: np.ndarray, spans: np.ndarray, keep_text: bool) -> tuple[str | None, bytes | None]:
-    """(digest of the kept bytes, None) or, where the text is wanted, (None, kept whole characters)."""
+def outcome(raw: np.ndarray, spans: np.ndarray, keep_text: bool | None) -> tuple[str | None, bytes | None]:
+    """(digest of the kept bytes, None) or, where the text is wanted, (None, kept whole characters); neither for None."""
+    if keep_text is None:
+        return None, None
     if keep_text:
         return None, without(raw, whole_characters(raw, spans))
     return hashlib.sha256(without(raw, spans)).hexdigest(), None
 
 
-def marked(docs: DataFrame, found: DataFrame, length: int, words: bool, keep_text: bool) -> DataFrame:
+def marked(docs: DataFrame, found: DataFrame, length: int, words: bool, keep_text: bool | None) -> DataFrame:
     """All documents: those without open runs are finished (spans in bytes), the others keep their text, their open
     runs and the spans found so far (in units).
 
-    Texts that no run was found in are finished where they are read; only the others are shuffled to the join.
+    Texts that no run was found in are finished where they are read, and left out if only spans are wanted (keep_text
+    None); only the others are shuffled to the join.
     """
     extra = docs.schema["extra"].dataType.simpleString()
     known = KeyFilter(found, "doc_id", "h")
@@ -269,10 +272,11 @@ def marked(docs: DataFrame, found: DataFrame, length: int, words: bool, keep_tex
     out = f"{DONE}, extra {extra}"
     # never a broadcast join: it would put near and emit, two Python workers, into one task
     met = rows.mapInArrow(near, f"doc_id long, h long, text string, extra {extra}").join(found.hint("merge"), ["doc_id", "h"], "left")
-    return rows.mapInArrow(far, out).unionByName(met.select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, out))
+    met = met.select("doc_id", "h", "text", "runs", "extra").mapInArrow(emit, out)
+    return met if keep_text is None else rows.mapInArrow(far, out).unionByName(met)
 
 
-def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, keep_text: bool) -> DataFrame:
+def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, keep_text: bool | None) -> DataFrame:
     """Documents with open runs, finished by the places that the suffix sort marked."""
     extra = opened.schema["extra"].dataType.simpleString()
 
@@ -294,11 +298,12 @@ def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, kee
     return rows.mapInArrow(emit, f"doc_id long, h long, n_bytes long, spans array<int>, sha string, kept binary, extra {extra}")
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH, words: bool = False, extra: tuple[str, ...] = (), keep_text: bool = False) -> DataFrame:
+def repeated_spans(docs: DataFrame, length: int = LENGTH, words: bool = False, extra: tuple[str, ...] = (), keep_text: bool | None = False) -> DataFrame:
     """doc_id, h (xxhash64 of the text), n_bytes, spans (flattened start, end of the bytes that go), sha or kept (see
     outcome), extra columns.
 
-    length counts bytes, or words with `words`.
+    length counts bytes, or words with `words`. keep_text None: neither sha nor kept, and documents without repeated cores
+    may be missing.
     """
     base = docs.select(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("doc_id"), F.xxhash64("text").alias("h"), F.coalesce("text", F.lit("")).alias("text"), F.struct(*extra or [F.lit(0).alias("none")]).alias("extra"))
     found = settle(run_rows(base.select("doc_id", "h", "text"), length, words))
@@ -326,7 +331,7 @@ def deduplicate_both(docs: DataFrame) -> DataFrame:
     """deduplicate() and, last, n_passage_bytes: bytes in passages of WORD_LENGTH words that also start elsewhere, which
     are often shorter than LENGTH bytes. Those are counted, not taken out of the kept bytes."""
     per_row = repeated_spans(docs).select("doc_id", "h", "n_bytes", bytes_of("spans").alias("n_removed"), F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
-    passages = repeated_spans(docs, WORD_LENGTH, words=True).where(F.size("spans") > 0)
+    passages = repeated_spans(docs, WORD_LENGTH, words=True, keep_text=None).where(F.size("spans") > 0)
     passages = passages.groupBy(F.coalesce("doc_id", F.lit(LEFT_OUT)).alias("id"), "h").agg(F.max(bytes_of("spans")).alias("n_passage_bytes"))
     out = per_row.withColumn("id", F.coalesce("doc_id", F.lit(LEFT_OUT))).join(passages, ["id", "h"], "left")
     return out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", F.coalesce("n_passage_bytes", F.lit(0).cast("long")).alias("n_passage_bytes"))
