@@ -90,6 +90,16 @@ def test_suffix_dedup_buckets(spark, monkeypatch, bucket, chunk):
     assert got == brute_word_spans(rows + EDGE, 20)
 
 
+def test_suffix_dedup_passages(spark):
+    """The query's own form: the contract's columns at 400 bytes, and the bytes in repeated passages of 50 words beside them."""
+    short = " ".join(w[:2] for w in words(55, 77).split())  # over 50 words, far under 400 bytes
+    rows = EDGE + [(20, words(30, 78) + " " + short + " " + words(30, 79)), (21, short.upper()), (22, words(200, 80)), (23, None)]
+    got = sorted((tuple(r) for r in suffix_dedup.deduplicate_both(docs_of(spark, rows)).collect()), key=repr)
+    passages = {r[0]: r[2] for r in brute_word_spans(rows, 50)}
+    assert got == [(*r, passages[r[0]]) for r in brute_spans(rows, 400)]
+    assert passages[20] == passages[21] == len(short) and passages[22] == passages[23] == 0
+
+
 def test_multikey_order():
     r = np.random.default_rng(4)
     for width in (1, 7, 8, 30):
