@@ -64,8 +64,7 @@ RULES = [
     ("MIT", [51]),
     ("all-rights-reserved", [60]),
 ]
-# Sentences of the notices in their usual layout that the line-wise table above (and the SQL, which reads
-# lines only) does not hold; the Apache address stands in a paragraph of its own.
+# Sentences of the notices in their usual layout that the line-wise table above does not hold; the Apache address stands in a paragraph of its own.
 _APACHE_URL = "www apache org licenses license 2 0"
 WRAPPED = {
     "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions": [11],
@@ -108,16 +107,20 @@ def scan(docs: DataFrame) -> DataFrame:
 
 
 def scan_sql() -> str:
-    """DuckDB SQL for scan() where every known sentence stands on one line."""
-    known = ", ".join(f"('{k}', {v})" for k, v in SENTENCES.items())
-    rules = ", ".join(f"('{name}', ' {' '.join(map(str, r))} ')" for name, r in RULES)
+    """DuckDB SQL for scan()."""
+    known = ", ".join(f"('{k}', {at}, {i})" for k, v in KNOWN.items() for at, i in enumerate(v))
+    rules = ", ".join(f"('{name}', ' {' '.join(map(str, r))} ')" for name, r in RULES + WRAPPED_RULES)
     return f"""
-WITH known(sentence, id) AS (VALUES {known}),
+WITH known(sentence, part, id) AS (VALUES {known}),
 rules(name, ids) AS (VALUES {rules}),
-lines AS (SELECT row_number() OVER () AS rid, doc_id, string_split(regexp_replace(translate(regexp_replace(coalesce(text, ''), '([.!?])[ \\t\\r]+', '\\1' || chr(10), 'g'),
-  'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^a-z0-9\\n]+', ' ', 'g'), chr(10)) AS parts FROM documents),
-each AS (SELECT rid, trim(parts[i], ' ') AS sentence, i FROM (SELECT rid, parts, unnest(range(1, len(parts) + 1)) AS i FROM lines)),
-seqs AS (SELECT rid, ' ' || string_agg(CAST(id AS VARCHAR), ' ' ORDER BY i) || ' ' AS ids, count(*) AS n FROM each JOIN known USING (sentence) GROUP BY rid),
+marked AS (SELECT row_number() OVER () AS rid, doc_id, regexp_replace(translate(coalesce(text, ''), chr(1), ' '), '[.!?][ \\t\\r\\n]+|:[ \\t\\r]*\\n|\\n[^A-Za-z0-9\\n]*\\n', chr(1), 'g') AS t FROM documents),
+split AS (SELECT rid, doc_id, string_split(regexp_replace(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^a-z0-9\\n\\x01]+', ' ', 'g'), chr(1)) AS parts FROM marked),
+sentences AS (SELECT rid, i, parts[i] AS s, trim(regexp_replace(parts[i], '[ \\n]+', ' ', 'g'), ' ') AS whole FROM (SELECT rid, parts, unnest(range(1, len(parts) + 1)) AS i FROM split)),
+wholes AS (SELECT rid, i, 0 AS j, whole AS sentence FROM sentences WHERE whole IN (SELECT sentence FROM known)),
+wrapped AS (SELECT rid, i, string_split(s, chr(10)) AS l FROM sentences WHERE whole NOT IN (SELECT sentence FROM known)),
+lines AS (SELECT rid, i, j, trim(l[j], ' ') AS sentence FROM (SELECT rid, i, l, unnest(range(1, len(l) + 1)) AS j FROM wrapped)),
+each AS (SELECT * FROM wholes UNION ALL SELECT * FROM lines),
+seqs AS (SELECT rid, ' ' || string_agg(CAST(id AS VARCHAR), ' ' ORDER BY i, j, part) || ' ' AS ids, count(*) AS n FROM each JOIN known USING (sentence) GROUP BY rid),
 found AS (SELECT rid, string_agg(DISTINCT name, ',' ORDER BY name) AS licenses FROM seqs JOIN rules ON contains(seqs.ids, rules.ids) GROUP BY rid)
 SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_sentences, coalesce(licenses, '') AS licenses, coalesce(licenses, '') <> '' AS licensed
-FROM lines LEFT JOIN seqs USING (rid) LEFT JOIN found USING (rid)"""
+FROM marked LEFT JOIN seqs USING (rid) LEFT JOIN found USING (rid)"""
