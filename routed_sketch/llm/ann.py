@@ -8,7 +8,9 @@ distance are scored with the original vectors in double precision. The radius is
 it holds nearly all true neighbours.
 
 The index is cut into blocks of rows and the queries into blocks too; a task searches one block of each, so memory
-is bounded, and the best of each block are merged per query. Every row is indexed.
+is bounded, and the best of each block are merged per query. Every row is indexed. A row is shipped once a block of
+queries and a query once a block of rows, so blocks grow with the table, from what keeps a small cluster busy to what
+a task can hold.
 
 Defined cases: vectors that are null, zero, of another length than most, or hold null or non-finite components
 take no part; equal scores go to the smaller id; repeated ids are separate candidates; a query with fewer
@@ -30,8 +32,8 @@ SAMPLE_ROWS = 6000  # vectors read to learn rotations and radius
 ROTATIONS = 2
 ROUNDS = 30
 SHARE = 0.97  # of true neighbours in the sample that the radius holds
-BLOCK_ROWS = 8192
-QUERY_ROWS = 4096
+LEAST_ROWS, MOST_ROWS = 8192, 1 << 16  # of a block; between them, BLOCKS of rows
+BLOCKS = 512
 
 
 class Coder:
@@ -109,6 +111,12 @@ def usable(vectors: DataFrame) -> DataFrame:
 RESULT = "query_id long, vec_id long, score double"
 
 
+def blocks_of(total: int, every: int = EVERY) -> tuple[int, int]:
+    """Blocks of rows and of queries for a table of so many rows; both are chosen by hash, so sizes are means."""
+    size = min(MOST_ROWS, max(LEAST_ROWS, -(-total // BLOCKS)))
+    return max(1, -(-total // size)), max(1, -(-total // (every * MOST_ROWS)))
+
+
 def search(vectors: DataFrame, k: int = K, every: int = EVERY) -> DataFrame:
     """The op6 contract: query_id, rank, vec_id, score of the k best candidates of each query found."""
     spark = vectors.sparkSession
@@ -117,8 +125,7 @@ def search(vectors: DataFrame, k: int = K, every: int = EVERY) -> DataFrame:
     sample = np.array([r["v"] for r in rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE_ROWS).collect()], float)
     coder = Coder(sample, k) if len(sample) else None
     shared = spark.sparkContext.broadcast(coder)
-    n_blocks = max(1, -(-total // BLOCK_ROWS))
-    n_queries = max(1, -(-total // (every * QUERY_ROWS)))
+    n_blocks, n_queries = blocks_of(total, every)
     block = F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)).cast("int")
     queries = rows.where(F.col("vec_id") % every == 0).select(F.pmod(F.xxhash64("vec_id"), F.lit(n_queries)).cast("int").alias("qb"), "vec_id", "v")
     left = rows.select(block.alias("b"), F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1))).alias("qb"), "vec_id", "v")
