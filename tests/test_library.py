@@ -60,6 +60,26 @@ def test_hash_forms_agree(spark):
         assert row[3] == numpy_owner(np.array([k]), 5, "mixed")[0]
 
 
+def test_xx64_matches_its_public_form(spark, sf):
+    """Buckets of xx64 against xxhash itself: 8 bytes of the key, seeded by the hash of the row's 4 bytes."""
+    import xxhash
+
+    def bucket(key, row, buckets=1024):
+        h = xxhash.xxh64_intdigest((42 + row).to_bytes(4, "little"), seed=42)
+        h = xxhash.xxh64_intdigest(key.to_bytes(8, "little", signed=True), seed=h)
+        return (h - 2**64 if h >= 2**63 else h) % buckets
+
+    got = {tuple(r) for r in catalog.queries()["p02_buckets_xx64"](spark, sf).select("key", "b0", "b1").collect()}
+    assert got == {(r[0], bucket(r[0], 0), bucket(r[0], 1)) for r in spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey").distinct().collect()}
+
+
+def test_substreams_of_partitions(spark, sf):
+    """Each partition that holds rows is one sub-stream, and together they hold every row."""
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    got = {r["sub"]: r["n"] for r in catalog.queries()["p06_substream_by_partition"](spark, sf).collect()}
+    assert sum(got.values()) == events.count() and min(got) >= 0 and len(got) <= events.rdd.getNumPartitions()
+
+
 def test_strided_keys_need_mixed_owners():
     k = np.arange(0, 4000, 4)
     assert len(set(numpy_owner(k, 4))) == 1 and len(set(numpy_owner(k, 4, "mixed"))) == 4
