@@ -32,6 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -40,12 +41,15 @@ from .common import BYTE_CODE, U64, KeyFilter, Words, bit_mask, byte_view, drop,
 LENGTH = 400  # bytes
 WORD_LENGTH = 50  # words
 GRAM = 32  # units of an anchor's hash
+PLACE_BITS = 16  # bits of a gram hash that give way to its place; windows hold fewer grams than 2**16
+ANCHOR_BLOCK = 1 << 14  # windows whose anchors are found at a time
 BUCKET_RUNS = 20_000  # open runs of a bucket
 MOST_BUCKETS = 20_000  # splitters are sent to all executors
 SAMPLE_KEYS = 10_000  # keys read for the splitters
 CHUNK_RUNS = 20_000  # open runs that are sorted at a time, unless one core has more
 LEFT_OUT = -(2**63)  # stands for a null id in joins
 NOT_WHITE = is_word_table([9, 10, 11, 12, 13, 32])
+_PLACES = np.arange(1 << PLACE_BITS, dtype=np.uint64)
 
 
 class Units:
@@ -72,20 +76,21 @@ class Units:
         """Hashes of the stretches of one length that start at start .. stop - 1."""
         return mix((self.total[start + length : stop + length] - self.total[start:stop]) * self.down[start:stop])
 
+    def order(self, start: int, stop: int, length: int) -> np.ndarray:
+        """Values of the same stretches that only set their order; the high bits need no further mixing."""
+        return (self.total[start + length : stop + length] - self.total[start:stop]) * self.down[start:stop]
+
     def of(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         return mix((self.total[ends] - self.total[starts]) * self.down[starts] + (ends - starts).astype(np.uint64) * U64(0x9E3779B97F4A7C15))
 
     def text(self, d: int) -> np.ndarray:
         return self.raw[self.at[d] : self.at[d + 1]]
 
-    def byte_spans(self, d: int, spans: np.ndarray) -> np.ndarray:
-        """Flattened (start, end) pairs of units of text d as byte places in it."""
-        if not self.words or not len(spans):
-            return spans
-        out = np.empty_like(spans)
-        out[::2] = self.start[self.off[d] + spans[::2]] - self.at[d]
-        out[1::2] = self.end[self.off[d] + spans[1::2] - 1] - self.at[d]
-        return out
+    def byte_places(self, d: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Stretches of units begin .. end of their texts d as byte places in them."""
+        if not self.words:
+            return begin, end
+        return self.start[self.off[d] + begin] - self.at[d], self.end[self.off[d] + end - 1] - self.at[d]
 
 
 def shape(length: int) -> tuple[int, int, int]:
@@ -97,25 +102,50 @@ def shape(length: int) -> tuple[int, int, int]:
 
 
 def sliding_argmin(h: np.ndarray, width: int) -> np.ndarray:
-    """Place of the smallest of each `width` successive values, the leftmost of equals."""
-    value, place, have = h, np.arange(len(h), dtype=np.int32), 1
-    while have < width:
-        step = min(have, width - have)
-        right = value[step:] < value[:-step]
-        place = np.where(right, place[step:], place[:-step])
-        value = np.minimum(value[:-step], value[step:])
-        have += step
-    return place
-
-
-def runs(units: Units, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(anchor, first window, last window) of each run of the document that lies at begin .. end of the piece."""
+    """Place of the smallest of each `width` successive values, compared without their last PLACE_BITS bits; the leftmost
+    of equals.
+
+    Those bits hold the place in a block of values, so that one minimum gives both, and a block stays in the cache.
+    """
+    n = len(h) - width + 1
+    out = np.empty(max(n, 0), np.int64)
+    room = 1 << PLACE_BITS
+    block = max(1, min(ANCHOR_BLOCK, room - width + 1))
+    for a in range(0, n, block):
+        part = h[a : min(a + block, n) + width - 1]
+        value = (part & ~U64(room - 1)) | _PLACES[: len(part)]
+        have = 1
+        while have < width:
+            step = min(have, width - have)
+            value = np.minimum(value[:-step], value[step:])
+            have += step
+        out[a : a + len(value)] = (value & U64(room - 1)).astype(np.int64) + a
+    return out
+
+
+def runs(units: Units, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(document, anchor, first window, last window) of each run of the piece, in order; places are those of the piece.
+
+    Windows across documents are computed with the others and left out.
+    """
     gram, lo, hi = shape(length)
-    n = end - begin - length + 1
-    anchor = sliding_argmin(units.fixed(begin + lo, begin + hi + n, gram), hi - lo + 1) + (begin + lo)
-    change = np.flatnonzero(np.diff(anchor)) + 1
-    s = np.concatenate([[0], change])
-    return anchor[s].astype(np.int64), s + begin, np.concatenate([change - 1, [n - 1]]) + begin
+    n = len(units.symbol) - length + 1
+    none = np.zeros(0, np.int64)
+    if n <= 0:
+        return none, none, none, none
+    anchor = sliding_argmin(units.order(lo, hi + n, gram), hi - lo + 1) + lo
+    begin, size = units.off[:-1], np.diff(units.off)
+    long = np.flatnonzero(size >= length)
+    change = np.empty(n, bool)
+    change[0] = True
+    np.not_equal(anchor[1:], anchor[:-1], out=change[1:])
+    change[begin[long]] = True
+    s = np.flatnonzero(change)
+    d = np.searchsorted(units.off, s, side="right") - 1
+    inside = s + length <= units.off[d + 1]
+    s, d = s[inside], d[inside]
+    e = np.minimum(np.append(s[1:], n) - 1, units.off[d + 1] - length)
+    return d, anchor[s], s, e
 
 
 RUNS = "doc_id long, h long, core long, hull long, first int, last int"
@@ -128,14 +158,10 @@ def run_rows(docs: DataFrame, length: int, words: bool) -> DataFrame:
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
             units = Units(part.column(2), words)
-            off, got = units.off, []
-            for d in np.flatnonzero(np.diff(off) >= length).tolist():
-                anchor, s, e = runs(units, int(off[d]), int(off[d + 1]), length)
+            d, anchor, s, e = runs(units, length)
+            if len(d):
                 core, hull = units.of(anchor - lo, anchor - hi + length), units.of(s, e + length)
-                got.append((np.full(len(s), d), core, hull, s - off[d], e - off[d]))
-            if got:
-                d, core, hull, s, e = (np.concatenate(x) for x in zip(*got, strict=True))
-                take = pa.array(d)
+                s, e, take = s - units.off[d], e - units.off[d], pa.array(d)
                 yield pa.RecordBatch.from_arrays(
                     [part.column(0).take(take), part.column(1).take(take), pa.array(core.view(np.int64)), pa.array(hull.view(np.int64)), pa.array(s.astype(np.int32)), pa.array(e.astype(np.int32))],
                     names=["doc_id", "h", "core", "hull", "first", "last"],
@@ -176,12 +202,37 @@ OPEN, SETTLED, SHOWN = 0, 1, 2
 DONE = "doc_id long, h long, n_bytes long, spans array<int>, open array<int>, text binary, sha string, kept binary"
 
 
-def covered(n: int, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Flattened (start, end) pairs of the union of the stretches begin[i] .. end[i]."""
-    depth = np.zeros(n + 2, np.int32)
-    np.add.at(depth, begin + 1, 1)
-    np.add.at(depth, end + 1, -1)
-    return np.flatnonzero(np.diff(np.cumsum(depth) > 0)).astype(np.int32)
+def merged(doc: np.ndarray, begin: np.ndarray, end: np.ndarray, units: Units) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, start, end) of the unions of the stretches begin[i] .. end[i] of their documents, in order; stretches
+    that touch are one, those of two documents never."""
+    base = units.off[doc] + doc  # a free place between documents
+    order = np.argsort(base + begin, kind="stable")
+    doc, begin, end = doc[order], (base + begin)[order], np.maximum.accumulate((base + end)[order])
+    if not len(doc):
+        return doc, begin, end
+    first = np.flatnonzero(np.append(True, begin[1:] > end[:-1]))
+    doc, begin, end = doc[first], begin[first], end[np.append(first[1:], len(end)) - 1]
+    base = units.off[doc] + doc
+    return doc, begin - base, end - base
+
+
+def pair_lists(row: np.ndarray, first: np.ndarray, second: np.ndarray, n: int) -> pa.ListArray:
+    """Flattened (first, second) pairs of each of n rows; row is in order."""
+    flat = np.stack([first, second], axis=1).astype(np.int32).ravel()
+    off = np.append(0, np.cumsum(2 * np.bincount(row, minlength=n)))
+    return pa.ListArray.from_arrays(pa.array(off.astype(np.int32)), pa.array(flat, pa.int32()))
+
+
+def arrays(column: pa.ListArray) -> Iterator[np.ndarray]:
+    """The values of each row of a column that pair_lists made."""
+    off, flat = column.offsets.to_numpy().tolist(), column.values.to_numpy()
+    return (flat[a:b] for a, b in zip(off[:-1], off[1:], strict=True))
+
+
+def list_rows(column: pa.ListArray) -> tuple[np.ndarray, pa.Array]:
+    """(row, value) of all values of a list column; a null list is empty."""
+    size = pc.fill_null(pc.list_value_length(column), 0).to_numpy(zero_copy_only=False)
+    return np.repeat(np.arange(len(size)), size), column.flatten()
 
 
 def whole_characters(raw: np.ndarray, spans: np.ndarray) -> np.ndarray:
@@ -239,31 +290,32 @@ def marked(docs: DataFrame, found: DataFrame, length: int, words: bool, keep_tex
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
             raw, off = byte_view(part.column(2))
-            spans, opened, texts, shas, kept = [], [], [], [], []
-            found_runs = part.column(3).to_pylist()
-            with_runs = np.array([bool(x) for x in found_runs])
-            units = Units(part.column(2).filter(pa.array(with_runs)), words) if with_runs.any() else None
-            place = np.cumsum(with_runs) - 1
-            for d, own in enumerate(found_runs):
-                text = raw[off[d] : off[d + 1]]
-                span, wait = np.zeros(0, np.int32), np.zeros(0, np.int32)
-                if own:
-                    u = int(place[d])
-                    own = sorted({(r["first"], r["last"], r["kind"]) for r in own})
-                    sure = np.array([(s, e + length) for s, e, k in own if k != OPEN], np.int64).reshape(-1, 2)
-                    span = covered(int(units.off[u + 1] - units.off[u]), sure[:, 0], sure[:, 1])
-                    wait = np.array([x for s, e, k in own if k != SETTLED for x in (s, e)], np.int32)
-                    if not len(wait):
-                        span = units.byte_spans(u, span)
-                later = len(wait) > 0
-                spans.append(span)
-                opened.append(wait)
-                texts.append(text.tobytes() if later else None)
-                sha, rest = (None, None) if later else outcome(text, span, keep_text)
-                shas.append(sha)
-                kept.append(rest)
+            n = part.num_rows
+            row, each = list_rows(part.column(3))
+            first, last, kind = (each.field(c).to_numpy().astype(np.int64) for c in ("first", "last", "kind"))
+            order = np.lexsort((kind, last, first, row))
+            row, first, last, kind = (x[order] for x in (row, first, last, kind))
+            # rows that are repeated list each run as often
+            fresh = np.ones(len(row), bool)
+            fresh[1:] = (row[1:] != row[:-1]) | (first[1:] != first[:-1]) | (last[1:] != last[:-1]) | (kind[1:] != kind[:-1])
+            row, first, last, kind = (x[fresh] for x in (row, first, last, kind))
+            with_runs = np.bincount(row, minlength=n) > 0
+            sure, wait = kind != OPEN, kind != SETTLED
+            later = np.bincount(row[wait], minlength=n) > 0
+            if with_runs.any():
+                units = Units(part.column(2).filter(pa.array(with_runs)), words)
+                place, rows_of = np.cumsum(with_runs) - 1, np.flatnonzero(with_runs)
+                u, begin, end = merged(place[row[sure]], first[sure], last[sure] + length, units)
+                done = ~later[rows_of[u]]
+                begin[done], end[done] = units.byte_places(u[done], begin[done], end[done])
+                spans = pair_lists(rows_of[u], begin, end, n)
+            else:
+                spans = pair_lists(row, first, last, n)
+            results = [(None, None) if late else outcome(raw[a:b], span, keep_text) for a, b, late, span in zip(off[:-1].tolist(), off[1:].tolist(), later.tolist(), arrays(spans), strict=True)] if keep_text is not None else [(None, None)] * n
+            shas, kept = ([x[i] for x in results] for i in (0, 1))
+            texts = pa.array([raw[a:b].tobytes() if late else None for a, b, late in zip(off[:-1].tolist(), off[1:].tolist(), later.tolist(), strict=True)], pa.binary())
             yield pa.RecordBatch.from_arrays(
-                [part.column(0), part.column(1), pa.array(np.diff(off), pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(opened, pa.list_(pa.int32())), pa.array(texts, pa.binary()), pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(4)],
+                [part.column(0), part.column(1), pa.array(np.diff(off), pa.int64()), spans, pair_lists(row[wait], first[wait], last[wait], n), texts, pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(4)],
                 names=["doc_id", "h", "n_bytes", "spans", "open", "text", "sha", "kept", "extra"],
             )
 
@@ -283,16 +335,17 @@ def finished(opened: DataFrame, places: DataFrame, length: int, words: bool, kee
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches):
             units = Units(part.column(2), words)
-            spans, shas, kept = [], [], []
-            for d, (old, more) in enumerate(zip(part.column(3).to_pylist(), part.column(4).to_pylist(), strict=True)):
-                at = np.frombuffer(b"".join(more or []), np.int32).astype(np.int64)
-                old = np.array(old, np.int64).reshape(-1, 2)
-                n = int(units.off[d + 1] - units.off[d])
-                spans.append(units.byte_spans(d, covered(n, np.concatenate([old[:, 0], at]), np.concatenate([old[:, 1], at + length]))))
-                sha, rest = outcome(units.text(d), spans[-1], keep_text)
-                shas.append(sha)
-                kept.append(rest)
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(units.at), pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(5)], names=["doc_id", "h", "n_bytes", "spans", "sha", "kept", "extra"])
+            n = part.num_rows
+            row, old = list_rows(part.column(3))
+            old = old.to_numpy().astype(np.int64).reshape(-1, 2)
+            at_row, blobs = list_rows(part.column(4))
+            data, ends = byte_view(blobs)
+            at, at_row = np.frombuffer(data.tobytes(), np.int32).astype(np.int64), np.repeat(at_row, np.diff(ends) // 4)
+            d, begin, end = merged(np.concatenate([row[::2], at_row]), np.concatenate([old[:, 0], at]), np.concatenate([old[:, 1], at + length]), units)
+            spans = pair_lists(d, *units.byte_places(d, begin, end), n)
+            results = [outcome(units.text(d), span, keep_text) for d, span in enumerate(arrays(spans))]
+            shas, kept = ([x[i] for x in results] for i in (0, 1))
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(units.at), pa.int64()), spans, pa.array(shas, pa.string()), pa.array(kept, pa.binary()), part.column(5)], names=["doc_id", "h", "n_bytes", "spans", "sha", "kept", "extra"])
 
     rows = opened.join(places, ["doc_id", "h"], "left").select("doc_id", "h", "text", "spans", "places", "extra")
     return rows.mapInArrow(emit, f"doc_id long, h long, n_bytes long, spans array<int>, sha string, kept binary, extra {extra}")
@@ -349,20 +402,20 @@ def open_suffixes(part: pa.RecordBatch, length: int, words: bool, step: int = 1)
     """
     gram, lo, hi = shape(length)
     reach, size = hi - lo, length - hi + lo
+    row, flat = list_rows(part.column(1))
+    d, flat = row[::2][step - 1 :: step], flat.to_numpy().astype(np.int64).reshape(-1, 2)[step - 1 :: step]
+    if not len(d):
+        return
     units = Units(part.column(0), words)
     symbol = units.symbol.astype(">u8") if words else units.symbol
-    i = 0
-    for d, own in enumerate(part.column(1).to_pylist()):
-        base = int(units.off[d])
-        for s, e in zip(own[::2], own[1::2], strict=True):
-            i += 1
-            if i % step:
-                continue
-            s, e = base + s, base + e
-            core = s + int(units.fixed(s + lo, s + hi + 1, gram).argmin())
-            low, high = core - e, core - s
-            name = units.of(np.array([core]), np.array([core + size])).view(np.int64)[0]
-            yield d, int(name), symbol[core + size : core + size + reach - low].tobytes(), symbol[s:core][::-1].tobytes(), low, high, core - base
+    base = units.off[d]
+    s, e = base + flat[:, 0], base + flat[:, 1]
+    grams = np.lib.stride_tricks.sliding_window_view(units.order(0, len(units.symbol) - gram + 1, gram) >> U64(PLACE_BITS), hi - lo + 1)
+    core = s + np.concatenate([grams[s[a : a + 1024] + lo].argmin(1) for a in range(0, len(s), 1024)])
+    name = units.of(core, core + size).view(np.int64)
+    low, high = core - e, core - s
+    for d, name, s, core, low, high, at in zip(*(x.tolist() for x in (d, name, s, core, low, high, core - base)), strict=True):
+        yield d, name, symbol[core + size : core + size + reach - low].tobytes(), symbol[s:core][::-1].tobytes(), low, high, at
 
 
 def suffix_key(core: int, after: bytes, before: bytes, reach: int) -> bytes:

@@ -8,6 +8,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -100,6 +101,32 @@ def test_suffix_dedup_passages(spark):
     assert passages[20] == passages[21] == len(short) and passages[22] == passages[23] == 0
 
 
+@pytest.mark.parametrize("wordy", [False, True])
+def test_suffix_dedup_runs_of_a_piece(wordy, monkeypatch):
+    """All runs of a piece come from one pass, whatever the number of its texts: each window has the leftmost smallest gram of its own."""
+    monkeypatch.setattr(suffix_dedup, "ANCHOR_BLOCK", 37)
+    r = random.Random(6)
+    texts = ["", "a" * 90, "ab", "x y " * 40, *("".join(r.choice("ab ") for _ in range(r.randint(0, 300))) for _ in range(40)), ""]
+    length = 20
+    gram, lo, hi = suffix_dedup.shape(length)
+    units = suffix_dedup.Units(pa.array(texts), wordy)
+    calls = []
+    order = suffix_dedup.Units.order
+    monkeypatch.setattr(suffix_dedup.Units, "order", lambda *a: calls.append(1) or order(*a))
+    got = list(zip(*(x.tolist() for x in suffix_dedup.runs(units, length)), strict=True))
+    assert len(calls) == 1
+    value = (order(units, 0, len(units.symbol) - gram + 1, gram) >> np.uint64(suffix_dedup.PLACE_BITS)).tolist()
+    want = []
+    for d in range(len(texts)):
+        for w in range(int(units.off[d]), int(units.off[d + 1]) - length + 1):
+            anchor = min(range(w + lo, w + hi + 1), key=lambda i: (value[i], i))
+            if want and want[-1][0] == d and want[-1][1] == anchor:
+                want[-1] = (*want[-1][:3], w)
+            else:
+                want.append((d, anchor, w, w))
+    assert got == want and len({d for d, *_ in got}) > 3
+
+
 def test_multikey_order():
     r = np.random.default_rng(4)
     for width in (1, 7, 8, 30):
