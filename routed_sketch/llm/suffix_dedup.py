@@ -72,12 +72,9 @@ class Units:
         self.total = np.zeros(len(code) + 1, np.uint64)
         np.cumsum(code * up[: len(code)], out=self.total[1:])
 
-    def fixed(self, start: int, stop: int, length: int) -> np.ndarray:
-        """Hashes of the stretches of one length that start at start .. stop - 1."""
-        return mix((self.total[start + length : stop + length] - self.total[start:stop]) * self.down[start:stop])
-
     def order(self, start: int, stop: int, length: int) -> np.ndarray:
-        """Values of the same stretches that only set their order; the high bits need no further mixing."""
+        """Values of the stretches of one length that start at start .. stop - 1, which only set their order: their high bits
+        need no further mixing."""
         return (self.total[start + length : stop + length] - self.total[start:stop]) * self.down[start:stop]
 
     def of(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
